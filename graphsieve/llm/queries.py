@@ -7,11 +7,13 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphsieve.llm.ann import nearest
 from graphsieve.llm.codec_op import round_trip_digest
 from graphsieve.llm.packing import pack_documents
 from graphsieve.llm.secrets import secret_digest
 from graphsieve.llm.token_counts import attribute_tokens
 from graphsieve.llm.util import table, tokenizer_file
+from graphsieve.llm.vector_dedup import near_duplicates
 
 
 def op1_token_attribution(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -26,12 +28,20 @@ def op7_window_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"), tokenizer_file("word_bpe_49k.json"))
 
 
+def op3_metric_range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
+def op9_multiprobe_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest(table(spark, sf_dir, "embeddings"))
+
+
 def op10_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_digest(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_attribution, op4_byte_bpe, op7_window_packing, op10_secret_ownership)}
+    return {f.__name__: f for f in (op1_token_attribution, op3_metric_range_join, op4_byte_bpe, op7_window_packing, op9_multiprobe_neighbours, op10_secret_ownership)}
 
 
 def oracle_sql() -> dict[str, str]:
