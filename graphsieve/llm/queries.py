@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 from graphsieve.llm.ann import nearest
 from graphsieve.llm.codec_op import round_trip_digest
+from graphsieve.llm import quality
+from graphsieve.llm.jaccard import jaccard_components
 from graphsieve.llm.packing import pack_documents
 from graphsieve.llm.secrets import secret_digest
 from graphsieve.llm.token_counts import attribute_tokens
@@ -24,6 +26,11 @@ def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip_digest(table(spark, sf_dir, "documents"), tokenizer_file("byte_bpe_50k.json"))
 
 
+def op5_line_chain_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.score_documents(docs, quality.train(docs, table(spark, sf_dir, "labels")))
+
+
 def op7_window_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"), tokenizer_file("word_bpe_49k.json"))
 
@@ -32,6 +39,10 @@ def op3_metric_range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings"))
 
 
+def op8_count_vector_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_components(table(spark, sf_dir, "documents"))
+
+
 def op9_multiprobe_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearest(table(spark, sf_dir, "embeddings"))
 
@@ -41,7 +52,7 @@ def op10_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_attribution, op3_metric_range_join, op4_byte_bpe, op7_window_packing, op9_multiprobe_neighbours, op10_secret_ownership)}
+    return {f.__name__: f for f in (op1_token_attribution, op3_metric_range_join, op4_byte_bpe, op5_line_chain_quality, op7_window_packing, op8_count_vector_join, op9_multiprobe_neighbours, op10_secret_ownership)}
 
 
 def oracle_sql() -> dict[str, str]:
