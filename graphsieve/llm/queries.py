@@ -13,6 +13,7 @@ from graphsieve.llm import quality
 from graphsieve.llm.jaccard import jaccard_components
 from graphsieve.llm.packing import pack_documents
 from graphsieve.llm.secrets import secret_digest
+from graphsieve.llm.suffix_dedup import dedup_digest
 from graphsieve.llm.token_counts import attribute_tokens
 from graphsieve.llm.util import table, tokenizer_file
 from graphsieve.llm.vector_dedup import near_duplicates
@@ -31,6 +32,10 @@ def op5_line_chain_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score_documents(docs, quality.train(docs, table(spark, sf_dir, "labels")))
 
 
+def op6_suffix_merge_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dedup_digest(table(spark, sf_dir, "documents"))
+
+
 def op7_window_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"), tokenizer_file("word_bpe_49k.json"))
 
@@ -52,7 +57,7 @@ def op10_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_attribution, op3_metric_range_join, op4_byte_bpe, op5_line_chain_quality, op7_window_packing, op8_count_vector_join, op9_multiprobe_neighbours, op10_secret_ownership)}
+    return {f.__name__: f for f in (op1_token_attribution, op3_metric_range_join, op4_byte_bpe, op5_line_chain_quality, op6_suffix_merge_dedup, op7_window_packing, op8_count_vector_join, op9_multiprobe_neighbours, op10_secret_ownership)}
 
 
 def oracle_sql() -> dict[str, str]:

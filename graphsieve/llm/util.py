@@ -67,6 +67,7 @@ def stored(df: DataFrame) -> DataFrame:
     """``df`` as a Parquet table in the shared folder: cuts lineage and keeps column pruning."""
     at = f"{shared_dir(df.sparkSession).rstrip('/')}/stored-{uuid.uuid4().hex}"
     df.write.parquet(at)
+    df.sparkSession.sparkContext._jvm.System.gc()  # lets Spark's cleaner drop the shuffle files behind it
     return df.sparkSession.read.schema(df.schema).parquet(at)
 
 
