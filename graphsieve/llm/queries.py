@@ -5,11 +5,11 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from graphsieve.llm.ann import nearest
 from graphsieve.llm.codec_op import round_trip_digest
 from graphsieve.llm import quality
+from graphsieve.llm.html_extract import extract_main_text
 from graphsieve.llm.jaccard import jaccard_components
 from graphsieve.llm.packing import pack_documents
 from graphsieve.llm.secrets import secret_digest
@@ -40,6 +40,10 @@ def op7_window_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"), tokenizer_file("word_bpe_49k.json"))
 
 
+def op2_boosted_dom_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return extract_main_text(table(spark, sf_dir, "pages"))
+
+
 def op3_metric_range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings"))
 
@@ -57,7 +61,7 @@ def op10_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_attribution, op3_metric_range_join, op4_byte_bpe, op5_line_chain_quality, op6_suffix_merge_dedup, op7_window_packing, op8_count_vector_join, op9_multiprobe_neighbours, op10_secret_ownership)}
+    return {f.__name__: f for f in (op1_token_attribution, op2_boosted_dom_text, op3_metric_range_join, op4_byte_bpe, op5_line_chain_quality, op6_suffix_merge_dedup, op7_window_packing, op8_count_vector_join, op9_multiprobe_neighbours, op10_secret_ownership)}
 
 
 def oracle_sql() -> dict[str, str]:
