@@ -42,8 +42,9 @@ _LONGS = lambda *names: T.StructType([T.StructField(n, T.LongType()) for n in na
 
 # ---- step 1 ----
 def _anchor_rows(docs: DataFrame, length: int) -> DataFrame:
-    """One row per anchor; ``settled`` is 1 for those that the task itself has found whole before."""
-    names = ["settled", "key", "ctx", "doc", "at", "first", "last"]
+    """``(key, ctx, doc, place)`` of each anchor; ``place`` packs whether the task itself has found the surrounding
+    before, the anchor's offset, and the offsets of its last and first window before it."""
+    names = ["key", "ctx", "doc", "place"]
 
     def run(batches):
         for batch in batches:
@@ -65,7 +66,8 @@ def _anchor_rows(docs: DataFrame, length: int) -> DataFrame:
                     settled, same = np.zeros(len(key), np.int64), np.zeros(len(key), bool)
                     settled[1:] = (key[1:] == key[:-1]) & (ctx[1:] == ctx[:-1])
                     same[1:] = (settled[1:] == 1) & (doc[1:] == doc[:-1]) & (at[1:] == at[:-1])  # a repeated row
-                    yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(x[~same])) for x in (settled, key, ctx, doc, at, f, z)], names=names)
+                    place = settled << 62 | at << 16 | (at - z) << 8 | (at - f)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(x[~same])) for x in (key, ctx, doc, place)], names=names)
 
     return docs.mapInArrow(run, _LONGS(*names))
 
@@ -93,8 +95,9 @@ def _settle(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     def run(batches):
         held = None  # last row; whether its key has several surroundings, else the one that waits for a second
         for batch in batches:
-            cols = [batch.column(i).to_numpy() for i in range(7)]
-            settled, key, ctx, doc, at, f, z = cols
+            key, ctx, doc, place = (batch.column(i).to_numpy() for i in range(4))
+            settled, at = place >> 62, (place & ((1 << 62) - 1)) >> 16
+            f, z = at - (place & 0xFF), at - (place >> 8 & 0xFF)
             if not len(key):
                 continue
             same_key, same_ctx, same_place = (np.zeros(len(key), bool) for _ in range(3))
@@ -135,7 +138,7 @@ def _settle(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
                 open_key, waiting = (open_key if open_key == last_key else None), None
             held = (key[-1], ctx[-1], doc[-1], at[-1], open_key, waiting)
 
-    done = stored(rows.repartition("key").sortWithinPartitions("key", "ctx", "settled", "doc", "at").mapInArrow(run, _LONGS(*names)))
+    done = stored(rows.repartition("key").sortWithinPartitions("key", "ctx", F.shiftright("place", 62), "doc", "place").mapInArrow(run, _LONGS(*names)))
     return done.where("settled = 1"), done.where("settled = 0")
 
 

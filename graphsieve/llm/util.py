@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -65,9 +66,10 @@ def checkpoint(df: DataFrame) -> DataFrame:
 
 def stored(df: DataFrame) -> DataFrame:
     """``df`` as a Parquet table in the shared folder: cuts lineage and keeps column pruning."""
+    gc.collect()  # with what is no longer referenced, Spark's cleaner drops its shuffle files
+    df.sparkSession.sparkContext._jvm.System.gc()
     at = f"{shared_dir(df.sparkSession).rstrip('/')}/stored-{uuid.uuid4().hex}"
     df.write.parquet(at)
-    df.sparkSession.sparkContext._jvm.System.gc()  # lets Spark's cleaner drop the shuffle files behind it
     return df.sparkSession.read.schema(df.schema).parquet(at)
 
 
