@@ -13,11 +13,12 @@ documents hold last (a bounded list of heavy shingles, found by counting all tex
 passage makes no cell; being an order only, the list cannot change results.
 
 1. Copies of one set are linked by a fingerprint; a task sends each set on once.
-2. In each cell every document is proposed to the cell's smallest one; proposals are verified, and
-   their components leave most cells with one component, whatever the size of a group of copies.
-3. In the cells that still hold several components, R-trees propose the pairs of different components whose
-   bound reaches the threshold; those are verified.  Large cells are dealt into blocks, each pair of blocks a
-   task.
+2. A linked pair has a tenth of its size in common among slightly longer prefixes, so documents with fewer
+   shared cells than that leave.  Each document left is verified against the one that is the smallest in
+   most of its cells, and the links so found join components.
+3. In cells that hold several components, R-trees propose pairs of different components whose bound reaches
+   the threshold: at first only the best of each document, which soon joins large groups of copies, at
+   last all that are left.  Large cells are dealt into blocks, each pair of blocks a task.
 4. Components of all verified links.
 
 Verification compares the sets themselves.  Null and empty texts have no shingles and link with nothing;
@@ -52,24 +53,39 @@ def fingerprint(s: np.ndarray) -> tuple[int, int]:
     return int(a.view(np.int64)), int(b.view(np.int64))
 
 
-def prefix_length(n: int, percent: int) -> int:
-    return n - -(-percent * n // 100) + 1
+def prefix_length(n: int, percent: int) -> tuple[int, int]:
+    """How many first shingles of a set are cells, and how many of them a linked partner has in common.
+
+    Of a linked pair's common shingles, at least ``percent`` of either size, the first ``k`` stand among the first
+    ``n - percent * n + k`` of both; ``k`` is a tenth of the size, and the partner's is at least that of the smallest
+    size that can link."""
+    k = max(1, n // 10)
+    least = -(-percent * n // 100)
+    return n - least + k, max(1, min(k, least // 10))
 
 
 def group_counts(s: np.ndarray) -> np.ndarray:
     """Counts of the set's groups; larger sets have more groups, always a power of two."""
-    groups = 1 << min(10, max(3, int(len(s)).bit_length() - 2))
+    groups = 1 << min(13, max(3, int(len(s)).bit_length()))
     return np.bincount((s & np.uint64(groups - 1)).astype(np.int64), minlength=groups)
 
 
+def pack_counts(v: np.ndarray) -> bytes:
+    return b"\x01" + v.astype("u1").tobytes() if v.max(initial=0) < 256 else b"\x04" + v.astype("<u4").tobytes()
+
+
+def unpack_counts(b: bytes) -> np.ndarray:
+    return np.frombuffer(b, "u1" if b[0] == 1 else "<u4", offset=1).astype(np.int64)
+
+
 def fold(v: np.ndarray, groups: int) -> np.ndarray:
     """The same set's counts for fewer groups."""
     return v.reshape(-1, groups).sum(axis=0)
 
 
-def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, vec: list[np.ndarray], comp: np.ndarray, percent: int) -> list[tuple[int, int]]:
-    """Pairs of different components whose overlap bound reaches the threshold, between positions ``left`` and
-    ``right`` (``None``: within ``left``)."""
+def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, vec: list[np.ndarray], comp: np.ndarray, percent: int) -> list[tuple[int, int, float]]:
+    """Pairs of different components whose overlap bound reaches the threshold, with the bound's share of both
+    sizes, between positions ``left`` and ``right`` (``None``: within ``left``)."""
     groups = min(len(vec[i]) for i in left + (right or []))
 
     def build(items: list[int]):
@@ -108,7 +124,7 @@ def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, vec:
             if right is None and j == k:
                 ok = np.triu(ok, 1)
             r, c = np.nonzero(ok)
-            found += zip(items[r].tolist(), theirs[c].tolist())
+            found += zip(items[r].tolist(), theirs[c].tolist(), (bound / (a + b))[r, c].tolist())
     return found
 
 
@@ -148,14 +164,15 @@ def _first_pass(rows: DataFrame) -> DataFrame:
 
 
 def _cells(rows: DataFrame, heavy: np.ndarray, percent: int) -> DataFrame:
-    """``(key, doc)``: the first shingles of each document, heavy ones last in order."""
-    schema = T.StructType([T.StructField("key", T.LongType()), T.StructField("doc", T.LongType())])
+    """``(key, doc, need)``: the first shingles of each document, heavy ones last in order, and how many of them a
+    partner has."""
+    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("key", "doc", "need")])
 
     def run(batches):
         sent: set[tuple[int, int]] = set()
         for batch in batches:
             for part in slices(batch, _BUFFER):
-                keys, docs = [], []
+                keys, docs, needs = [], [], []
                 for doc, s in zip(part.column(0).to_pylist(), shingle_sets(part.column(1).to_pylist())):
                     if not len(s):
                         continue
@@ -168,130 +185,158 @@ def _cells(rows: DataFrame, heavy: np.ndarray, percent: int) -> DataFrame:
                         at = np.minimum(np.searchsorted(heavy, s), len(heavy) - 1)
                         late = heavy[at] == s
                         s = np.concatenate([s[~late], s[late]])
-                    s = s[: prefix_length(len(s), percent)]
+                    length, need = prefix_length(len(s), percent)
+                    s = s[:length]
                     keys.append(s)
                     docs.append(np.full(len(s), doc, np.int64))
+                    needs.append(np.full(len(s), need, np.int64))
                 if keys:
-                    yield pa.RecordBatch.from_arrays([_long(np.concatenate(keys)), pa.array(np.concatenate(docs))], names=["key", "doc"])
+                    yield pa.RecordBatch.from_arrays([_long(np.concatenate(keys)), pa.array(np.concatenate(docs)), pa.array(np.concatenate(needs))], names=["key", "doc", "need"])
 
     return rows.mapInArrow(run, schema)
 
 
 def _shared(cells: DataFrame) -> DataFrame:
-    """``(key, doc, rep)`` of the cells with two documents or more; streams over sorted rows, holding one row."""
-    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("key", "doc", "rep")])
+    """The rows of cells with two documents or more; streams over sorted rows, holding one row."""
+    names = ["key", "doc", "need"]
 
     def run(batches):
-        last_key = last_doc = rep = None
-        pending = False  # the held row began a cell and has not been sent
+        held = None  # the last row, and whether it was sent
         for batch in batches:
-            key, doc = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            if not len(key):
+            cols = [batch.column(i).to_numpy() for i in range(3)]
+            if not len(cols[0]):
                 continue
-            if last_key is not None:
-                key, doc = np.concatenate([[last_key], key]), np.concatenate([[last_doc], doc])
-            begins = np.concatenate([[True], key[1:] != key[:-1]])
-            run_no = np.cumsum(begins) - 1
-            first = doc[begins]
-            if last_key is not None:
-                first[0] = rep
-            size = np.bincount(run_no)
-            send = size[run_no] >= 2
-            if last_key is not None and not pending:
-                send[0] = False  # sent with the batch before
-                send[1:] |= run_no[1:] == 0
-            open_one = size[-1] == 1 and not (last_key is not None and run_no[-1] == 0 and not pending)
+            sent = False
+            if held is not None:
+                cols, sent = [np.concatenate([[h], c]) for h, c in zip(held[0], cols)], held[1]
+            key = cols[0]
+            same = key[1:] == key[:-1]
+            send = np.concatenate([[False], same]) | np.concatenate([same, [False]])
+            last_sent = bool(send[-1]) or (len(key) == 1 and sent)
+            if sent:
+                send[0] = False
             if send.any():
-                yield pa.RecordBatch.from_arrays([pa.array(key[send]), pa.array(doc[send]), pa.array(first[run_no][send])], names=["key", "doc", "rep"])
-            last_key, last_doc, rep, pending = key[-1], doc[-1], first[-1], open_one
+                yield pa.RecordBatch.from_arrays([pa.array(c[send]) for c in cols], names=names)
+            held = (tuple(c[-1] for c in cols), last_sent)
 
-    return cells.repartition("key").sortWithinPartitions("key", "doc").mapInArrow(run, schema)
+    return cells.repartition("key").sortWithinPartitions("key", "doc").mapInArrow(run, cells.schema)
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs ``(a, b)`` that link, by their bound first and then by their sets."""
-    one = sets.select(F.col("id").alias("a"), F.col("set").alias("sa"))
-    two = sets.select(F.col("id").alias("b"), F.col("set").alias("sb"))
+def _promising(cells: DataFrame) -> DataFrame:
+    """The rows of documents with enough shared cells for a partner."""
+    enough = cells.groupBy("doc").agg(F.count("*").alias("m"), F.max("need").alias("t")).where("m >= t").select("doc")
+    return cells.join(enough, "doc", "left_semi").select("key", "doc", "need")
+
+
+def _verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
+    """Pairs ``(a, b)`` that link, by their bound first and then by their sets.  ``texts``: ``(doc, text)``."""
+    one = texts.select(F.col("doc").alias("a"), F.col("text").alias("ta"))
+    two = texts.select(F.col("doc").alias("b"), F.col("text").alias("tb"))
     schema = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
 
     def run(batch: pa.RecordBatch) -> dict:
-        keep, cache = [], {}
-        for i, (x, y) in enumerate(zip(batch.column(2), batch.column(3))):
-            s, t = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
+        keep, b = [], batch.column(1).to_pylist()
+        new = [i for i in range(len(b)) if not i or b[i] != b[i - 1]]  # rows of one b follow each other
+        right = dict(zip(new, shingle_sets(batch.column(3).take(pa.array(new)).to_pylist())))
+        t = w = None
+        for i, s in enumerate(shingle_sets(batch.column(2).to_pylist())):
+            if i in right:
+                t = right.pop(i)
+                w = group_counts(t)
             n = len(s) + len(t)
             if 100 * min(len(s), len(t)) < percent * max(len(s), len(t)):
                 continue
-            v, w = group_counts(s), group_counts(t)
+            v = group_counts(s)
             g = min(len(v), len(w))
             if (100 + percent) * int(np.minimum(fold(v, g), fold(w, g)).sum()) < percent * n:
                 continue
             if (100 + percent) * overlap(s, t) >= percent * n:
                 keep.append(i)
-        cache.clear()
         take = pa.array(keep, pa.int64())
         return {"a": batch.column(0).take(take), "b": batch.column(1).take(take)}
 
-    return arrow_map(pairs.join(one, "a").join(two, "b").select("a", "b", "sa", "sb"), run, schema)
-
-
-def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 20_000) -> DataFrame:
-    """``(id, n_shingles, component_id)`` of every document."""
-    rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text")).where("doc is not null")
-    first = stored(_first_pass(rows))
-    each = first.where("kind = 0").groupBy(F.col("a").alias("doc")).agg(F.min(F.struct("n", "f1", "f2")).alias("x")).select("doc", "x.*")
-    n_docs = each.count()
-    often = first.where("kind = 1").groupBy("a").agg(F.sum("n").alias("n")).where(F.col("n") >= max(32, n_docs // 4096)).orderBy(F.desc("n"), "a").limit(MAX_HEAVY)
-    heavy = np.sort(np.array([r["a"] for r in often.select("a").collect()], dtype=np.int64).view(np.uint64))
-    same = each.groupBy("f1", "f2", "n").agg(F.min("doc").alias("rep"), F.count("*").alias("m")).where("m > 1 and n > 0")
-    copies = each.join(same.select("f1", "f2", "n", "rep"), ["f1", "f2", "n"]).where("doc <> rep").select(F.col("doc").alias("a"), F.col("rep").alias("b"))
-
-    cells = stored(_shared(_cells(rows, heavy, percent)))
-    proposed = cells.where("doc <> rep").select(F.col("doc").alias("a"), F.col("rep").alias("b")).distinct()
-    asked = cells.select("doc").distinct()
-    sized = T.StructType([T.StructField("id", T.LongType()), T.StructField("n", T.LongType()), T.StructField("vec", T.BinaryType()), T.StructField("set", T.BinaryType())])
+    return arrow_map(pairs.join(one, "a").join(two, "b").select("a", "b", "ta", "tb"), run, schema, _BUFFER)
 
-    def sets_of(batch: pa.RecordBatch) -> dict:
-        sets = shingle_sets(batch.column(1).to_pylist())
-        return {"id": batch.column(0), "n": [len(s) for s in sets], "vec": [group_counts(s).astype("<u4").tobytes() for s in sets], "set": [s.tobytes() for s in sets]}
 
-    texts = rows.join(asked, "doc", "left_semi")
-    sets = stored(arrow_map(texts, sets_of, sized, _BUFFER).dropDuplicates(["id"]))
-    links = checkpoint(_verified(proposed, sets, percent))
+def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent: int, block_rows: int, task_rows: int, best_only: bool) -> DataFrame:
+    """``(x, score, a, b)``: pairs of different components found by the trees of the cells; ``best_only``: of each
+    task only the best pair of each document ``x``."""
     known = components(links).withColumnRenamed("id", "doc")
-
-    members = cells.select("key", "doc").join(known, "doc", "left").select("key", "doc", F.coalesce("component", "doc").alias("comp"))
-    members = checkpoint(members)
-    open_cells = members.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.ceil(F.count("*") / block_rows).alias("blocks"), F.count("*").alias("m"), F.sum(F.xxhash64("doc").cast("decimal(38,0)")).alias("who")).where("lo <> hi")
+    members = checkpoint(cells.join(known, "doc", "left").select("key", "doc", F.coalesce("component", "doc").alias("comp")))
+    open_cells = members.groupBy("key").agg(
+        F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.ceil(F.count("*") / block_rows).alias("blocks"), F.count("*").alias("m"), F.sum(F.xxhash64("doc").cast("decimal(38,0)")).alias("who")
+    ).where("lo <> hi")
     # cells of the same members need one visit only
-    open_cells = open_cells.groupBy("who", "m", "blocks").agg(F.min("key").alias("key"))
-    inside = members.join(open_cells.select("key", "blocks"), "key").join(sets.select(F.col("id").alias("doc"), "n", "vec"), "doc")
-    inside = inside.withColumn("x", F.pmod(F.xxhash64("doc"), F.col("blocks")))
+    open_cells = checkpoint(open_cells.groupBy("who", "m", "blocks").agg(F.min("key").alias("key")))
+    n_tasks = max(1, (open_cells.agg(F.sum("m")).first()[0] or 0) // task_rows)
+    inside = members.join(open_cells.select("key", "blocks"), "key").join(vectors, "doc").withColumn("x", F.pmod(F.xxhash64("doc"), F.col("blocks")))
     zero = F.lit(0).cast("long")
-    n_tasks = max(1, open_rows // task_rows) if (open_rows := open_cells.agg(F.sum("m")).first()[0]) else 1
     every = F.sequence(zero, F.col("blocks") - 1)
     small = inside.where("blocks = 1").select(F.pmod(F.xxhash64("key"), F.lit(n_tasks)).alias("task"), zero.alias("i"), zero.alias("j"), "key", F.lit(0).alias("side"), "doc", "comp", "n", "vec")
     big = inside.where("blocks > 1")
-    dealt = big.withColumn("o", F.explode(every)).select((-1 - F.pmod(F.xxhash64("key"), F.lit(1 << 40))).alias("task"), F.least("x", "o").alias("i"), F.greatest("x", "o").alias("j"), "key", F.when(F.col("x") <= F.col("o"), 0).otherwise(1).alias("side"), "doc", "comp", "n", "vec")
-    pair = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
+    dealt = big.withColumn("o", F.explode(every)).select(
+        (-1 - F.pmod(F.xxhash64("key"), F.lit(1 << 40))).alias("task"), F.least("x", "o").alias("i"), F.greatest("x", "o").alias("j"), "key", F.when(F.col("x") <= F.col("o"), 0).otherwise(1).alias("side"), "doc", "comp", "n", "vec"
+    )
+    schema = T.StructType([T.StructField("x", T.LongType()), T.StructField("score", T.DoubleType()), T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
 
     def join_cells(group: pa.Table) -> pa.Table:
         group = group.combine_chunks().sort_by([("key", "ascending"), ("doc", "ascending")])
         key, doc, comp, n, side = (group[c].to_numpy() for c in ("key", "doc", "comp", "n", "side"))
-        vec = [np.frombuffer(b, "<u4").astype(np.int64) for b in group["vec"].to_pylist()]
+        vec = [unpack_counts(b) for b in group["vec"].to_pylist()]
         across = int(group["i"][0].as_py()) != int(group["j"][0].as_py())
         cut = np.concatenate([[0], np.nonzero(np.diff(key))[0] + 1, [len(key)]])
-        found = set()
+        found: dict = {}
         for lo, hi in zip(cut[:-1].tolist(), cut[1:].tolist()):
-            at = list(range(lo, hi))
-            left = [i for i in at if side[i] == 0] if across else at
+            at = range(lo, hi)
+            left = [i for i in at if side[i] == 0] if across else list(at)
             right = [i for i in at if side[i] == 1] if across else None
-            if left and (right is None or right):
-                found.update((int(max(doc[a], doc[b])), int(min(doc[a], doc[b]))) for a, b in tree_pairs(left, right, n, vec, comp, percent))
-        got = sorted(found)
-        return pa.table({"a": pa.array([p[0] for p in got], pa.int64()), "b": pa.array([p[1] for p in got], pa.int64())})
+            if not left or (across and not right):
+                continue
+            for i, j, score in tree_pairs(left, right, n, vec, comp, percent):
+                row = (score, int(max(doc[i], doc[j])), int(min(doc[i], doc[j])))
+                if best_only:
+                    for x in row[1:]:
+                        if x not in found or found[x] < row:
+                            found[x] = row
+                else:
+                    found[row[1:]] = row
+        rows = [(k if best_only else k[0], *v) for k, v in found.items()]
+        return pa.table({name: pa.array([r[c] for r in rows], kind) for c, (name, kind) in enumerate((("x", pa.int64()), ("score", pa.float64()), ("a", pa.int64()), ("b", pa.int64())))})
+
+    return small.unionByName(dealt).groupBy("task", "i", "j").applyInArrow(join_cells, schema)
 
-    candidates = small.unionByName(dealt).groupBy("task", "i", "j").applyInArrow(join_cells, pair).distinct()
-    more = _verified(candidates, sets, percent)
+
+def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 20_000, rounds: int = 2) -> DataFrame:
+    """``(id, n_shingles, component_id)`` of every document."""
+    rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text")).where("doc is not null")
+    first = stored(_first_pass(rows))
+    each = first.where("kind = 0").groupBy(F.col("a").alias("doc")).agg(F.min(F.struct("n", "f1", "f2")).alias("x")).select("doc", "x.*")
+    n_docs = each.count()
+    often = first.where("kind = 1").groupBy("a").agg(F.sum("n").alias("n")).where(F.col("n") >= max(32, n_docs // 4096)).orderBy(F.desc("n"), "a").limit(MAX_HEAVY)
+    heavy = np.sort(np.array([r["a"] for r in often.select("a").collect()], dtype=np.int64).view(np.uint64))
+    same = each.groupBy("f1", "f2", "n").agg(F.min("doc").alias("rep"), F.count("*").alias("m")).where("m > 1 and n > 0")
+    copies = each.join(same.select("f1", "f2", "n", "rep"), ["f1", "f2", "n"]).where("doc <> rep").select(F.col("doc").alias("a"), F.col("rep").alias("b"))
+
+    cells = stored(_shared(_cells(rows, heavy, percent)))
+    cells = stored(_promising(_shared(_promising(cells))).select("key", "doc"))
+    texts = stored(rows.join(cells.select("doc").distinct(), "doc", "left_semi").dropDuplicates(["doc"]))
+    sized = T.StructType([T.StructField("doc", T.LongType()), T.StructField("n", T.LongType()), T.StructField("vec", T.BinaryType())])
+
+    def vector(batch: pa.RecordBatch) -> dict:
+        sets = shingle_sets(batch.column(1).to_pylist())
+        return {"doc": batch.column(0), "n": [len(s) for s in sets], "vec": [pack_counts(group_counts(s)) for s in sets]}
+
+    vectors = stored(arrow_map(texts.select("doc", "text"), vector, sized, _BUFFER))
+    reps = cells.groupBy("key").agg(F.min("doc").alias("rep"))
+    toward = cells.join(reps, "key").where("doc <> rep").groupBy("doc", "rep").agg(F.count("*").alias("m"))
+    first_pairs = toward.groupBy("doc").agg(F.max(F.struct("m", (-F.col("rep")).alias("r"))).alias("z")).select(F.col("doc").alias("a"), (-F.col("z.r")).alias("b"))
+    links = checkpoint(_verified(first_pairs, texts, percent))
+    for turn in range(rounds):
+        found = _tree_join(cells.where(F.pmod(F.xxhash64("key"), F.lit(8)) == turn), links, vectors, percent, block_rows, task_rows, True)
+        best = found.groupBy("x").agg(F.max(F.struct("score", "a", "b")).alias("z")).select("z.a", "z.b").distinct()
+        links = checkpoint(links.unionByName(_verified(best, texts, percent)))
+    candidates = _tree_join(cells, links, vectors, percent, block_rows, task_rows, False).select("a", "b").distinct()
+    more = _verified(candidates, texts, percent)
     final = components(links.unionByName(more).unionByName(copies))
     return each.join(final.withColumnRenamed("id", "doc"), "doc", "left").select(F.col("doc").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component", "doc").alias("component_id"))
 
