@@ -36,7 +36,7 @@ from graphsieve.llm.anchors import K, find
 from graphsieve.llm.shingles import mix
 from graphsieve.llm.util import slices, stored
 
-_BUFFER = 6 << 20
+_BUFFER = 15 << 17
 _LONGS = lambda *names: T.StructType([T.StructField(n, T.LongType()) for n in names])
 
 
@@ -297,7 +297,7 @@ def _spread(texts: DataFrame, length: int) -> DataFrame:
                 if hot:
                     n = pa.nulls(len(hot), pa.binary())
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(hot), -1)), n, *[pa.array([x[i] for x in hot], pa.int64()) for i in range(3)]], names=schema.fieldNames())
-                if held >= 400_000:
+                if held >= 100_000:
                     yield send(runs)
                     runs, held = {}, 0
         if runs:
