@@ -262,7 +262,7 @@ def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent:
     """``(x, score, a, b)``: pairs of different components found by the trees of the cells; ``best_only``: of each
     task only the best pair of each document ``x``."""
     known = components(links).withColumnRenamed("id", "doc")
-    members = checkpoint(cells.join(known, "doc", "left").select("key", "doc", F.coalesce("component", "doc").alias("comp")))
+    members = stored(cells.join(known, "doc", "left").select("key", "doc", F.coalesce("component", "doc").alias("comp")))
     open_cells = members.groupBy("key").agg(
         F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.ceil(F.count("*") / block_rows).alias("blocks"), F.count("*").alias("m"), F.sum(F.xxhash64("doc").cast("decimal(38,0)")).alias("who")
     ).where("lo <> hi")
@@ -306,7 +306,7 @@ def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent:
     return small.unionByName(dealt).groupBy("task", "i", "j").applyInArrow(join_cells, schema)
 
 
-def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 20_000, rounds: int = 2) -> DataFrame:
+def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 20_000, rounds: int = 1) -> DataFrame:
     """``(id, n_shingles, component_id)`` of every document."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text")).where("doc is not null")
     first = stored(_first_pass(rows))
