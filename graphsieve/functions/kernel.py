@@ -34,10 +34,13 @@ class Host:
                     yield v
             return
         labels, adjacent = self.labels, self.adjacent
-        for v, c in adjacent[mapping[parent]].items():
+        at = mapping[parent]
+        for v in adjacent[at]:
             self.steps += 1
-            if labels[v] == label and c == code and v not in mapping:
+            if labels[v] == label and v not in mapping:
                 row = adjacent[v]
+                if row[at] != code:
+                    continue
                 for p, k in back:
                     if row.get(mapping[p]) != k:
                         break
@@ -45,10 +48,6 @@ class Host:
                     yield v
 
 
-def edge_code(host: Host, later: int, earlier: int) -> int | None:
-    return host.adjacent[later].get(earlier)
-
-
 def mappings(sequence: tuple, host: Host, start: tuple = (), induced: bool = False) -> Iterator[tuple]:
     """All injective mappings of the sequence that extend ``start``; ``induced``: non-neighbours stay so."""
     if len(start) == len(sequence):

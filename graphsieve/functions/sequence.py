@@ -65,13 +65,13 @@ def with_prefix(prefix: tuple, graph: Host, rarity: Rarity, how: str = "rare") -
     return None if image is None else encode(graph, order(graph, rarity, how, image))
 
 
-def decode(sequence: tuple) -> Host:
+def decode(sequence: tuple, directed: bool = False) -> Host:
     """The graph of a sequence, vertices by position."""
     nbrs: list[list] = [[] for _ in sequence]
     for i, (_, parent, code, back) in enumerate(sequence):
         for p, c in ([(parent, code)] if parent >= 0 else []) + list(back):
             nbrs[i].append((p, c))
-            nbrs[p].append((i, c ^ 1 if c > 1 else c))
+            nbrs[p].append((i, c ^ 1 if directed else c))
     return Host([e[0] for e in sequence], nbrs)
 
 

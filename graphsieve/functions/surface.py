@@ -17,7 +17,7 @@ def _host(labels, nbrs) -> Host:
     return Host(list(labels), [[(x["to"], x["code"]) for x in row] for row in nbrs])
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(T.BooleanType())
 def graph_contains(labels: pd.Series, nbrs: pd.Series, guest_labels: pd.Series, guest_nbrs: pd.Series) -> pd.Series:
     """Whether the second packed graph occurs in the first."""
     out = []
@@ -27,13 +27,13 @@ def graph_contains(labels: pd.Series, nbrs: pd.Series, guest_labels: pd.Series,
     return pd.Series(out)
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def canonical_code(labels: pd.Series, nbrs: pd.Series) -> pd.Series:
     """Canonical text of a small packed graph."""
     return pd.Series([induced_code(h, tuple(range(len(h.labels)))) for h in map(_host, labels, nbrs)])
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def growth_sequence(labels: pd.Series, nbrs: pd.Series) -> pd.Series:
     """Sequence of a packed graph in vertex order."""
     return pd.Series([as_text(encode(h, order(h, Rarity(), "id"))) for h in map(_host, labels, nbrs)])

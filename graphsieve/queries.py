@@ -35,9 +35,8 @@ PAIRS = """two as (select a.g, a.pr, least(a.t || '~' || a.r, b.t || '~' || b.r)
 ANSWERS = f"""{LINES}, {SHAPES}, {PAIRS}, answer as (
  select distinct e.g query_id, id graph_id from e join guest on k = 1 and guest.pr = e.pr and shape = t || '~' || r
  union select distinct two.g, id from two join guest on k = 2 and guest.pr = two.pr and guest.shape = two.shape)"""
-STAR_V = "select {g} graph_id, 'a' || lpad(cast({g} as varchar), 12, '0') vkey, 'O:' || o_orderpriority as label from orders union select {g}, 'p' || lpad(cast(p as varchar), 12, '0'), 'P:' || t from line union select {g}, 's' || lpad(cast(s as varchar), 12, '0'), 'S:' || r from line"
 ORDER_V = "v as (select o_orderkey graph_id, 'O:' || o_orderpriority as label, 'a' vkey from orders union all select distinct g, 'P:' || t, 'p' || p from line union all select distinct g, 'S:' || r, 's' || s from line)"
-ORDER_E = "ed as (select distinct g graph_id, 'O:' || pr la, 'P:' || t lb, p x, 0 y from line union all select distinct g, 'O:' || pr, 'S:' || r, 0, s from line union all select distinct g, 'P:' || t, 'S:' || r, p, s from line)"
+ORDER_E = "ed as (select distinct g graph_id, 'O:' || pr la, 'P:' || t lb, p x, -1 y from line union all select distinct g, 'O:' || pr, 'S:' || r, -1, s from line union all select distinct g, 'P:' || t, 'S:' || r, p, s from line)"
 
 
 def query(sql: str | None = None):
@@ -72,9 +71,9 @@ def order_graph_brand_labels(spark, d):
     return builders.order_graph(spark, d, brand=True).vertices.where(F.col("label").startswith("P:")).groupBy("label").agg(F.count("*").alias("n"))
 
 
-@query(f"""with {LINES}, v as (select c g, count(distinct p) + count(distinct s) k from line group by 1), o as (select o_custkey g, count(*) k from orders group by 1),
- m as (select c g, count(*) m from (select distinct c, g h, p, 0 s from line union all select distinct c, g, 0, s from line union all select distinct c, 0, p, s from line) group by 1)
- select o.g graph_id, 1 + coalesce(v.k, 0) n, coalesce(q.m, 0) m from o left join v on v.g = o.g left join (select c g, count(*) m from (select distinct c, p, 0 s from line union all select distinct c, 0, s from line union all select distinct c, p, s from line) group by 1) q on q.g = o.g""")
+@query(f"""with {LINES}, v as (select c, count(distinct p) + count(distinct s) k from line group by 1), o as (select o_custkey c, count(*) k from orders group by 1),
+ m as (select c, count(*) m from (select distinct c, g, p, -1 s from line union all select distinct c, g, -1, s from line union all select distinct c, -1, p, s from line) group by 1)
+ select o.c graph_id, o.k + coalesce(v.k, 0) n, coalesce(m.m, 0) m from o left join v on v.c = o.c left join m on m.c = o.c""")
 def customer_graph_profile(spark, d):
     g = builders.customer_graph(spark, d)
     return Graphs(g.vertices, g.edges).profile()
@@ -183,7 +182,7 @@ def triangle_feature_support(spark, d):
     return _mined(spark, d)[0].where("size = 3 and edges = 3").select("code", "support")
 
 
-@query(f"{MINED} select code, count(*) support from code where code like '%-%,%-%' and code not like '%0-1,0-2,1-2' group by 1 having count(*) >= 0.01 * {N_ORDERS}")
+@query(f"{MINED} select code, count(*) support from code where split_part(code, '|', 2) like '%,%' and split_part(code, '|', 2) <> '0-1,0-2,1-2' group by 1 having count(*) >= 0.01 * {N_ORDERS}")
 def path_feature_support(spark, d):
     return _mined(spark, d)[0].where("size = 3 and edges = 2").select("code", "support")
 
@@ -217,7 +216,7 @@ def common_induced_parts(spark, d):
     return mine.induced(packed, 1, 0.0, 3, min_owners=2)[0].select("code", "size", "support")
 
 
-@query(f"with {LINES}, {SHAPES} select distinct id graph_id, 'O:' || guest.pr || ',P:' || t || ',S:' || r || '|0-1,0-2,1-2' code from guest join line on g = id")
+@query(f"with {LINES}, {SHAPES}, x as (select distinct id graph_id, 'O:' || guest.pr || ',P:' || t || ',S:' || r || '|0-1,0-2,1-2' code from guest join line on g = id) select graph_id, code from x where code in (select code from x group by 1 having count(*) >= 0.01 * (select count(*) from guest))")
 def master_sets(spark, d):
     i = w.shape_index(spark, d)
     f = i.features.where("size = 3 and edges = 3").select("feature_id", "code")
@@ -278,7 +277,7 @@ def running_gain(spark, d):
 # ---- sequences and tries ----
 @query(f"with {LINES}, {SHAPES} select id graph_id, 'O:' || guest.pr || '/0/0;P:' || t || '/1/0;S:' || r || '/1/0+2/0' as seq from guest join line on g = id where k = 1")
 def growth_sequences(spark, d):
-    packed = w.shapes(spark, d, 1).packed()
+    packed = w.cut(w.shapes(spark, d, 1).packed())
     return packed.select("graph_id", surface.growth_sequence("labels", "nbrs").alias("seq"))
 
 
@@ -596,7 +595,7 @@ def measures_grouping_sets(spark, d):
 
 @query(f"with {MEASURE} select pr, count(*) filter (where st = 'F') \"F\", count(*) filter (where st = 'O') \"O\", count(*) filter (where st = 'P') \"P\" from m group by 1")
 def bucket_pivot(spark, d):
-    return _measure(spark, d).groupBy("pr").pivot("st", ["F", "O", "P"]).agg(F.count("*")).na.fill(0)
+    return _measure(spark, d).groupBy("pr").pivot("st", ["F", "O", "P"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
 @query("with l as (select *, case when epoch_us(ts) - epoch_us(lag(ts) over (partition by user_id order by ts, event_id)) <= 21600000000 then 0 else 1 end n from events), s as (select user_id, sum(n) over (partition by user_id order by ts, event_id rows unbounded preceding) session from l) select user_id, cast(session as bigint) as session, count(*) events from s group by 1, 2")
