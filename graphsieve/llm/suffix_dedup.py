@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from graphsieve.llm.anchors import K, find
+from graphsieve.llm.anchors import Hasher, K, find
 from graphsieve.llm.shingles import mix
 from graphsieve.llm.util import slices, stored
 
@@ -268,6 +268,10 @@ def _spread(texts: DataFrame, length: int) -> DataFrame:
     """Runs ``(part, blob)`` of the asked anchors, and single windows ``(part = -1, h, doc, s)`` of hot ones."""
     schema = T.StructType([T.StructField("part", T.LongType()), T.StructField("blob", T.BinaryType()), T.StructField("h", T.LongType()), T.StructField("doc", T.LongType()), T.StructField("s", T.LongType())])
 
+    def single(hot: list[tuple]):
+        h, doc, s = (np.concatenate([x[i] for x in hot]).astype(np.int64) for i in range(3))
+        return pa.RecordBatch.from_arrays([pa.array(np.full(len(h), -1)), pa.nulls(len(h), pa.binary()), pa.array(h), pa.array(doc), pa.array(s)], names=schema.fieldNames())
+
     def send(runs: dict[int, list]):
         parts, blobs = [], []
         for p, rows in runs.items():
@@ -282,7 +286,7 @@ def _spread(texts: DataFrame, length: int) -> DataFrame:
         held = 0
         for batch in batches:
             for part in slices(batch, _BUFFER):
-                hot: list[tuple[int, int, int]] = []
+                hot: list[tuple] = []
                 for doc, text, asked in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2).to_pylist()):
                     raw = (text or "").encode("utf-8", "surrogatepass")
                     for a in asked:
@@ -293,10 +297,14 @@ def _spread(texts: DataFrame, length: int) -> DataFrame:
                             runs.setdefault(to, []).append((raw[at : last + length], raw[first:at][::-1], doc, at, at - last, at - first))
                             held += 1
                         else:
-                            hot += [(int.from_bytes(hashlib.blake2b(raw[s : s + length], digest_size=8).digest(), "little", signed=True), doc, s) for s in range(first, last + 1)]
+                            own = Hasher(np.frombuffer(raw[first : last + length], np.uint8))  # hashes do not depend on the place
+                            s = np.arange(last - first + 1)
+                            hot.append((own.of(s, s + length).view(np.int64), np.full(len(s), doc), s + first))
+                            if len(hot) >= 4096:
+                                yield single(hot)
+                                hot = []
                 if hot:
-                    n = pa.nulls(len(hot), pa.binary())
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(hot), -1)), n, *[pa.array([x[i] for x in hot], pa.int64()) for i in range(3)]], names=schema.fieldNames())
+                    yield single(hot)
                 if held >= 100_000:
                     yield send(runs)
                     runs, held = {}, 0
@@ -309,7 +317,7 @@ def _spread(texts: DataFrame, length: int) -> DataFrame:
 RANGES = _LONGS("doc", "lo", "hi")
 
 
-def removed_ranges(docs: DataFrame, length: int = 100, group_max: int = 1024, part_rows: int = 40_000) -> DataFrame:
+def removed_ranges(docs: DataFrame, length: int = 100, group_max: int = 16_384, part_rows: int = 40_000) -> DataFrame:
     """Byte ranges ``(doc, lo, hi)`` that go; ranges may overlap.  ``docs``: ``(doc long, text)``."""
     if not K < length < 250:
         raise ValueError("length must lie between the anchor's bytes and 250")
