@@ -75,12 +75,12 @@ def pack_counts(v: np.ndarray) -> bytes:
 
 
 def unpack_counts(b: bytes) -> np.ndarray:
-    return np.frombuffer(b, "u1" if b[0] == 1 else "<u4", offset=1).astype(np.int64)
+    return np.frombuffer(b, "u1" if b[0] == 1 else "<u4", offset=1)
 
 
 def fold(v: np.ndarray, groups: int) -> np.ndarray:
     """The same set's counts for fewer groups."""
-    return v.reshape(-1, groups).sum(axis=0)
+    return v.reshape(-1, groups).sum(axis=0, dtype=np.int32)
 
 
 def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, vec: list[np.ndarray], comp: np.ndarray, percent: int) -> list[tuple[int, int, float]]:
@@ -179,7 +179,7 @@ def _cells(rows: DataFrame, heavy: np.ndarray, percent: int) -> DataFrame:
                     name = fingerprint(s)
                     if name in sent:
                         continue
-                    if len(sent) < 1 << 20:
+                    if len(sent) < 1 << 18:
                         sent.add(name)
                     if len(heavy):
                         at = np.minimum(np.searchsorted(heavy, s), len(heavy) - 1)
@@ -306,7 +306,7 @@ def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent:
     return small.unionByName(dealt).groupBy("task", "i", "j").applyInArrow(join_cells, schema)
 
 
-def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 20_000, rounds: int = 1) -> DataFrame:
+def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 5_000, rounds: int = 1) -> DataFrame:
     """``(id, n_shingles, component_id)`` of every document."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text")).where("doc is not null")
     first = stored(_first_pass(rows))
