@@ -230,16 +230,20 @@ def staged(index: Index, hosts: DataFrame, salts: int = 8) -> DataFrame:
     guests = index.sequences.select("feature_id", "graph_id", "seq")
     solo = hosts.select(F.col("graph_id").alias("query_id")).join(index.cover.where("feature_id < 0").select("feature_id"), how="cross") if index.cover.where("feature_id < 0").limit(1).count() else reached.limit(0)
     jobs = reached.unionByName(solo).join(guests.select("feature_id", "graph_id"), "feature_id").join(gone, ["query_id", "graph_id"], "left_anti")
-    work = jobs.withColumn("salt", F.pmod(F.xxhash64("query_id"), F.lit(salts))).groupBy("query_id", "feature_id", "salt").agg(F.collect_list("graph_id").alias("wanted"))
-    # one row per job and guest; the packed host travels once per job
-    rows = work.join(packed, "query_id").withColumn("graph_id", F.explode("wanted")).drop("wanted").join(guests, ["feature_id", "graph_id"]).select("query_id", "graph_id", "labels", "nbrs", "seq")
+    # the packed host travels once for each job, with the sequences of the guests still open
+    work = jobs.join(guests, ["feature_id", "graph_id"]).groupBy("query_id", F.pmod(F.xxhash64("graph_id"), F.lit(salts)).alias("salt")).agg(F.collect_list(F.struct("graph_id", "seq")).alias("wanted"))
+    rows = work.join(packed, "query_id").select("query_id", "labels", "nbrs", "wanted")
     answer = T.StructType([T.StructField("query_id", T.LongType()), T.StructField("graph_id", T.LongType())])
 
     def second(batches):
         for batch in batches:
-            keep = [i for i, (labels, nbrs, seq) in enumerate(zip(*(batch.column(c).to_pylist() for c in (2, 3, 4)))) if contains(from_rows(seq), Host(labels, nbrs))]
-            take = pa.array(keep, pa.int64())
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take)], names=["query_id", "graph_id"])
+            query, found = [], []
+            for q, labels, nbrs, wanted in zip(*(batch.column(i).to_pylist() for i in range(4))):
+                host = Host(labels, nbrs)
+                got = [w["graph_id"] for w in wanted if contains(from_rows(w["seq"]), host)]
+                query += [q] * len(got)
+                found += got
+            yield pa.RecordBatch.from_arrays([pa.array(query, pa.int64()), pa.array(found, pa.int64())], names=["query_id", "graph_id"])
 
     return rows.mapInArrow(second, answer)
 
