@@ -64,5 +64,12 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (op1_token_attribution, op2_boosted_dom_text, op3_metric_range_join, op4_byte_bpe, op5_line_chain_quality, op6_suffix_merge_dedup, op7_window_packing, op8_count_vector_join, op9_multiprobe_neighbours, op10_secret_ownership)}
 
 
+#: Brute force over all pairs of a label, and reachability by recursion.
+NEAR_VECTORS = """with recursive v as (select vec_id, label, cast(embedding as double[]) e from embeddings),
+ l as (select a.vec_id a, b.vec_id b from v a join v b on a.label = b.label and a.vec_id <> b.vec_id where list_cosine_similarity(a.e, b.e) >= 0.98),
+ r as (select vec_id id, vec_id c from v union select r.id, l.b from r join l on l.a = r.c)
+ select id vec_id, (select count(*) from l where l.a = id) n_links, min(c) component_id, id = min(c) kept from r group by id"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op3_metric_range_join": NEAR_VECTORS}
