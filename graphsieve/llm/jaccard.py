@@ -6,19 +6,21 @@ group counts; the sum of coordinate minima of two vectors bounds their overlap f
 keeps for every node the coordinate maxima (and the range of sizes) below it, so a node whose bound is
 too small is left with all its pairs.
 
-Trees are built inside cells, for a tree over a whole corpus would neither fit a task nor prune.  Cells
-lose no link: under one global order of shingles, two linked documents share one of their first
+Trees are built inside groups of cells, for a tree over a whole corpus would neither fit a task nor prune.
+Cells lose no link: under one global order of shingles, two linked documents share one of their first
 ``n - ceil(t n) + 1`` shingles, so every such shingle is a cell.  The order puts shingles that many
 documents hold last (a bounded list of heavy shingles, found by counting all texts), so a common
 passage makes no cell; being an order only, the list cannot change results.
 
 1. Copies of one set are linked by a fingerprint; a task sends each set on once.
-2. A linked pair has a tenth of its size in common among slightly longer prefixes, so documents with fewer
-   shared cells than that leave.  Each document left is verified against the one that is the smallest in
-   most of its cells, and the links so found join components.
-3. In cells that hold several components, R-trees propose pairs of different components whose bound reaches
-   the threshold: at first only the best of each document, which soon joins large groups of copies, at
-   last all that are left.  Large cells are dealt into blocks, each pair of blocks a task.
+2. Cells that one document alone holds leave.  A linked pair has a tenth of its size in common among slightly
+   longer prefixes, so documents with fewer shared cells than that leave.  Each document left is verified
+   against the one that is the smallest in most of its cells, and the links so found join components.
+3. Cells that hold several components are put together by their smallest document, so that a document's
+   counts travel once for each such group.  R-trees of each group propose pairs of different components whose
+   bound reaches the threshold, first by some counts and then by many finer ones: at first only the best of
+   each document, which soon joins large groups of copies, at last all that are left.  Large groups are dealt
+   into blocks, each pair of blocks a task.
 4. Components of all verified links.
 
 Verification compares the sets themselves.  Null and empty texts have no shingles and link with nothing;
@@ -35,10 +37,12 @@ from pyspark.sql import types as T
 
 from graphsieve.llm.components import components
 from graphsieve.llm.shingles import mix, overlap, shingle_sets
-from graphsieve.llm.util import arrow_map, checkpoint, slices, stored
+from graphsieve.llm.util import arrow_map, checkpoint, discard, slices, stored
 
 #: Bytes of text hashed at once; documents of a counting window; heavy shingles kept (the closure holds 8 bytes each).
 _BUFFER, _WINDOW, MAX_HEAVY = 3 << 20, 1 << 21, 1 << 17
+#: Cell rows packed at once by a task, and those of one bucket that a task holds; low bits of a shingle in a cell's key.
+_PACKED, _HELD, _LOW = 1 << 21, 1 << 22, 40
 LEAF, FAN = 32, 16
 
 
@@ -70,12 +74,25 @@ def group_counts(s: np.ndarray) -> np.ndarray:
     return np.bincount((s & np.uint64(groups - 1)).astype(np.int64), minlength=groups)
 
 
-def pack_counts(v: np.ndarray) -> bytes:
-    return b"\x01" + v.astype("u1").tobytes() if v.max(initial=0) < 256 else b"\x04" + v.astype("<u4").tobytes()
+def pack_fine(s: np.ndarray) -> bytes:
+    """The set's groups when there are 32 to 64 for each element, as steps of a byte (255: the step goes on)."""
+    at = np.sort(s & np.uint64((32 << int(len(s)).bit_length()) - 1)).astype(np.int64)
+    step = np.diff(at, prepend=0)
+    full = step // 255
+    out = np.full(int(full.sum()) + len(s), 255, np.uint8)
+    out[np.cumsum(full + 1) - 1] = step % 255
+    return out.tobytes()
 
 
-def unpack_counts(b: bytes) -> np.ndarray:
-    return np.frombuffer(b, "u1" if b[0] == 1 else "<u4", offset=1)
+def unpack_fine(b: bytes) -> np.ndarray:
+    steps = np.frombuffer(b, np.uint8)
+    return np.cumsum(steps, dtype=np.int64)[steps != 255]
+
+
+def fine_keys(groups: np.ndarray, size_class: int) -> np.ndarray:
+    """Sorted distinct keys whose overlap is the sum of minima of the fine counts, as of a set of ``size_class`` bits."""
+    g = np.sort(groups & ((32 << size_class) - 1))
+    return (g << 24) | (np.arange(len(g)) - np.searchsorted(g, g))
 
 
 def fold(v: np.ndarray, groups: int) -> np.ndarray:
@@ -83,14 +100,20 @@ def fold(v: np.ndarray, groups: int) -> np.ndarray:
     return v.reshape(-1, groups).sum(axis=0, dtype=np.int32)
 
 
-def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, vec: list[np.ndarray], comp: np.ndarray, percent: int) -> list[tuple[int, int, float]]:
-    """Pairs of different components whose overlap bound reaches the threshold, with the bound's share of both
-    sizes, between positions ``left`` and ``right`` (``None``: within ``left``)."""
-    groups = min(len(vec[i]) for i in left + (right or []))
+def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, fine: list[np.ndarray], comp: np.ndarray, percent: int, kept: dict) -> list[tuple[int, int, float]]:
+    """Pairs of different components whose overlap bounds reach the threshold, with the finer bound's share of both
+    sizes, between positions ``left`` and ``right`` (``None``: within ``left``).  ``kept`` holds fine keys."""
+    least = int(min(size[i] for i in left + (right or []))).bit_length()
+    groups = 1 << min(13, max(3, least))
+
+    def keys(i: int) -> np.ndarray:
+        if (i, least) not in kept:
+            kept[i, least] = fine_keys(fine[i], least)
+        return kept[i, least]
 
     def build(items: list[int]):
         items = sorted(items, key=lambda i: (size[i], i))
-        points = np.stack([fold(vec[i], groups) for i in items])
+        points = np.stack([np.bincount(fine[i] & (groups - 1), minlength=groups) for i in items]).astype(np.int32)
         leaves = [(np.array(items[a : a + LEAF]), points[a : a + LEAF]) for a in range(0, len(items), LEAF)]
         level = [(p.max(axis=0), size[i].min(), size[i].max(), [k]) for k, (i, p) in enumerate(leaves)]
         while len(level) > FAN:
@@ -124,7 +147,29 @@ def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, vec:
             if right is None and j == k:
                 ok = np.triu(ok, 1)
             r, c = np.nonzero(ok)
-            found += zip(items[r].tolist(), theirs[c].tolist(), (bound / (a + b))[r, c].tolist())
+            for x, y in zip(items[r].tolist(), theirs[c].tolist()):
+                ub = overlap(keys(x), keys(y))
+                if near(ub, size[x], size[y]):
+                    found.append((x, y, ub / float(size[x] + size[y])))
+    return found
+
+
+def pairs_by_size(left: list[int], right: list[int] | None, size: np.ndarray, fine: list[np.ndarray], comp: np.ndarray, percent: int) -> list[tuple[int, int, float]]:
+    """``tree_pairs`` by size classes (the bits of a size), for trees of one class have useful counts; sizes of classes
+    that are no neighbours never link at a threshold of half or more, and below it all are one class."""
+    def classes(items):
+        out: dict[int, list[int]] = {}
+        for i in items:
+            out.setdefault(int(size[i]).bit_length() if percent >= 50 else 0, []).append(i)
+        return out
+
+    kept: dict = {}
+    mine, found = classes(left), []
+    theirs = mine if right is None else classes(right)
+    for c, items in mine.items():
+        for other in (c, c + 1) if right is None else (c - 1, c, c + 1):
+            if other in theirs and (right is not None or other != c or len(items) > 1):
+                found += tree_pairs(items, None if right is None and other == c else theirs[other], size, fine, comp, percent, kept)
     return found
 
 
@@ -163,16 +208,39 @@ def _first_pass(rows: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, schema)
 
 
-def _cells(rows: DataFrame, heavy: np.ndarray, percent: int) -> DataFrame:
-    """``(key, doc, need)``: the first shingles of each document, heavy ones last in order, and how many of them a
-    partner has."""
-    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("key", "doc", "need")])
+def _packed_cells(rows: DataFrame, heavy: np.ndarray, percent: int, bits: int) -> DataFrame:
+    """The first shingles of each document, heavy ones last in order, packed by the first ``bits`` of the shingle.
+
+    ``free``: heavy shingles, which many documents hold; they need no look for a second document and are dealt evenly."""
+    schema = T.StructType([T.StructField("bucket", T.LongType()), T.StructField("free", T.BooleanType()), T.StructField("keys", T.BinaryType()), T.StructField("docs", T.BinaryType())])
+
+    def packed(keys: np.ndarray, docs: np.ndarray) -> tuple[bytes, bytes]:
+        low = np.ascontiguousarray(keys & np.uint64((1 << _LOW) - 1)).view(np.uint8).reshape(-1, 8)[:, : _LOW // 8]
+        return low.tobytes(), np.diff(docs, prepend=0).view(np.uint8).reshape(-1, 8).T.tobytes()
 
     def run(batches):
         sent: set[tuple[int, int]] = set()
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+        loose: list[tuple[np.ndarray, np.ndarray]] = []
+
+        def flush():
+            out = []
+            for part, free in ((held, False), (loose, True)):
+                if not part:
+                    continue
+                keys, docs = np.concatenate([p[0] for p in part]), np.concatenate([p[1] for p in part])
+                bucket = (keys >> np.uint64(64 - bits)).astype(np.uint32)
+                order = np.argsort(bucket, kind="stable")
+                bucket, keys, docs = bucket[order], keys[order], docs[order]
+                cut = np.concatenate([[0], np.nonzero(np.diff(bucket))[0] + 1, [len(bucket)]]).tolist()
+                for lo, hi in zip(cut[:-1], cut[1:]):
+                    out.append((int(bucket[lo]), free, *packed(keys[lo:hi], docs[lo:hi])))
+                part.clear()
+            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], kind) for i, kind in enumerate((pa.int64(), pa.bool_(), pa.binary(), pa.binary()))], names=schema.fieldNames())
+
+        total = 0
         for batch in batches:
             for part in slices(batch, _BUFFER):
-                keys, docs, needs = [], [], []
                 for doc, s in zip(part.column(0).to_pylist(), shingle_sets(part.column(1).to_pylist())):
                     if not len(s):
                         continue
@@ -181,51 +249,83 @@ def _cells(rows: DataFrame, heavy: np.ndarray, percent: int) -> DataFrame:
                         continue
                     if len(sent) < 1 << 18:
                         sent.add(name)
+                    length, _ = prefix_length(len(s), percent)
                     if len(heavy):
-                        at = np.minimum(np.searchsorted(heavy, s), len(heavy) - 1)
-                        late = heavy[at] == s
-                        s = np.concatenate([s[~late], s[late]])
-                    length, need = prefix_length(len(s), percent)
-                    s = s[:length]
-                    keys.append(s)
-                    docs.append(np.full(len(s), doc, np.int64))
-                    needs.append(np.full(len(s), need, np.int64))
-                if keys:
-                    yield pa.RecordBatch.from_arrays([_long(np.concatenate(keys)), pa.array(np.concatenate(docs)), pa.array(np.concatenate(needs))], names=["key", "doc", "need"])
+                        late = heavy[np.minimum(np.searchsorted(heavy, s), len(heavy) - 1)] == s
+                        often = s[late][: max(0, length - int((~late).sum()))]
+                        s = s[~late]
+                        if len(often):
+                            loose.append((often, np.full(len(often), doc, np.int64)))
+                    held.append((s[:length].copy(), np.full(min(length, len(s)), doc, np.int64)))
+                    total += length
+                if total >= _PACKED:
+                    yield flush()
+                    total = 0
+        if held or loose:
+            yield flush()
 
     return rows.mapInArrow(run, schema)
 
 
-def _shared(cells: DataFrame) -> DataFrame:
-    """The rows of cells with two documents or more; streams over sorted rows, holding one row."""
-    names = ["key", "doc", "need"]
+def _shared_cells(packed: DataFrame) -> DataFrame:
+    """``(key, doc)`` of cells with two documents or more.  A task holds the rows of one bucket; of a bucket that is too
+    large it sends all rows, for one that is alone in its cell does no harm."""
+    schema = T.StructType([T.StructField("key", T.LongType()), T.StructField("doc", T.LongType())])
+
+    def unpacked(bucket: int, keys: bytes, docs: bytes) -> tuple[np.ndarray, np.ndarray]:
+        wide = _LOW // 8
+        k = np.zeros((len(keys) // wide, 8), np.uint8)
+        k[:, :wide] = np.frombuffer(keys, np.uint8).reshape(-1, wide)
+        step = np.ascontiguousarray(np.frombuffer(docs, np.uint8).reshape(8, -1).T)
+        return k.view(np.int64).ravel() | (bucket << _LOW), np.cumsum(step.view(np.int64).ravel())
+
+    def batch_of(keys, docs):
+        return pa.RecordBatch.from_arrays([pa.array(keys), pa.array(docs)], names=["key", "doc"])
+
+    def joined(held):
+        return np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
 
     def run(batches):
-        held = None  # the last row, and whether it was sent
+        held, rows, at, large = [], 0, None, False
+
+        def shared():
+            keys, docs = joined(held)
+            if not large:
+                order = np.argsort(keys, kind="stable")
+                keys, docs = keys[order], docs[order]
+                same = keys[1:] == keys[:-1]
+                keep = np.concatenate([[False], same]) | np.concatenate([same, [False]])
+                keys, docs = keys[keep], docs[keep]
+            return batch_of(keys, docs)
+
         for batch in batches:
-            cols = [batch.column(i).to_numpy() for i in range(3)]
-            if not len(cols[0]):
-                continue
-            sent = False
-            if held is not None:
-                cols, sent = [np.concatenate([[h], c]) for h, c in zip(held[0], cols)], held[1]
-            key = cols[0]
-            same = key[1:] == key[:-1]
-            send = np.concatenate([[False], same]) | np.concatenate([same, [False]])
-            last_sent = bool(send[-1]) or (len(key) == 1 and sent)
-            if sent:
-                send[0] = False
-            if send.any():
-                yield pa.RecordBatch.from_arrays([pa.array(c[send]) for c in cols], names=names)
-            held = (tuple(c[-1] for c in cols), last_sent)
+            for bucket, free, keys, docs in zip(*(batch.column(i).to_pylist() for i in range(4))):
+                if bucket != at:
+                    if held:
+                        yield shared()
+                    held, rows, at, large = [], 0, bucket, False
+                one = unpacked(bucket, keys, docs)
+                if free:
+                    yield batch_of(*one)
+                    continue
+                held.append(one)
+                rows += len(one[0])
+                if rows > _HELD:
+                    large = True
+                    yield shared()
+                    held, rows = [], 0
+        if held:
+            yield shared()
 
-    return cells.repartition("key").sortWithinPartitions("key", "doc").mapInArrow(run, cells.schema)
+    dealt = packed.repartition(F.when(F.col("free"), F.xxhash64("docs")).otherwise(F.xxhash64("bucket")))
+    return dealt.sortWithinPartitions("bucket").mapInArrow(run, schema)
 
 
-def _promising(cells: DataFrame) -> DataFrame:
-    """The rows of documents with enough shared cells for a partner."""
-    enough = cells.groupBy("doc").agg(F.count("*").alias("m"), F.max("need").alias("t")).where("m >= t").select("doc")
-    return cells.join(enough, "doc", "left_semi").select("key", "doc", "need")
+def _promising(cells: DataFrame, each: DataFrame, percent: int) -> DataFrame:
+    """The rows of documents with enough shared cells for a partner (``prefix_length``)."""
+    need = F.expr(f"greatest(1L, least(greatest(1L, n div 10), (({percent} * n + 99) div 100) div 10))")
+    enough = cells.groupBy("doc").agg(F.count("*").alias("m")).join(each, "doc").where(F.col("m") >= need).select("doc")
+    return cells.join(enough, "doc", "left_semi").select("key", "doc")
 
 
 def _verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
@@ -263,26 +363,24 @@ def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent:
     task only the best pair of each document ``x``."""
     known = components(links).withColumnRenamed("id", "doc")
     members = stored(cells.join(known, "doc", "left").select("key", "doc", F.coalesce("component", "doc").alias("comp")))
-    open_cells = members.groupBy("key").agg(
-        F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.ceil(F.count("*") / block_rows).alias("blocks"), F.count("*").alias("m"), F.sum(F.xxhash64("doc").cast("decimal(38,0)")).alias("who")
-    ).where("lo <> hi")
-    # cells of the same members need one visit only
-    open_cells = checkpoint(open_cells.groupBy("who", "m", "blocks").agg(F.min("key").alias("key")))
-    n_tasks = max(1, (open_cells.agg(F.sum("m")).first()[0] or 0) // task_rows)
-    inside = members.join(open_cells.select("key", "blocks"), "key").join(vectors, "doc").withColumn("x", F.pmod(F.xxhash64("doc"), F.col("blocks")))
+    open_cells = members.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("doc").alias("first")).where("lo <> hi").select("key", "first")
+    groups = stored(members.join(open_cells, "key").select("first", "doc", "comp").distinct())
+    n_tasks = max(1, groups.count() // task_rows)
+    sizes = groups.groupBy("first").agg(F.ceil(F.count("*") / block_rows).alias("blocks"))
+    inside = groups.join(sizes, "first").join(vectors, "doc").withColumn("x", F.pmod(F.xxhash64("doc"), F.col("blocks")))
     zero = F.lit(0).cast("long")
     every = F.sequence(zero, F.col("blocks") - 1)
-    small = inside.where("blocks = 1").select(F.pmod(F.xxhash64("key"), F.lit(n_tasks)).alias("task"), zero.alias("i"), zero.alias("j"), "key", F.lit(0).alias("side"), "doc", "comp", "n", "vec")
+    small = inside.where("blocks = 1").select(F.pmod(F.xxhash64("first"), F.lit(n_tasks)).alias("task"), zero.alias("i"), zero.alias("j"), "first", F.lit(0).alias("side"), "doc", "comp", "n", "vec")
     big = inside.where("blocks > 1")
     dealt = big.withColumn("o", F.explode(every)).select(
-        (-1 - F.pmod(F.xxhash64("key"), F.lit(1 << 40))).alias("task"), F.least("x", "o").alias("i"), F.greatest("x", "o").alias("j"), "key", F.when(F.col("x") <= F.col("o"), 0).otherwise(1).alias("side"), "doc", "comp", "n", "vec"
+        (-1 - F.pmod(F.xxhash64("first"), F.lit(1 << 40))).alias("task"), F.least("x", "o").alias("i"), F.greatest("x", "o").alias("j"), "first", F.when(F.col("x") <= F.col("o"), 0).otherwise(1).alias("side"), "doc", "comp", "n", "vec"
     )
     schema = T.StructType([T.StructField("x", T.LongType()), T.StructField("score", T.DoubleType()), T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
 
     def join_cells(group: pa.Table) -> pa.Table:
-        group = group.combine_chunks().sort_by([("key", "ascending"), ("doc", "ascending")])
-        key, doc, comp, n, side = (group[c].to_numpy() for c in ("key", "doc", "comp", "n", "side"))
-        vec = [unpack_counts(b) for b in group["vec"].to_pylist()]
+        group = group.combine_chunks().sort_by([("first", "ascending"), ("doc", "ascending")])
+        key, doc, comp, n, side = (group[c].to_numpy() for c in ("first", "doc", "comp", "n", "side"))
+        fine = [unpack_fine(b) for b in group["vec"].to_pylist()]
         across = int(group["i"][0].as_py()) != int(group["j"][0].as_py())
         cut = np.concatenate([[0], np.nonzero(np.diff(key))[0] + 1, [len(key)]])
         found: dict = {}
@@ -292,7 +390,7 @@ def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent:
             right = [i for i in at if side[i] == 1] if across else None
             if not left or (across and not right):
                 continue
-            for i, j, score in tree_pairs(left, right, n, vec, comp, percent):
+            for i, j, score in pairs_by_size(left, right, n, fine, comp, percent):
                 row = (score, int(max(doc[i], doc[j])), int(min(doc[i], doc[j])))
                 if best_only:
                     for x in row[1:]:
@@ -317,14 +415,17 @@ def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id
     same = each.groupBy("f1", "f2", "n").agg(F.min("doc").alias("rep"), F.count("*").alias("m")).where("m > 1 and n > 0")
     copies = each.join(same.select("f1", "f2", "n", "rep"), ["f1", "f2", "n"]).where("doc <> rep").select(F.col("doc").alias("a"), F.col("rep").alias("b"))
 
-    cells = stored(_shared(_cells(rows, heavy, percent)))
-    cells = stored(_promising(_shared(_promising(cells))).select("key", "doc"))
+    whole = each.agg(F.sum("n")).first()[0] or 0
+    bits = min(20, max(11, (whole // (3 * (_HELD >> 2))).bit_length()))
+    shared = stored(_shared_cells(_packed_cells(rows, heavy, percent, bits)))
+    cells = stored(_promising(shared, each, percent))
+    discard(shared)
     texts = stored(rows.join(cells.select("doc").distinct(), "doc", "left_semi").dropDuplicates(["doc"]))
     sized = T.StructType([T.StructField("doc", T.LongType()), T.StructField("n", T.LongType()), T.StructField("vec", T.BinaryType())])
 
     def vector(batch: pa.RecordBatch) -> dict:
         sets = shingle_sets(batch.column(1).to_pylist())
-        return {"doc": batch.column(0), "n": [len(s) for s in sets], "vec": [pack_counts(group_counts(s)) for s in sets]}
+        return {"doc": batch.column(0), "n": [len(s) for s in sets], "vec": [pack_fine(s) for s in sets]}
 
     vectors = stored(arrow_map(texts.select("doc", "text"), vector, sized, _BUFFER))
     reps = cells.groupBy("key").agg(F.min("doc").alias("rep"))
