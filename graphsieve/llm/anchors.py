@@ -12,6 +12,7 @@ from functools import lru_cache
 import numpy as np
 
 from graphsieve.llm.shingles import mix
+from graphsieve.llm.util import LARGE_CACHES
 
 K = 20
 _BYTE = np.random.default_rng(97).integers(1, 2**63, 256, dtype=np.int64).view(np.uint64) | np.uint64(1)
@@ -25,6 +26,9 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return np.cumprod(np.full(n, _BASE, dtype=np.uint64)), np.cumprod(np.full(n, inverse, dtype=np.uint64))
 
 
+LARGE_CACHES.append(_powers)
+
+
 class Hasher:
     """Hashes of any byte range of a buffer (below 16 MB) from prefix sums."""
 

@@ -21,6 +21,8 @@ from functools import lru_cache
 import numpy as np
 import regex
 
+from graphsieve.llm.util import LARGE_CACHES
+
 _NONE = np.int64(1) << 62
 _POS_BITS = 20
 _ROW_TREE_MAX = 64
@@ -310,3 +312,6 @@ class Codec:
 def codec(file: str, style: str) -> Codec:
     """One codec per worker process and vocabulary."""
     return Codec(file, style)
+
+
+LARGE_CACHES.append(codec)

@@ -37,7 +37,7 @@ from pyspark.sql import types as T
 
 from graphsieve.llm.components import components
 from graphsieve.llm.shingles import mix, overlap, shingle_sets
-from graphsieve.llm.util import arrow_map, checkpoint, discard, slices, stored
+from graphsieve.llm.util import arrow_map, checkpoint, discard, slices, stored, tidy_worker
 
 #: Bytes of text hashed at once; documents of a counting window; heavy shingles kept (the closure holds 8 bytes each).
 _BUFFER, _WINDOW, MAX_HEAVY = 3 << 20, 1 << 21, 1 << 17
@@ -179,6 +179,7 @@ def _first_pass(rows: DataFrame) -> DataFrame:
     schema = T.StructType([T.StructField(c, T.LongType()) for c in names])
 
     def run(batches):
+        tidy_worker()
         window, held, docs = [], 0, 0
 
         def counted():
@@ -219,6 +220,7 @@ def _packed_cells(rows: DataFrame, heavy: np.ndarray, percent: int, bits: int) -
         return low.tobytes(), np.diff(docs, prepend=0).view(np.uint8).reshape(-1, 8).T.tobytes()
 
     def run(batches):
+        tidy_worker()
         sent: set[tuple[int, int]] = set()
         held: list[tuple[np.ndarray, np.ndarray]] = []
         loose: list[tuple[np.ndarray, np.ndarray]] = []
@@ -286,6 +288,7 @@ def _shared_cells(packed: DataFrame) -> DataFrame:
         return np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
 
     def run(batches):
+        tidy_worker()
         held, rows, at, large = [], 0, None, False
 
         def shared():

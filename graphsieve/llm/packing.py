@@ -25,6 +25,8 @@ from pyspark.sql import types as T
 from graphsieve.llm.bpe import codec
 from graphsieve.llm.util import partition_id, slices
 
+#: Bytes of text encoded at once; their words are held as objects.
+_BUFFER = 3 << 20
 SCHEMA = T.StructType([T.StructField(n, T.LongType()) for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")])
 
 
@@ -125,7 +127,7 @@ def pack_documents(docs: DataFrame, file: str, capacity: int = 2048, eos: int =
             return pa.RecordBatch.from_arrays([pa.array(list(c), type=pa.int64()) for c in zip(*out)], names=SCHEMA.fieldNames())
 
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, _BUFFER):
                 for doc, packed in zip(part.column(0).to_pylist(), own.encode_batch(part.column(1).to_pylist())):
                     held.append((doc, packed + closing))
                     tokens += len(packed) // 4 + 1

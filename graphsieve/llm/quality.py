@@ -24,12 +24,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from graphsieve.llm.shingles import word_hashes
-from graphsieve.llm.util import arrow_map, slices
+from graphsieve.llm.util import arrow_map, slices, tidy_worker
 
 MAX_TRAIN = 3000
 _SEGMENT = 256
 #: Bytes of text scored at once.
-BUFFER = 4 << 20
+BUFFER = 1 << 20
 
 
 def _classes() -> np.ndarray:
@@ -283,6 +283,7 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Mod
     schema = T.StructType([T.StructField("d", T.LongType()), T.StructField("y", T.IntegerType()), T.StructField("x", T.BinaryType()), T.StructField("n", T.BinaryType())])
 
     def run(batch: pa.RecordBatch) -> dict:
+        tidy_worker()
         x, n, lines = line_features(batch.column(2).to_pylist())
         cut = np.cumsum(lines)[:-1]
         return {"d": batch.column(0), "y": batch.column(1), "x": [p[:, :N_BASE].astype("<f4").tobytes() for p in np.split(x, cut)], "n": [p.astype("<i4").tobytes() for p in np.split(n, cut)]}
@@ -319,6 +320,7 @@ def keep_good(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFram
     at = docs.columns.index("text")
 
     def run(batches):
+        tidy_worker()
         for batch in batches:
             for part in slices(batch, BUFFER):
                 yield part.filter(pa.array(model.score(part.column(at).to_pylist()) >= threshold))

@@ -11,6 +11,8 @@ from functools import lru_cache
 
 import numpy as np
 
+from graphsieve.llm.util import LARGE_CACHES
+
 WIDTH = 5
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -35,6 +37,9 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return up, down
 
 
+LARGE_CACHES.append(_powers)
+
+
 def word_hashes(raws: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words, and where each begins in the texts joined by line feeds."""
     buf = np.frombuffer(b"\n".join(raws) + b"\n", dtype=np.uint8)

@@ -34,7 +34,7 @@ from pyspark.sql import types as T
 
 from graphsieve.llm.anchors import Hasher, K, find
 from graphsieve.llm.shingles import mix
-from graphsieve.llm.util import slices, stored
+from graphsieve.llm.util import slices, stored, tidy_worker
 
 _BUFFER = 15 << 17
 _LONGS = lambda *names: T.StructType([T.StructField(n, T.LongType()) for n in names])
@@ -47,6 +47,7 @@ def _anchor_rows(docs: DataFrame, length: int) -> DataFrame:
     names = ["key", "ctx", "doc", "place"]
 
     def run(batches):
+        tidy_worker()
         for batch in batches:
             for part in slices(batch, _BUFFER):
                 raws = [(t or "").encode("utf-8", "surrogatepass") for t in part.column(1).to_pylist()]
@@ -282,6 +283,7 @@ def _spread(texts: DataFrame, length: int) -> DataFrame:
         return pa.RecordBatch.from_arrays([pa.array(parts, pa.int64()), pa.array(blobs, pa.binary()), none, none, none], names=schema.fieldNames())
 
     def run(batches):
+        tidy_worker()
         runs: dict[int, list] = {}
         held = 0
         for batch in batches:
@@ -395,7 +397,7 @@ def dedup_digest(docs: DataFrame, length: int = 100) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, _BUFFER):
                 out = []
                 for doc, text, lo, hi in zip(*(part.column(i).to_pylist() for i in range(4))):
                     raw = (text or "").encode("utf-8", "surrogatepass")
@@ -424,7 +426,7 @@ def remove_repeats(docs: DataFrame, length: int = 100) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, _BUFFER):
                 cols = [part.column(i) for i in range(len(names))]
                 lo, hi = part.column(part.num_columns - 2).to_pylist(), part.column(part.num_columns - 1).to_pylist()
                 texts = cols[text_at].to_pylist()

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import uuid
 from collections.abc import Callable, Iterator
@@ -40,6 +41,23 @@ def arrow_map(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: T.Str
     return df.mapInArrow(run, schema)
 
 
+#: Functions with an ``lru_cache`` whose contents are large; each module adds its own.
+LARGE_CACHES: list = []
+
+
+def tidy_worker() -> None:
+    """Called where a task begins work of another kind: a Python worker that is used again gives up what earlier
+    tasks left in it (vocabulary caches, tables of powers, freed pages)."""
+    for cached in LARGE_CACHES:
+        cached.cache_clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def partition_id() -> int:
     ctx = TaskContext.get()
     return ctx.partitionId() if ctx else 0
