@@ -135,14 +135,38 @@ WORD_CLASS = "case when length(w) <= 2 then 'tiny' when length(w) <= 4 then 'sho
 
 
 def word_graph(spark: SparkSession, sf_dir: str) -> Graphs:
-    """Distinct words of a document's first sentence, labelled by length; edges between words that follow each other."""
-    d = scan(spark, sf_dir, "documents", ["doc_id", "text"]).where("text is not null")
-    words = F.filter(F.split(F.lower(F.regexp_extract("text", r"^[^.\n]*", 0)), " "), lambda w: w != "")
-    d = d.select(F.col("doc_id").alias("graph_id"), words.alias("ws"))
-    pairs = d.where(F.size("ws") > 1).select("graph_id", F.explode(F.zip_with(F.slice("ws", F.lit(1), F.size("ws") - 1), F.slice("ws", F.lit(2), F.size("ws") - 1), lambda a, b: F.struct(a.alias("a"), b.alias("b")))).alias("x"))
-    edges = pairs.select("graph_id", F.least("x.a", "x.b").alias("a"), F.greatest("x.a", "x.b").alias("b")).distinct()
-    v = d.select("graph_id", F.explode("ws").alias("w")).select("graph_id", F.col("w").alias("vkey"), F.expr(WORD_CLASS).alias("label"))
-    return from_keys(v, edges)
+    """Distinct words of a whole text, labelled by length; edges between words that follow each other in a sentence, which ends
+    at a full stop or line feed.  Benchmark passages are graphs with the negative ids ``-1 - item_id``.  A text is read in
+    its own row, so a task holds the words of one text at a time."""
+    import pyarrow as pa
+
+    from graphsieve.functions.words import follow_pairs, words_of
+
+    def reader(rows_of, fields):
+        """One row of ``fields`` for each item that ``rows_of(text)`` gives, in batches of some 50 000."""
+
+        def run(batches):
+            pack = lambda ids, cols: pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), *(pa.array(c, k) for c, (_, k) in zip(cols, fields))], names=["graph_id", *(n for n, _ in fields)])
+            for batch in batches:
+                ids, cols = [], [[] for _ in fields]
+                for i in range(batch.num_rows):
+                    got = rows_of(batch.column(1)[i].as_py())
+                    ids += [batch.column(0)[i].as_py()] * len(got[0])
+                    for c, x in zip(cols, got):
+                        c += x
+                    if len(ids) >= 50_000:
+                        yield pack(ids, cols)
+                        ids, cols = [], [[] for _ in fields]
+                if ids:
+                    yield pack(ids, cols)
+
+        return run
+
+    texts = scan(spark, sf_dir, "documents", ["doc_id", "text"]).toDF("graph_id", "text").unionByName(scan(spark, sf_dir, "benchmark", ["item_id", "text"]).select((-1 - F.col("item_id")).alias("graph_id"), "text"))
+    texts = texts.where("text is not null").select(F.col("graph_id").cast("long").alias("graph_id"), "text")
+    v = texts.mapInArrow(reader(words_of, [("vid", pa.int32()), ("vkey", pa.string())]), "graph_id long, vid int, vkey string").withColumn("w", F.col("vkey"))
+    e = texts.mapInArrow(reader(follow_pairs, [("src", pa.int32()), ("dst", pa.int32())]), "graph_id long, src int, dst int")
+    return Graphs(v.select("graph_id", "vid", "vkey", F.expr(WORD_CLASS).alias("label")), e.select("graph_id", "src", "dst", F.lit(0).alias("elabel")))
 
 
 def dom_graph(spark: SparkSession, sf_dir: str) -> Graphs:
