@@ -506,6 +506,15 @@ def range_join_sizes(spark, d):
     return cat.range_join(left, right, "q", "lo", "hi", 8).select("l_orderkey", "l_linenumber", "o_orderkey")
 
 
+@query()
+def range_join_counts(spark, d):
+    """All lines against the intervals of all orders: lines met by each order.  Orders with one interval share a row of the join."""
+    left = scan(spark, d, "lineitem", ["l_quantity"]).withColumn("q", F.col("l_quantity").cast("int")).groupBy("q").agg(F.count("*").alias("k"))
+    orders = scan(spark, d, "orders", ["o_orderkey"]).withColumn("lo", (F.col("o_orderkey") % 50).cast("int")).withColumn("hi", (F.col("o_orderkey") % 50 + 1).cast("int"))
+    met = cat.range_join(left, orders.select("lo", "hi").distinct(), "q", "lo", "hi", 8).groupBy("lo", "hi").agg(F.sum("k").alias("lines"))
+    return orders.join(F.broadcast(met), ["lo", "hi"], "left").select("o_orderkey", F.coalesce("lines", F.lit(0)).cast("long").alias("lines"))
+
+
 @query("select event_id, lag(event_type) over (partition by user_id order by ts, event_id) previous from events")
 def asof_previous_event(spark, d):
     return cat.asof_previous(scan(spark, d, "events", ["event_id", "ts", "user_id", "event_type"]), "user_id", "ts", "event_type", "event_id").select("event_id", "previous")

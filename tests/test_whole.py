@@ -32,3 +32,10 @@ def test_word_graph_of_whole_texts(spark, tmp_path):
     assert {g: (set(vs.values()), set(edges.get(g, []))) for g, vs in at.items()} == want
     assert all(len(es) == len(set(es)) for es in edges.values())
     assert {r.graph_id: (r.n, r.m) for r in QUERIES["word_graph_profile"](spark, str(tmp_path)).collect()} == {g: (len(v), len(e)) for g, (v, e) in want.items()}
+
+
+def test_range_join_counts_every_order(spark, data):
+    lines = [int(r[0]) for r in spark.read.parquet(f"{data}/lineitem.parquet").select("l_quantity").collect()]
+    keys = [r[0] for r in spark.read.parquet(f"{data}/orders.parquet").select("o_orderkey").collect()]
+    at = [sum(lo <= q <= lo + 1 for q in lines) for lo in range(50)]
+    assert {r.o_orderkey: r.lines for r in QUERIES["range_join_counts"](spark, data).collect()} == {k: at[k % 50] for k in keys}
