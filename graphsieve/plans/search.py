@@ -19,6 +19,7 @@ from graphsieve.functions.kernel import Host, Trie, contains, has_open, mappings
 from graphsieve.functions.sequence import encode, order, with_prefix
 from graphsieve.operators import prune
 from graphsieve.plans.index import Index, LocalIndex, from_rows, guest_hosts, layered_trie
+from graphsieve.plans.lineage import cut
 
 RESULT = T.StructType([T.StructField("query_id", T.LongType()), T.StructField("answers", T.ArrayType(T.LongType())), T.StructField("candidates", T.LongType()), T.StructField("steps", T.LongType()), T.StructField("ns", T.LongType()), T.StructField("retests", T.LongType())])
 METHODS = ("naive", "exclusion_filter", "split_forest", "group_test", "two_phase", "two_phase_no_witness", "layered", "layered_no_suffix", "layered_single_level", "layered_plain")
@@ -249,23 +250,36 @@ def staged(index: Index, hosts: DataFrame, salts: int = 8) -> DataFrame:
 
 
 def query_log_features(log: DataFrame, index: Index, k: int = 16) -> list[int]:
-    """Features that rule out most ``(log host, guest)`` pairs not ruled out yet, at most ``k``; the log is searched once
-    per feature, picks run over the small table of missed features."""
+    """Features that rule out most ``(log host, guest)`` pairs not ruled out yet, at most ``k``.  Every log row is searched
+    once; hosts that miss the same features share a row, and each pick is one aggregation over these rows."""
     local = index.local()
     own = {f: encode(g := from_code(c), order(g, index.rare)) for f, c in local.mined.items()}
-    missed: dict[int, set] = {f: set() for f in own}
-    for r in log.limit(10_000).collect():  # a log is a bounded sample by nature
-        host = Host(r["labels"], r["nbrs"])
-        for f, s in own.items():
-            if not contains(s, host):
-                missed[f].add(r["graph_id"])
-    gone: set = set()
+    bit = {g: 1 << i for i, g in enumerate(sorted(set().union(*local.lists.values())))} if local.lists else {}
+    masks = {f: sum(bit[g] for g in local.lists[f]) for f in own}
+
+    def misses(batches):
+        for batch in batches:
+            hosts = (Host(labels, nbrs) for labels, nbrs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()))
+            yield pa.RecordBatch.from_arrays([pa.array([[f for f, s in own.items() if not contains(s, h)] for h in hosts], pa.list_(pa.int64()))], names=["missed"])
+
+    missed = cut(log.select("labels", "nbrs").mapInArrow(misses, "missed array<bigint>").groupBy("missed").agg(F.count("*").alias("n")))
     picks: list[int] = []
+
+    def scores(batches):
+        total: dict[int, int] = {}
+        for batch in batches:
+            for row, n in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                gone = 0
+                for f in picks:
+                    if f in row:
+                        gone |= masks[f]
+                for f in row:
+                    total[f] = total.get(f, 0) + n * (masks[f] & ~gone).bit_count()
+        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array(list(total.values()), pa.int64())], names=["feature_id", "score"])
+
     while len(picks) < k:
-        scored = {f: len({(q, g) for q in missed[f] for g in local.lists[f]} - gone) for f in own if f not in picks}
-        f = min(scored, key=lambda f: (-scored[f], f), default=None)
-        if f is None or not scored[f]:
+        best = missed.mapInArrow(scores, "feature_id long, score long").groupBy("feature_id").agg(F.sum("score").alias("score")).where("score > 0").orderBy(F.desc("score"), "feature_id").first()
+        if best is None:
             break
-        picks.append(f)
-        gone |= {(q, g) for q in missed[f] for g in local.lists[f]}
+        picks.append(best["feature_id"])
     return picks

@@ -390,9 +390,9 @@ def methods_agree(spark, d):
 
 @query()
 def contain_exclusion_filter_log(spark, d):
-    """The filter baseline with features chosen on a query log: every tenth order is an earlier query."""
+    """The filter baseline with features chosen on a query log: every order is an earlier query."""
     i, h = w.shape_index(spark, d), w.packed_hosts(spark, d)
-    picks = search.query_log_features(h.where("graph_id % 10 = 0").orderBy("graph_id"), i)
+    picks = search.query_log_features(h, i)
     return search.run_fused(i.local(), h, lambda local: search.exclusion_filter(local, picks)).select("query_id", "candidates", F.size("answers").alias("answers"))
 
 

@@ -3,6 +3,9 @@
 import pytest
 from pyspark.sql import functions as F
 
+from graphsieve.functions.sequence import Rarity
+from graphsieve.plans import index as ix
+from graphsieve.plans import search
 from graphsieve.queries import QUERIES
 from graphsieve.sources import builders
 
@@ -39,3 +42,20 @@ def test_range_join_counts_every_order(spark, data):
     keys = [r[0] for r in spark.read.parquet(f"{data}/orders.parquet").select("o_orderkey").collect()]
     at = [sum(lo <= q <= lo + 1 for q in lines) for lo in range(50)]
     assert {r.o_orderkey: r.lines for r in QUERIES["range_join_counts"](spark, data).collect()} == {k: at[k % 50] for k in keys}
+
+
+def test_query_log_reads_every_row(spark):
+    """2 000 later hosts miss the feature of ten guests, 10 000 earlier ones that of one guest."""
+    codes = {1: "a,b|0-1", 2: "c,d|0-1"}
+
+    class Small:
+        rare = Rarity()
+
+        def local(self):
+            return ix.LocalIndex({}, {1: {100}, 2: set(range(10))}, self.rare, codes, codes)
+
+    host = lambda i: F.when(F.col("graph_id") < 10_000, F.lit("cd"[i])).otherwise(F.lit("ab"[i]))
+    nbrs = F.expr("array(array(named_struct('to', 1, 'code', 0)), array(named_struct('to', 0, 'code', 0)))")
+    log = spark.range(12_000).toDF("graph_id").select("graph_id", F.array(host(0), host(1)).alias("labels"), nbrs.alias("nbrs"))
+    assert search.query_log_features(log, Small(), 1) == [2]
+    assert search.query_log_features(log, Small()) == [2, 1]
