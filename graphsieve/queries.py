@@ -621,12 +621,12 @@ def stream_tumbling_sessions(spark, d):
 
 @query()
 def stream_sliding_sessions(spark, d):
-    return streams.run_to_table(streams.windows(streams.event_stream(spark, d), "sliding"))
+    return streams.closed_windows(spark, d, "sliding")
 
 
 @query()
 def stream_session_windows(spark, d):
-    return streams.run_to_table(streams.windows(streams.event_stream(spark, d), "session"))
+    return streams.closed_windows(spark, d, "session")
 
 
 @query("with x as (select event_id, ts, max(ts) over (order by event_id rows between unbounded preceding and 1 preceding) top from events) select event_id from x where ts < top - interval 1 hour")

@@ -17,11 +17,13 @@ def _place(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/stream-{uuid.uuid4().hex}"
 
 
-def event_stream(spark: SparkSession, sf_dir: str, watermark: str = "1 hour") -> DataFrame:
-    """Events with an event time; the table is read as a stream of files."""
+def event_stream(spark: SparkSession, sf_dir: str, watermark: str = "1 hour", ends: str | None = None) -> DataFrame:
+    """Events with an event time; the table is read as a stream of files.  ``ends``: a folder whose rows come with them."""
     path = f"{sf_dir.rstrip('/')}/events.parquet"
     schema = spark.read.parquet(path).schema
     raw = spark.readStream.schema(schema).parquet(path + "*")  # a file or a folder
+    if ends:
+        raw = raw.unionByName(spark.readStream.schema(schema).parquet(ends))  # before the watermark, so both move it
     return raw.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark)
 
 
@@ -45,6 +47,25 @@ def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(schema).parquet(at + "/out")
 
 
+def closed_windows(spark: SparkSession, sf_dir: str, kind: str, size: str = "7 days", slide: str = "1 day", gap: str = "6 hours", watermark: str = "1 hour") -> DataFrame:
+    """All windows of a finished table in append mode.  After the events a second run of the same checkpoint reads one marker
+    row, so late that the watermark passes every window of an event; the marker's own windows are left out."""
+    at, events = _place(spark), spark.read.parquet(f"{sf_dir.rstrip('/')}/events.parquet")
+    ends, kind_of_ts = at + "/ends", events.schema["ts"].dataType
+    spark.createDataFrame([], events.schema).write.parquet(ends)
+    newest = events.agg(F.max(F.col("ts").cast("timestamp")).alias("newest"))
+
+    def go() -> DataFrame:
+        stream = windows(event_stream(spark, sf_dir, watermark, ends), kind, size, slide, gap)
+        stream.writeStream.format("parquet").option("path", at + "/out").option("checkpointLocation", at + "/c").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(at + "/out")
+
+    go()
+    late = F.expr(f"newest + interval {gap if kind == 'session' else size} + interval {watermark} + interval 1 second").cast(kind_of_ts)
+    newest.select(*((late if f.name == "ts" else F.lit(None).cast(f.dataType)).alias(f.name) for f in events.schema)).write.mode("append").parquet(ends)
+    return go().join(F.broadcast(newest), F.col("start") <= F.col("newest")).drop("newest")
+
+
 def late_rows(events: DataFrame, delay_seconds: int) -> DataFrame:
     """Batch replay: rows older than the newest one read before them, less the delay; arrival order is the event id."""
     t = F.unix_micros(F.col("ts").cast("timestamp"))

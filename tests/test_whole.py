@@ -8,6 +8,7 @@ from graphsieve.plans import index as ix
 from graphsieve.plans import search
 from graphsieve.queries import QUERIES
 from graphsieve.sources import builders
+from graphsieve.streaming import streams
 
 
 def save(df, folder, name):
@@ -59,3 +60,10 @@ def test_query_log_reads_every_row(spark):
     log = spark.range(12_000).toDF("graph_id").select("graph_id", F.array(host(0), host(1)).alias("labels"), nbrs.alias("nbrs"))
     assert search.query_log_features(log, Small(), 1) == [2]
     assert search.query_log_features(log, Small()) == [2, 1]
+
+
+@pytest.mark.parametrize("kind", ["sliding", "session"])
+def test_streams_write_the_last_windows(spark, data, kind):
+    events = spark.read.parquet(f"{data}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    want = streams.windows(events, kind).collect()
+    assert sorted(QUERIES[f"stream_{'sliding_sessions' if kind == 'sliding' else 'session_windows'}"](spark, data).collect()) == sorted(want)
