@@ -8,7 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsieve.functions import surface
-from graphsieve.functions.sequence import as_text
+from graphsieve.functions.kernel import Host
+from graphsieve.functions.sequence import Rarity, as_text, encode, order
 from graphsieve.model import Graphs, GraphSpec, validate
 from graphsieve.operators import catalogue as cat
 from graphsieve.operators import cover as covers
@@ -212,7 +213,7 @@ def discriminative_features(spark, d):
 
 @query()
 def common_induced_parts(spark, d):
-    packed = w.shapes(spark, d, 1).packed()
+    packed = w.shapes(spark, d).packed()
     return mine.induced(packed, 1, 0.0, 3, min_owners=2)[0].select("code", "size", "support")
 
 
@@ -354,10 +355,10 @@ def all_mappings_count(spark, d):
     return relational.match(w.shape_index(spark, d).sequences, w.hosts(spark, d), "all")
 
 
-def _spec_index(spark, d, spec: GraphSpec, name: str):
+def _spec_index(spark, d, spec: GraphSpec, name: str, lines: int = 1):
     def make():
         hosts = w.fixed(builders.order_graph(spark, d, spec=spec))
-        guests = w.fixed(hosts.keep(w.shapes(spark, d, 1).vertices.select("graph_id").distinct()))
+        guests = w.fixed(hosts.keep(w.shapes(spark, d, lines).vertices.select("graph_id").distinct()))
         packed = guests.packed()
         seqs = ix.encode_guests(packed, packed.select("graph_id", (-1 - F.col("graph_id")).alias("feature_id")), {}, ix.rarity(guests))
         index = ix.Index(None, spark.createDataFrame([], "feature_id long, graph_id long"), None, seqs, ix.rarity(guests))
@@ -381,6 +382,32 @@ def contain_directed(spark, d):
     return search.search(index, hosts.packed(), "naive", "fused")
 
 
+# the same over the whole guest database; the SQL of the queries above has guests of one line
+@query(f"with {ANSWERS} select query_id, graph_id from answer")
+def contain_naive_all(spark, d):
+    return search.search(w.shape_index(spark, d), w.packed_hosts(spark, d), "naive", "fused")
+
+
+@query()
+def contain_edge_labelled_all(spark, d):
+    index, hosts = _spec_index(spark, d, GraphSpec(edge_labelled=True), "flagged-all", 2)
+    return search.search(index, hosts.packed(), "naive", "fused")
+
+
+@query(f"with {ANSWERS} select query_id, graph_id from answer")
+def contain_directed_all(spark, d):
+    index, hosts = _spec_index(spark, d, GraphSpec(directed=True), "directed-all", 2)
+    return search.search(index, hosts.packed(), "naive", "fused")
+
+
+@query()
+def growth_sequences_all(spark, d):
+    # row by row: pandas conversion fails on neighbour lists of unequal length
+    host = lambda labels, nbrs: Host(list(labels), [[(x["to"], x["code"]) for x in row] for row in nbrs])
+    text = F.udf(lambda labels, nbrs: as_text(encode(h := host(labels, nbrs), order(h, Rarity(), "id"))))
+    return w.cut(w.shapes(spark, d).packed()).select("graph_id", text("labels", "nbrs").alias("seq"))
+
+
 @query("select 0 only_a, 0 only_b")
 def methods_agree(spark, d):
     i, h = w.shape_index(spark, d), w.packed_hosts(spark, d)
@@ -440,7 +467,7 @@ def method_steps(spark, d):
 @query()
 def order_ablation(spark, d):
     h = w.packed_hosts(spark, d)
-    got = measures.compare({how: search.run(w.shape_index(spark, d, 1, how=how), h, "two_phase") for how in ("rare", "common", "id", "bfs")})
+    got = measures.compare({how: search.run(w.shape_index(spark, d, how=how), h, "two_phase") for how in ("rare", "common", "id", "bfs")})
     return got.select("method", "answers", "steps", "step_ratio")
 
 
@@ -461,9 +488,29 @@ def guest_size_sweep(spark, d):
     return answers.join(F.broadcast(size), "graph_id").groupBy("lines").agg(F.count("*").alias("answers"))
 
 
+def customer_sweep(spark, d, h: DataFrame, sizes=range(1, 6), methods=("layered", "two_phase", "split_forest", "exclusion_filter")) -> DataFrame:
+    """Totals of every method and the build time, one database for each number of lines, searched in the packed hosts ``h``."""
+    out = None
+    for k in sizes:
+        guests = w.fixed(builders.order_shapes(spark, d, k, k))
+        n, watch = guests.vertices.select("graph_id").distinct().count(), measures.Stopwatch()
+        if not n:
+            continue
+        index = watch.time("build", lambda: ix.build(guests, *w.features_of(guests)))
+        row = measures.compare({m: search.run(index, h, m) for m in methods}).withColumns({"build_ms": F.lit(watch.rows[0][1]), "lines": F.lit(k), "vertices": F.lit(2 * k + 1), "guests": F.lit(n)})
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query()
+def guest_size_sweep_customers(spark, d):
+    """Guests of 3, 5, 7, 9 and 11 vertices in customer graphs."""
+    return customer_sweep(spark, d, w.kept(spark, d, "packed-customers", lambda: w.cut(builders.customer_graph(spark, d).packed())))
+
+
 @query()
 def build_cost(spark, d):
-    watch, guests = measures.Stopwatch(), w.shapes(spark, d, 1)
+    watch, guests = measures.Stopwatch(), w.shapes(spark, d)
     packed = watch.time("pack", lambda: w.cut(guests.packed()))
     f, o = watch.time("mine", lambda: ix.number_features(*mine.induced(packed, packed.count(), 0.01, 3)))
     chosen = watch.time("cover", lambda: covers.greedy(o, covers.cost(f)))
@@ -489,7 +536,7 @@ for _name, _make in (("session", builders.session_graph), ("dialogue", builders.
 
 @query()
 def customer_contain(spark, d):
-    return search.search(w.shape_index(spark, d, 1), builders.customer_graph(spark, d).packed(), "layered", "fused")
+    return search.search(w.shape_index(spark, d), builders.customer_graph(spark, d).packed(), "layered", "fused")
 
 
 # ---- operators ----

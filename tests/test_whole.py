@@ -6,7 +6,8 @@ from pyspark.sql import functions as F
 from graphsieve.functions.sequence import Rarity
 from graphsieve.plans import index as ix
 from graphsieve.plans import search
-from graphsieve.queries import QUERIES
+from graphsieve.plans import workloads as w
+from graphsieve.queries import QUERIES, customer_sweep
 from graphsieve.sources import builders
 from graphsieve.streaming import streams
 
@@ -67,3 +68,12 @@ def test_streams_write_the_last_windows(spark, data, kind):
     events = spark.read.parquet(f"{data}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
     want = streams.windows(events, kind).collect()
     assert sorted(QUERIES[f"stream_{'sliding_sessions' if kind == 'sliding' else 'session_windows'}"](spark, data).collect()) == sorted(want)
+
+
+def test_guests_of_more_lines(spark, data):
+    ids = {r.graph_id for r in builders.order_shapes(spark, data).vertices.select("graph_id").distinct().collect()}
+    assert {r.graph_id for r in QUERIES["growth_sequences_all"](spark, data).collect()} == ids
+    hosts = w.cut(builders.customer_graph(spark, data).packed().where("graph_id <= 3"))
+    rows = customer_sweep(spark, data, hosts, (3,), ("layered", "two_phase")).collect()
+    assert {(r.lines, r.vertices, r.method) for r in rows} == {(3, 7, "layered"), (3, 7, "two_phase")}
+    assert len({r.answers for r in rows}) == 1 and all(r.guests > 0 and r.build_ms > 0 for r in rows)
