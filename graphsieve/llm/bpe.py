@@ -7,8 +7,10 @@ neighbours), each a logarithmic update, and the loop ends when the root holds no
 pair.  Short words run through the tree in lockstep (one numpy row per word); long ones walk a
 plain list tree, so a megabyte without white space costs ``O(n log n)``.
 
-``Codec`` reads a vocabulary file of the public ``tokenizers`` format.  White-space-free chunks
-are cached per Python worker up to ``cache_entries``; a full cache stops growing, so memory is
+``Codec`` reads a vocabulary file of the public ``tokenizers`` format.  Vocabularies that drop white space
+are split over whole buffers: code points get their class from a table, words are runs of a class, a buffer's
+distinct words are looked up once, and ids are gathered for all occurrences together.  What has been
+encoded is kept per Python worker up to ``cache_entries``; a full cache stops growing, so memory is
 bounded and results never depend on it.
 """
 
@@ -19,6 +21,7 @@ import unicodedata
 from functools import lru_cache
 
 import numpy as np
+import pyarrow as pa
 import regex
 
 from graphsieve.llm.util import LARGE_CACHES
@@ -38,21 +41,36 @@ def byte_alphabet() -> dict[int, str]:
 
 
 class MergeTable:
-    """Sorted pair keys with the rank and the merged symbol of each."""
+    """Pair keys in an open hash table, with the rank and the merged symbol of each."""
 
     def __init__(self, pairs: list[tuple[int, int]], merged: list[int]):
         keys = np.array([(a << 20) | b for a, b in pairs], dtype=np.int64)
-        order = np.argsort(keys, kind="stable")
-        self.keys, self.ranks = keys[order], order.astype(np.int64)
+        self.keys = np.append(keys, -1)  # the last entry stands for an empty slot
+        self.bits = max(4, (4 * len(pairs)).bit_length())
+        self.slots = np.full((1 << self.bits) + len(pairs), len(pairs), dtype=np.int32)
+        for r, at in enumerate(self._slot(keys).tolist()):
+            while self.slots[at] != len(pairs):
+                at += 1
+            self.slots[at] = r
         self.merged = np.array(merged, dtype=np.int64)
         self.by_pair = {(a, b): r for r, (a, b) in enumerate(pairs)}
         self.merged_list = list(merged)
 
+    def _slot(self, key: np.ndarray) -> np.ndarray:
+        return ((key.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
     def rank(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         """Rank of each pair, or -1."""
-        key = (left << 20) | right
-        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-        return np.where(self.keys[at] == key, self.ranks[at], -1)
+        key, none = (left << 20) | right, len(self.keys) - 1
+        at = self._slot(key)
+        found = self.slots[at]
+        open_ = np.nonzero((found != none) & (self.keys[found] != key))[0]
+        while open_.size:
+            at[open_] += 1
+            again = self.slots[at[open_]]
+            found[open_] = again
+            open_ = open_[(again != none) & (self.keys[again] != key[open_])]
+        return np.where(found == none, -1, found).astype(np.int64)
 
 
 def _leaf(table: MergeTable, left: np.ndarray, right: np.ndarray, pos: np.ndarray) -> np.ndarray:
@@ -60,54 +78,58 @@ def _leaf(table: MergeTable, left: np.ndarray, right: np.ndarray, pos: np.ndarra
     return np.where(r >= 0, (r << _POS_BITS) | pos, _NONE)
 
 
-def _merge_rows(table: MergeTable, words: list[list[int]], size: int) -> list[np.ndarray]:
-    """Lockstep trees for words of at most ``size + 1`` symbols; ``size`` is a power of two."""
-    n = len(words)
-    sym = np.zeros((n, size + 2), dtype=np.int64)
-    length = np.fromiter(map(len, words), dtype=np.int64, count=n)
-    cols = np.arange(size + 2)
-    used = cols < length[:, None]
-    sym[used] = np.fromiter((s for w in words for s in w), dtype=np.int64, count=int(length.sum()))
-    nxt = np.where(cols + 1 < length[:, None], cols + 1, size + 1)
-    prv = np.tile(cols - 1, (n, 1))
-    alive = used.copy()
-    tree = np.full((n, 2 * size), _NONE)
-    pair = cols[:size] + 1 < length[:, None]
-    rows, at = np.nonzero(pair)
+def _merge_rows(table: MergeTable, flat: np.ndarray, length: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """Lockstep trees for words of at most ``size + 1`` symbols; ``size`` is a power of two.  ``flat`` holds the
+    symbols of the words one after another; so does the result, with the new lengths."""
+    n, wide, span = len(length), size + 2, 2 * size
+    cols = np.arange(wide)
+    alive = cols < length[:, None]
+    sym = np.zeros((n, wide), dtype=np.int64)
+    sym[alive] = flat
+    nxt = np.where(cols + 1 < length[:, None], cols + 1, size + 1).ravel()
+    prv = np.tile(cols - 1, n)
+    tree = np.full((n, span), _NONE)
+    rows, at = np.nonzero(cols[:size] + 1 < length[:, None])
     tree[rows, size + at] = _leaf(table, sym[rows, at], sym[rows, at + 1], at)
     half = size
     while half > 1:
         half //= 2
         tree[:, half : 2 * half] = np.minimum(tree[:, 2 * half : 4 * half : 2], tree[:, 2 * half + 1 : 4 * half : 2])
-    live = np.nonzero(tree[:, 1] < _NONE)[0]
+    counts, alive, sym, tree = length.copy(), alive.ravel(), sym.ravel(), tree.ravel()
+    live = np.nonzero(tree[1::span] < _NONE)[0]
     while live.size:
-        root = tree[live, 1]
-        pos, rank = root & ((1 << _POS_BITS) - 1), root >> _POS_BITS
-        gone = nxt[live, pos]
-        after = nxt[live, gone]
-        fresh = table.merged[rank]
-        sym[live, pos] = fresh
-        alive[live, gone] = False
-        nxt[live, pos] = after
-        prv[live, after] = pos
-        before = prv[live, pos]
-        has_next, has_prev = after <= size, before >= 0
-        edits = [(live, gone, np.full(live.size, _NONE))]
-        edits.append((live, pos, np.where(has_next, _leaf(table, fresh, sym[live, after], pos), _NONE)))
-        rows = live[has_prev]
-        edits.append((rows, before[has_prev], _leaf(table, sym[rows, before[has_prev]], fresh[has_prev], before[has_prev])))
-        for r, p, value in edits:
-            inside = p < size
-            r, node = r[inside], p[inside] + size
-            tree[r, node] = value[inside]
-            while True:
-                node = node >> 1
-                if not node.size or node[0] == 0:
-                    break
-                tree[r, node] = np.minimum(tree[r, 2 * node], tree[r, 2 * node + 1])
-        live = live[tree[live, 1] < _NONE]
-    flat, ends = sym[alive], np.cumsum(alive.sum(axis=1))
-    return np.split(flat, ends[:-1])
+        root = tree[live * span + 1]
+        pos, fresh = root & ((1 << _POS_BITS) - 1), table.merged[root >> _POS_BITS]
+        row = live * wide
+        gone = nxt[row + pos]
+        after = nxt[row + gone]
+        sym[row + pos] = fresh
+        alive[row + gone] = False
+        counts[live] -= 1
+        nxt[row + pos] = after
+        prv[row + after] = pos
+        before = prv[row + pos]
+        has_next, has_prev = np.nonzero(after <= size)[0], np.nonzero(before >= 0)[0]
+        where = live * span + size
+        tree[where + pos] = _NONE
+        if has_next.size:
+            i = has_next
+            tree[where[i] + pos[i]] = _leaf(table, fresh[i], sym[row[i] + after[i]], pos[i])
+        inside = gone < size
+        tree[where[inside] + gone[inside]] = _NONE
+        i = has_prev
+        if i.size:
+            tree[where[i] + before[i]] = _leaf(table, sym[row[i] + before[i]], fresh[i], before[i])
+        base = np.concatenate([live, live[inside], live[i]]) * span
+        node = np.concatenate([pos, gone[inside], before[i]]) + size
+        up = size
+        while up > 1:
+            up >>= 1
+            node >>= 1
+            kid = base + 2 * node
+            tree[base + node] = np.minimum(tree[kid], tree[kid + 1])
+        live = live[tree[live * span + 1] < _NONE]
+    return sym[alive], counts
 
 
 def _merge_long(table: MergeTable, sym: list[int]) -> np.ndarray:
@@ -151,23 +173,86 @@ def _merge_long(table: MergeTable, sym: list[int]) -> np.ndarray:
     return np.array([s for s, a in zip(sym, alive) if a], dtype=np.int64)
 
 
-def merge_words(table: MergeTable, words: list[list[int]]) -> list[np.ndarray]:
-    """Symbols of every word after all merges, in the given order."""
-    out: list = [None] * len(words)
-    classes: dict[int, list[int]] = {}
-    for i, w in enumerate(words):
-        if len(w) < 2:
-            out[i] = np.array(w, dtype=np.int64)
-        elif len(w) - 1 > _ROW_TREE_MAX:
-            out[i] = _merge_long(table, list(w))
-        else:
-            classes.setdefault(1 << max(1, (len(w) - 2).bit_length()), []).append(i)
-    for size, members in classes.items():
+def merge_flat(table: MergeTable, flat: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Symbols of all words after all merges and the new lengths, in the given order."""
+    counts, begin = length.astype(np.int64), np.cumsum(length) - length
+    done: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    size = np.where(length < 2, 0, np.where(length - 1 > _ROW_TREE_MAX, -1, 2))
+    short = np.nonzero(size == 2)[0]
+    size[short] = 1 << np.maximum(1, np.ceil(np.log2(np.maximum(length[short] - 1, 1))).astype(np.int64))
+    for kind in np.unique(size).tolist():
+        members = np.nonzero(size == kind)[0]
+        if kind < 0:
+            got = [_merge_long(table, flat[begin[i] : begin[i] + length[i]].tolist()) for i in members.tolist()]
+            done += [(members[j : j + 1], g, np.array([len(g)])) for j, g in enumerate(got)]
+            continue
         for lo in range(0, len(members), 8192):
             part = members[lo : lo + 8192]
-            for i, ids in zip(part, _merge_rows(table, [words[i] for i in part], size)):
-                out[i] = ids
-    return out
+            taken = flat[ranges(begin[part], length[part])]
+            done.append((part, taken, counts[part]) if kind == 0 else (part, *_merge_rows(table, taken, length[part], kind)))
+    for part, _, n in done:
+        counts[part] = n
+    out, begin = np.empty(int(counts.sum()), np.int64), np.cumsum(counts) - counts
+    for part, ids, n in done:
+        out[ranges(begin[part], n)] = ids
+    return out, counts
+
+
+def ranges(begin: np.ndarray, length: np.ndarray) -> np.ndarray:
+    """``begin[0], begin[0] + 1, ...`` for each length, one after another."""
+    ends = np.cumsum(length)
+    return np.repeat(begin - (ends - length), length) + np.arange(int(ends[-1]) if len(ends) else 0)
+
+
+def merge_words(table: MergeTable, words: list[list[int]]) -> list[np.ndarray]:
+    """Symbols of every word after all merges, in the given order."""
+    if not words:
+        return []
+    length = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
+    flat = np.fromiter((s for w in words for s in w), dtype=np.int64, count=int(length.sum()))
+    out, counts = merge_flat(table, flat, length)
+    return np.split(out, np.cumsum(counts)[:-1])
+
+
+@lru_cache(maxsize=1)
+def char_classes() -> np.ndarray:
+    """Class of each code point: 0 white space, 1 letter, 2 number, 3 any other."""
+    table, every = np.full(0x110000, 3, np.uint8), "".join(map(chr, range(0x110000)))
+    for kind, pattern in enumerate((r"\s+", r"\p{L}+", r"\p{N}+")):
+        for m in regex.finditer(pattern, every):
+            table[m.start() : m.end()] = kind
+    return table
+
+
+def split_words(texts: list[str]) -> tuple[pa.Array, np.ndarray]:
+    """The words of all texts one after another, as bytes, and how many each text has: runs of letters, single
+    numbers, runs of other signs, and the shortened endings 's 't 're 've 'm 'll 'd where they begin a run."""
+    joined = "\n".join([*texts, "\n\n\n"])
+    cp = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), np.uint32)
+    kind = char_classes()[cp]
+    new = np.ones(len(cp), bool)
+    np.not_equal(kind[1:], kind[:-1], out=new[1:])
+    new |= kind == 2
+    quote = np.nonzero(cp[:-3] == 39)[0]
+    quote = quote[new[quote]]
+    a, b = cp[quote + 1], cp[quote + 2]
+    single = np.isin(a, [ord(c) for c in "stmd"])
+    double = ((b == ord("e")) & np.isin(a, [ord("r"), ord("v")])) | ((a == ord("l")) & (b == ord("l")))
+    for hit, step in ((quote[single], 2), (quote[double], 3)):
+        new[hit + 1] = False
+        new[hit[kind[hit + step] == 1] + step] = True
+    kept = kind != 0
+    raw = np.frombuffer(joined.encode("utf-8", "surrogatepass"), np.uint8)
+    if len(raw) == len(cp):
+        data, offsets = raw[kept], np.nonzero(new[kept])[0]
+    else:
+        width = 1 + (cp >= 0x80).view(np.uint8) + (cp >= 0x800).view(np.uint8) + (cp >= 0x10000).view(np.uint8)
+        data, wide = raw[np.repeat(kept, width)], width[kept]
+        offsets = (np.cumsum(wide, dtype=np.int64) - wide)[new[kept]]
+    words = pa.Array.from_buffers(pa.binary(), len(offsets), [None, pa.py_buffer(np.append(offsets, len(data)).astype(np.int32)), pa.py_buffer(data)])
+    ends = np.cumsum([len(t) + 1 for t in texts])
+    upto = np.searchsorted(np.nonzero(new & kept)[0], ends)
+    return words, np.diff(upto, prepend=0)
 
 
 class Codec:
@@ -189,10 +274,9 @@ class Codec:
         if style == "byte":
             self.word_re = regex.compile(r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+""")
         else:
-            self.word_re = regex.compile(r"""'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+""")
-            self.end_id = [vocab[alphabet[b] + "</w>"] for b in range(256)]
+            self.byte_ids = np.array(self.byte_id, np.int64)
+            self.end_ids = np.array([vocab[alphabet[b] + "</w>"] for b in range(256)], np.int64)
         self.space_runs = regex.compile(r" \s|\s |^ | $")
-        self.odd_space = regex.compile(r"[\x1c-\x1f\x85]")
         back = {c: b for b, c in alphabet.items()}
         size = max([*vocab.values(), *self.special.values()]) + 1
         self.bytes_of: list[bytes] = [b""] * size
@@ -204,14 +288,13 @@ class Codec:
         self.words: dict[str, bytes] = {}
         self.chunks: dict[str, bytes] = {}
         self.spaced: dict[str, bytes] = {}
+        self.known: dict[bytes, int] = {}  # word -> its place in the three arrays below
+        self.ids, self.first, self.size = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
     # ---- words -> packed ids (little-endian unsigned 32 bit) ----
     def _symbols(self, word: str) -> list[int]:
         raw = word.encode("utf-8", "surrogatepass")
-        ids = [self.byte_id[b] for b in raw]
-        if self.style == "word":
-            ids[-1] = self.end_id[raw[-1]]
-        return ids
+        return [self.byte_id[b] for b in raw]
 
     def _learn(self, fresh: list[str]) -> dict[str, bytes]:
         fresh = list(dict.fromkeys(fresh))
@@ -237,8 +320,65 @@ class Codec:
             text = unicodedata.normalize("NFC", text)
         return "".join(map(str.lower, text)) if "Σ" in text else text.lower()
 
+    def encode_flat(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts one after another, and how many each has (style ``word``); null counts as empty."""
+        segments, mark = [], []  # what is encoded; the special id that follows it, or -1
+        per_text = np.zeros(len(texts), np.int64)
+        for i, text in enumerate(texts):
+            text, at = text or "", 0
+            if self.special_re and any(m in text for m in self.marks):
+                for m in self.special_re.finditer(text):
+                    segments.append(self._normal(text[at : m.start()]))
+                    mark.append(self.special[m[0]])
+                    per_text[i] += 1
+                    at = m.end()
+            segments.append(self._normal(text[at:]))
+            mark.append(-1)
+            per_text[i] += 1
+        if not segments:
+            return np.zeros(0, np.uint32), per_text
+        words, count = split_words(segments)
+        coded = words.dictionary_encode()
+        first, size, ids, place = self._places(coded.dictionary)
+        at = place[coded.indices.to_numpy()]
+        length = size[at]
+        out = ids[ranges(first[at], length)]
+        ends = np.concatenate([[0], np.cumsum(length)])
+        per_segment = np.diff(ends[np.cumsum(count)], prepend=0)
+        mark = np.array(mark)
+        special = np.nonzero(mark >= 0)[0]
+        if len(special):
+            out = np.insert(out, np.cumsum(per_segment)[special], mark[special].astype(np.uint32))
+            per_segment[special] += 1
+        upto = np.concatenate([[0], np.cumsum(per_segment)])[np.concatenate([[0], np.cumsum(per_text)])]
+        return out, np.diff(upto)
+
+    def _places(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """``(first, size, ids, place)``: the ids of word ``i`` are ``size[p]`` from ``first[p]`` with ``p = place[i]``."""
+        names = words.to_pylist()
+        place = np.array([self.known.get(w, -1) for w in names], np.int64)
+        fresh = np.nonzero(place < 0)[0]
+        first, size, ids = self.first, self.size, self.ids
+        if len(fresh):
+            some = words.take(pa.array(fresh))
+            offsets = np.frombuffer(some.buffers()[1], np.int32)[some.offset : some.offset + len(some) + 1].astype(np.int64)
+            raw = np.frombuffer(some.buffers()[2], np.uint8)
+            symbols, last = self.byte_ids[raw[offsets[0] : offsets[-1]]], offsets[1:] - 1
+            symbols[last - offsets[0]] = self.end_ids[raw[last]]
+            got, n = merge_flat(self.table, symbols, np.diff(offsets))
+            place[fresh] = len(first) + np.arange(len(fresh))
+            first, size, ids = np.concatenate([first, len(ids) + np.cumsum(n) - n]), np.concatenate([size, n]), np.concatenate([ids, got.astype(np.uint32)])
+            if len(self.known) < self.cache_entries:
+                self.known.update(zip([names[i] for i in fresh.tolist()], place[fresh].tolist()))
+                self.first, self.size, self.ids = first, size, ids
+        return first, size, ids, place
+
     def encode_batch(self, texts: list[str | None]) -> list[bytes]:
         """Packed ids of every text; null counts as empty."""
+        if self.style == "word":
+            ids, n = self.encode_flat(texts)
+            ends = np.cumsum(n).tolist()
+            return [ids[a:b].tobytes() for a, b in zip([0, *ends], ends)]
         plan: list[list] = []
         need_first: set[str] = set()
         need_spaced: set[str] = set()
@@ -260,11 +400,6 @@ class Codec:
                     pieces.append(("id", seg))
                 elif not seg:
                     continue
-                elif self.style == "word":
-                    seg = self._normal(seg)
-                    chunks = self.word_re.findall(seg) if self.odd_space.search(seg) else seg.split()
-                    need_first.update(c for c in chunks if c not in self.chunks)
-                    pieces.append(("first", chunks))
                 elif self.space_runs.search(seg):
                     words = self.word_re.findall(seg)
                     loose.update(w for w in words if w not in self.words)
@@ -314,4 +449,4 @@ def codec(file: str, style: str) -> Codec:
     return Codec(file, style)
 
 
-LARGE_CACHES.append(codec)
+LARGE_CACHES += [codec, char_classes]

@@ -25,8 +25,8 @@ from pyspark.sql import types as T
 from graphsieve.llm.bpe import codec
 from graphsieve.llm.util import partition_id, slices
 
-#: Bytes of text encoded at once; their words are held as objects.
-_BUFFER = 3 << 20
+#: Bytes of text encoded at once; code points, words and ids take some thirty times as much.
+_BUFFER = 2 << 20
 SCHEMA = T.StructType([T.StructField(n, T.LongType()) for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")])
 
 
@@ -128,9 +128,11 @@ def pack_documents(docs: DataFrame, file: str, capacity: int = 2048, eos: int =
 
         for batch in batches:
             for part in slices(batch, _BUFFER):
-                for doc, packed in zip(part.column(0).to_pylist(), own.encode_batch(part.column(1).to_pylist())):
-                    held.append((doc, packed + closing))
-                    tokens += len(packed) // 4 + 1
+                ids, n = own.encode_flat(part.column(1).to_pylist())
+                ends = n.cumsum().tolist()
+                for doc, a, b in zip(part.column(0).to_pylist(), [0, *ends], ends):
+                    held.append((doc, ids[a:b].tobytes() + closing))
+                    tokens += b - a + 1
                     if tokens >= block_windows * capacity:
                         yield flush()
         if held:
