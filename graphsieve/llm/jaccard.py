@@ -14,17 +14,18 @@ passage makes no cell; being an order only, the list cannot change results.
 
 1. Copies of one set are linked by a fingerprint; a task sends each set on once.
 2. Cells that one document alone holds leave.  A linked pair has a tenth of its size in common among slightly
-   longer prefixes, so documents with fewer shared cells than that leave.  Each document left is verified
-   against the one that is the smallest in most of its cells, and the links so found join components.
+   longer prefixes, so documents with fewer shared cells than that leave.
 3. Cells that hold several components are put together by their smallest document, so that a document's
-   counts travel once for each such group.  R-trees of each group propose pairs of different components whose
-   bound reaches the threshold, first by some counts and then by many finer ones: at first only the best of
-   each document, which soon joins large groups of copies, at last all that are left.  Large groups are dealt
-   into blocks, each pair of blocks a task.
-4. Components of all verified links.
-
-Verification compares the sets themselves.  Null and empty texts have no shingles and link with nothing;
-null ids are left out; of rows that repeat an id one counts; other columns are ignored.
+   counts travel once for each such group.  R-trees of each group propose the pairs of different components whose
+   bound reaches the threshold, first by some counts and then by many finer ones.  In the first turns a task
+   proposes a forest only (a pair whose two sides it has not tied yet, best bounds first), so a large group of
+   near copies gives one pair for each member and is dealt without copying a row; at last all pairs of components that
+   are still apart are proposed, large groups dealt into blocks, each pair of blocks a task.
+4. Proposed pairs are verified, and components of the verified links are what the next turn starts from.
+
+Sets are compared as 64-bit hashes of their shingles, recomputed from the whole texts.  Null and empty texts have no
+shingles and link with nothing; rows without an id link with nothing and have no component; of rows that repeat an id
+the smallest text counts; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -39,10 +40,10 @@ from graphsieve.llm.components import components
 from graphsieve.llm.shingles import mix, overlap, shingle_sets
 from graphsieve.llm.util import arrow_map, checkpoint, discard, slices, stored, tidy_worker
 
-#: Bytes of text hashed at once; documents of a counting window; heavy shingles kept (the closure holds 8 bytes each).
-_BUFFER, _WINDOW, MAX_HEAVY = 3 << 20, 1 << 21, 1 << 17
+#: Bytes of text hashed at once; shingles of a counting window; heavy shingles kept (the closure holds 8 bytes each).
+_BUFFER, _WINDOW, MAX_HEAVY = 1 << 19, 1 << 20, 1 << 17
 #: Cell rows packed at once by a task, and those of one bucket that a task holds; low bits of a shingle in a cell's key.
-_PACKED, _HELD, _LOW = 1 << 21, 1 << 22, 40
+_PACKED, _HELD, _LOW = 1 << 20, 1 << 22, 40
 LEAF, FAN = 32, 16
 
 
@@ -100,9 +101,10 @@ def fold(v: np.ndarray, groups: int) -> np.ndarray:
     return v.reshape(-1, groups).sum(axis=0, dtype=np.int32)
 
 
-def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, fine: list[np.ndarray], comp: np.ndarray, percent: int, kept: dict) -> list[tuple[int, int, float]]:
+def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, fine: list[np.ndarray], comp: np.ndarray, percent: int, kept: dict, forest: bool) -> list[tuple[int, int, float]]:
     """Pairs of different components whose overlap bounds reach the threshold, with the finer bound's share of both
-    sizes, between positions ``left`` and ``right`` (``None``: within ``left``).  ``kept`` holds fine keys."""
+    sizes, between positions ``left`` and ``right`` (``None``: within ``left``).  ``kept`` holds fine keys.  ``forest``:
+    a proposed pair ties its components in ``comp``, so no later pair lies within what is tied."""
     least = int(min(size[i] for i in left + (right or []))).bit_length()
     groups = 1 << min(13, max(3, least))
 
@@ -141,20 +143,29 @@ def tree_pairs(left: list[int], right: list[int] | None, size: np.ndarray, fine:
             if right is None and j < k:
                 continue
             theirs, at = other[j]
+            if not (comp[items][:, None] != comp[theirs][None, :]).any():
+                continue
             bound = np.minimum(points[:, None, :], at[None, :, :]).sum(axis=2)
             a, b = size[items][:, None], size[theirs][None, :]
             ok = near(bound, a, b) & (comp[items][:, None] != comp[theirs][None, :]) & (100 * np.minimum(a, b) >= percent * np.maximum(a, b))
             if right is None and j == k:
                 ok = np.triu(ok, 1)
             r, c = np.nonzero(ok)
+            if forest:
+                best = np.argsort(-(bound / (a + b))[r, c], kind="stable")
+                r, c = r[best], c[best]
             for x, y in zip(items[r].tolist(), theirs[c].tolist()):
+                if forest and comp[x] == comp[y]:
+                    continue
                 ub = overlap(keys(x), keys(y))
                 if near(ub, size[x], size[y]):
                     found.append((x, y, ub / float(size[x] + size[y])))
+                    if forest:
+                        comp[comp == comp[x]] = comp[y]
     return found
 
 
-def pairs_by_size(left: list[int], right: list[int] | None, size: np.ndarray, fine: list[np.ndarray], comp: np.ndarray, percent: int) -> list[tuple[int, int, float]]:
+def pairs_by_size(left: list[int], right: list[int] | None, size: np.ndarray, fine: list[np.ndarray], comp: np.ndarray, percent: int, forest: bool = False) -> list[tuple[int, int, float]]:
     """``tree_pairs`` by size classes (the bits of a size), for trees of one class have useful counts; sizes of classes
     that are no neighbours never link at a threshold of half or more, and below it all are one class."""
     def classes(items):
@@ -169,7 +180,7 @@ def pairs_by_size(left: list[int], right: list[int] | None, size: np.ndarray, fi
     for c, items in mine.items():
         for other in (c, c + 1) if right is None else (c - 1, c, c + 1):
             if other in theirs and (right is not None or other != c or len(items) > 1):
-                found += tree_pairs(items, None if right is None and other == c else theirs[other], size, fine, comp, percent, kept)
+                found += tree_pairs(items, None if right is None and other == c else theirs[other], size, fine, comp, percent, kept, forest)
     return found
 
 
@@ -361,21 +372,28 @@ def _verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     return arrow_map(pairs.join(one, "a").join(two, "b").select("a", "b", "ta", "tb"), run, schema, _BUFFER)
 
 
-def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent: int, block_rows: int, task_rows: int, best_only: bool) -> DataFrame:
-    """``(x, score, a, b)``: pairs of different components found by the trees of the cells; ``best_only``: of each
-    task only the best pair of each document ``x``."""
-    known = components(links).withColumnRenamed("id", "doc")
-    members = stored(cells.join(known, "doc", "left").select("key", "doc", F.coalesce("component", "doc").alias("comp")))
+def _tree_join(cells: DataFrame, links: DataFrame | None, vectors: DataFrame, percent: int, block_rows: int, task_rows: int, forest: bool, spent: list) -> DataFrame:
+    """``(x, score, a, b)``: pairs of different components found by the trees of the cells; ``forest``: each task only
+    ties what it holds, and names the best pair of each document ``x``.  ``spent`` gets the tables to delete later."""
+    named = cells.withColumn("comp", F.col("doc"))
+    if links is not None:
+        known = components(links).withColumnRenamed("id", "doc")
+        named = cells.join(known, "doc", "left").select("key", "doc", F.coalesce("component", "doc").alias("comp"))
+    members = stored(named)
     open_cells = members.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("doc").alias("first")).where("lo <> hi").select("key", "first")
     groups = stored(members.join(open_cells, "key").select("first", "doc", "comp").distinct())
+    spent += [members, groups]
     n_tasks = max(1, groups.count() // task_rows)
     sizes = groups.groupBy("first").agg(F.ceil(F.count("*") / block_rows).alias("blocks"))
     inside = groups.join(sizes, "first").join(vectors, "doc").withColumn("x", F.pmod(F.xxhash64("doc"), F.col("blocks")))
     zero = F.lit(0).cast("long")
-    every = F.sequence(zero, F.col("blocks") - 1)
     small = inside.where("blocks = 1").select(F.pmod(F.xxhash64("first"), F.lit(n_tasks)).alias("task"), zero.alias("i"), zero.alias("j"), "first", F.lit(0).alias("side"), "doc", "comp", "n", "vec")
     big = inside.where("blocks > 1")
-    dealt = big.withColumn("o", F.explode(every)).select(
+    if forest:
+        big = big.withColumn("o", F.col("x"))
+    else:
+        big = big.withColumn("o", F.explode(F.sequence(zero, F.col("blocks") - 1)))
+    dealt = big.select(
         (-1 - F.pmod(F.xxhash64("first"), F.lit(1 << 40))).alias("task"), F.least("x", "o").alias("i"), F.greatest("x", "o").alias("j"), "first", F.when(F.col("x") <= F.col("o"), 0).otherwise(1).alias("side"), "doc", "comp", "n", "vec"
     )
     schema = T.StructType([T.StructField("x", T.LongType()), T.StructField("score", T.DoubleType()), T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
@@ -383,6 +401,7 @@ def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent:
     def join_cells(group: pa.Table) -> pa.Table:
         group = group.combine_chunks().sort_by([("first", "ascending"), ("doc", "ascending")])
         key, doc, comp, n, side = (group[c].to_numpy() for c in ("first", "doc", "comp", "n", "side"))
+        comp = comp.copy()
         fine = [unpack_fine(b) for b in group["vec"].to_pylist()]
         across = int(group["i"][0].as_py()) != int(group["j"][0].as_py())
         cut = np.concatenate([[0], np.nonzero(np.diff(key))[0] + 1, [len(key)]])
@@ -393,25 +412,37 @@ def _tree_join(cells: DataFrame, links: DataFrame, vectors: DataFrame, percent:
             right = [i for i in at if side[i] == 1] if across else None
             if not left or (across and not right):
                 continue
-            for i, j, score in pairs_by_size(left, right, n, fine, comp, percent):
+            for i, j, score in pairs_by_size(left, right, n, fine, comp, percent, forest):
                 row = (score, int(max(doc[i], doc[j])), int(min(doc[i], doc[j])))
-                if best_only:
+                if forest:
                     for x in row[1:]:
                         if x not in found or found[x] < row:
                             found[x] = row
                 else:
                     found[row[1:]] = row
-        rows = [(k if best_only else k[0], *v) for k, v in found.items()]
+        rows = [(k if forest else k[0], *v) for k, v in found.items()]
         return pa.table({name: pa.array([r[c] for r in rows], kind) for c, (name, kind) in enumerate((("x", pa.int64()), ("score", pa.float64()), ("a", pa.int64()), ("b", pa.int64())))})
 
     return small.unionByName(dealt).groupBy("task", "i", "j").applyInArrow(join_cells, schema)
 
 
-def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 5_000, rounds: int = 1) -> DataFrame:
-    """``(id, n_shingles, component_id)`` of every document."""
+def _one_text_each(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``(doc, text)`` with one row for each id that is not null: the smallest text of rows that repeat an id."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text")).where("doc is not null")
+    again = rows.groupBy("doc").agg(F.count("*").alias("m")).where("m > 1").select("doc")
+    if again.isEmpty():
+        return rows
+    again = stored(again)
+    smallest = rows.join(again, "doc", "left_semi").groupBy("doc").agg(F.min(F.coalesce("text", F.lit(""))).alias("text"))
+    return rows.join(again, "doc", "left_anti").unionByName(smallest)
+
+
+def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 5_000, turns: int = 2) -> DataFrame:
+    """``(id, n_shingles, component_id)``: a row for each id, and one for each row without an id.  ``turns``: rounds of
+    trees that propose forests before the one that proposes every pair left."""
+    rows, spent = _one_text_each(docs, id_col, text_col), []
     first = stored(_first_pass(rows))
-    each = first.where("kind = 0").groupBy(F.col("a").alias("doc")).agg(F.min(F.struct("n", "f1", "f2")).alias("x")).select("doc", "x.*")
+    each = first.where("kind = 0").select(F.col("a").alias("doc"), "n", "f1", "f2")
     n_docs = each.count()
     often = first.where("kind = 1").groupBy("a").agg(F.sum("n").alias("n")).where(F.col("n") >= max(32, n_docs // 4096)).orderBy(F.desc("n"), "a").limit(MAX_HEAVY)
     heavy = np.sort(np.array([r["a"] for r in often.select("a").collect()], dtype=np.int64).view(np.uint64))
@@ -423,7 +454,7 @@ def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id
     shared = stored(_shared_cells(_packed_cells(rows, heavy, percent, bits)))
     cells = stored(_promising(shared, each, percent))
     discard(shared)
-    texts = stored(rows.join(cells.select("doc").distinct(), "doc", "left_semi").dropDuplicates(["doc"]))
+    texts = stored(rows.join(cells.select("doc").distinct(), "doc", "left_semi"))
     sized = T.StructType([T.StructField("doc", T.LongType()), T.StructField("n", T.LongType()), T.StructField("vec", T.BinaryType())])
 
     def vector(batch: pa.RecordBatch) -> dict:
@@ -431,18 +462,21 @@ def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id
         return {"doc": batch.column(0), "n": [len(s) for s in sets], "vec": [pack_fine(s) for s in sets]}
 
     vectors = stored(arrow_map(texts.select("doc", "text"), vector, sized, _BUFFER))
-    reps = cells.groupBy("key").agg(F.min("doc").alias("rep"))
-    toward = cells.join(reps, "key").where("doc <> rep").groupBy("doc", "rep").agg(F.count("*").alias("m"))
-    first_pairs = toward.groupBy("doc").agg(F.max(F.struct("m", (-F.col("rep")).alias("r"))).alias("z")).select(F.col("doc").alias("a"), (-F.col("z.r")).alias("b"))
-    links = checkpoint(_verified(first_pairs, texts, percent))
-    for turn in range(rounds):
-        found = _tree_join(cells.where(F.pmod(F.xxhash64("key"), F.lit(8)) == turn), links, vectors, percent, block_rows, task_rows, True)
+    links = None
+    for turn in range(turns):
+        some = cells.where(F.pmod(F.xxhash64("key"), F.lit(8)) == turn)
+        found = _tree_join(some, links, vectors, percent, block_rows, task_rows, True, spent)
         best = found.groupBy("x").agg(F.max(F.struct("score", "a", "b")).alias("z")).select("z.a", "z.b").distinct()
-        links = checkpoint(links.unionByName(_verified(best, texts, percent)))
-    candidates = _tree_join(cells, links, vectors, percent, block_rows, task_rows, False).select("a", "b").distinct()
+        sure = _verified(best, texts, percent)
+        links = checkpoint(sure if links is None else links.unionByName(sure))
+    candidates = _tree_join(cells, links, vectors, percent, block_rows, task_rows, False, spent).select("a", "b").distinct()
     more = _verified(candidates, texts, percent)
-    final = components(links.unionByName(more).unionByName(copies))
-    return each.join(final.withColumnRenamed("id", "doc"), "doc", "left").select(F.col("doc").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component", "doc").alias("component_id"))
+    final = components((more if links is None else links.unionByName(more)).unionByName(copies))
+    for done in (*spent, cells, texts, vectors):  # the components stand in a checkpoint
+        discard(done)
+    out = each.join(final.withColumnRenamed("id", "doc"), "doc", "left").select(F.col("doc").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component", "doc").alias("component_id"))
+    nameless = docs.where(F.col(id_col).cast("long").isNull()).select(F.lit(None).cast("long").alias("doc"), F.col(text_col).alias("text"))
+    return out.unionByName(_first_pass(nameless).where("kind = 0").select(F.col("a").alias(id_col), F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id")))
 
 
 def keep_first(docs: DataFrame, percent: int = 75) -> DataFrame:

@@ -59,7 +59,7 @@ def test_against_brute_force(spark, seed, block):
     rows = corpus(seed)
     df = spark.createDataFrame([(d, t, "x", 1) for d, t in rows] + [(rows[9][0], rows[9][1], "y", 2), (None, "q", None, None)], SCHEMA).repartition(5)
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_components(df, block_rows=block, task_rows=50).collect()}
-    assert got == brute(rows)
+    assert got == brute(rows) | {None: (1, None)}  # a row without an id has a row, but no component
 
 
 def test_given_documents(spark, data):
@@ -85,3 +85,37 @@ def test_kept_row(spark):
     kept = jaccard.keep_first(df)
     assert kept.columns == df.columns
     assert sorted(r["doc_id"] for r in kept.collect()) == [3, 9]
+
+
+def test_repeated_id_with_other_texts(spark):
+    rows = [(1, "z y x w v u", None, None), (1, "a b c d e f", None, None), (1, None, None, None), (2, "z y x w v u", None, None), (3, "", None, None), (3, "a b c d e f", None, None)]
+    got = sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in jaccard_components(spark.createDataFrame(rows, SCHEMA).repartition(3)).collect())
+    assert got == [(1, 0, 1), (2, 2, 2), (3, 0, 3)]
+
+
+def test_trees_propose(spark, data):
+    """All links between different sets come from the trees' proposals, and the bounds leave most pairs out."""
+    docs = spark.read.parquet(f"{data}/documents.parquet")
+    made = {}
+    real = jaccard._tree_join
+
+    def counted(*args):
+        got = real(*args)
+        made[args[6]] = made.get(args[6], 0) + got.select("a", "b").distinct().count()
+        return got
+
+    jaccard._tree_join = counted
+    try:
+        got = {r["doc_id"]: r["component_id"] for r in jaccard_components(docs).collect()}
+    finally:
+        jaccard._tree_join = real
+    texts = {r["doc_id"]: shingles(r["text"]) for r in docs.collect()}
+    apart = [d for d, c in got.items() if d != c and texts[d] != texts[c]]
+    assert made[True] >= len(apart) > 0 and sum(made.values()) < 4 * len(docs.collect())
+
+
+def test_one_long_text(spark):
+    text = " ".join(f"w{i}" for i in range(300_000))
+    rows = [(1, text, None, None), (2, text + " more", None, None), (3, "w1 w2 w3 w4 w5", None, None)]
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_components(spark.createDataFrame(rows, SCHEMA)).collect()}
+    assert got == {1: (299_996, 1), 2: (299_997, 1), 3: (1, 3)}
