@@ -68,23 +68,60 @@ def contains(sequence: tuple, host: Host, induced: bool = False) -> bool:
     return next(mappings(sequence, host, (), induced), None) is not None
 
 
+def resumed(sequence: tuple, host: Host, first: tuple) -> Iterator[tuple]:
+    """The mappings that ``mappings`` yields from ``first`` on, ``first`` included, without searching what lies before it."""
+
+    def go(mapping: tuple, bound: bool) -> Iterator[tuple]:
+        depth = len(mapping)
+        if depth == len(sequence):
+            yield mapping
+            return
+        for v in host.candidates(sequence[depth], mapping):
+            if bound:
+                if v != first[depth]:
+                    continue
+                yield from go((*mapping, v), True)
+                bound = False
+            else:
+                yield from go((*mapping, v), False)
+
+    yield from go((), bool(first))
+
+
 class Trie:
-    """Prefix tree of sequences: ``kids`` by entry, ``ends`` the graphs that end here."""
+    """Prefix tree of sequences: ``kids`` by entry, ``ends`` the graphs that end here, ``live`` how many graphs below are
+    not found or ruled out.  The root knows every graph's end node, so that a graph leaves along one path."""
 
-    __slots__ = ("kids", "ends", "size")
+    __slots__ = ("kids", "ends", "size", "live", "up", "at")
 
-    def __init__(self):
+    def __init__(self, up: "Trie | None" = None):
         self.kids: dict[tuple, Trie] = {}
         self.ends: list[int] = []
         self.size = 0
+        self.live = 0
+        self.up = up
+        self.at: dict[int, Trie] = {}
 
     def add(self, sequence: tuple, graph: int) -> None:
         node = self
         node.size += 1
+        node.live += 1
         for entry in sequence:
-            node = node.kids.setdefault(entry, Trie())
+            kid = node.kids.get(entry)
+            if kid is None:
+                kid = node.kids[entry] = Trie(node)
+            node = kid
             node.size += 1
+            node.live += 1
         node.ends.append(graph)
+        self.at[graph] = node
+
+    def shift(self, graph: int, by: int) -> None:
+        """Changes the count of live graphs on the graph's path."""
+        node = self.at[graph]
+        while node is not None:
+            node.live += by
+            node = node.up
 
     def walk(self, depth: int = 0, parent=None, entry=None):
         """``(node, depth, parent node, entry)`` of every node below the root."""
@@ -94,26 +131,46 @@ class Trie:
             yield from kid.walk(depth + 1, self, e)
 
 
-def search_trie(node: Trie, host: Host, mapping: tuple, open_: set, found: set) -> None:
-    """Adds to ``found`` the graphs of ``open_`` below ``node`` that extend ``mapping``; a graph leaves ``open_`` with its
-    first mapping, and a subtree without open graphs is not entered."""
-    for g in node.ends:
-        if g in open_:
-            open_.discard(g)
-            found.add(g)
-    for entry, kid in node.kids.items():
-        if not has_open(kid, open_):
-            continue
-        for v in host.candidates(entry, mapping):
-            search_trie(kid, host, (*mapping, v), open_, found)
-            if not has_open(kid, open_):
-                break
-
-
-def has_open(node: Trie, open_: set) -> bool:
-    if not open_:
-        return False
-    for g in node.ends:
-        if g in open_:
-            return True
-    return any(has_open(k, open_) for k in node.kids.values())
+class Sweep:
+    """One host's search of a trie, from any number of starting mappings: graphs outside ``open_`` are closed for its time."""
+
+    def __init__(self, root: Trie, host: Host, open_: set):
+        self.root, self.host, self.found = root, host, []
+        self.shut = [g for g in root.at if g not in open_] if len(open_) < len(root.at) else []
+        for g in self.shut:
+            root.shift(g, -1)
+
+    def run(self, mapping: tuple) -> None:
+        if self.root.live:
+            self._down(self.root, mapping)
+
+    def _down(self, node: Trie, mapping: tuple) -> None:
+        """A graph is found with its first mapping; a subtree without live graphs is not entered."""
+        for g in node.ends:
+            if g not in self.found_set:
+                self.found_set.add(g)
+                self.found.append(g)
+                self.root.shift(g, -1)
+        for entry, kid in node.kids.items():
+            if not kid.live:
+                continue
+            for v in self.host.candidates(entry, mapping):
+                self._down(kid, (*mapping, v))
+                if not kid.live:
+                    break
+
+    def __enter__(self) -> "Sweep":
+        self.found_set = set(self.shut)
+        return self
+
+    def __exit__(self, *_) -> None:
+        for g in (*self.shut, *self.found):
+            self.root.shift(g, 1)
+
+
+def search_trie(root: Trie, host: Host, mapping: tuple, open_: set, found: set) -> None:
+    """Moves from ``open_`` to ``found`` the graphs of the trie that extend ``mapping``."""
+    with Sweep(root, host, open_) as sweep:
+        sweep.run(mapping)
+        found.update(sweep.found)
+        open_.difference_update(sweep.found)

@@ -5,17 +5,21 @@ from __future__ import annotations
 from graphsieve.functions.kernel import Host, mappings
 
 
+#: Stands for labels that are more frequent than all whose count is known.
+FREQUENT = 1 << 62
+
+
 class Rarity:
-    """How many guests hold a label and a pair of labels of an edge."""
+    """How many guests hold a label and a pair of labels of an edge; unknown ones are the most frequent."""
 
     def __init__(self, labels: dict | None = None, pairs: dict | None = None):
         self.labels, self.pairs = labels or {}, pairs or {}
 
     def label(self, a) -> int:
-        return self.labels.get(a, 0)
+        return self.labels.get(a, FREQUENT)
 
     def pair(self, a, b) -> int:
-        return self.pairs.get((a, b) if a <= b else (b, a), 0)
+        return self.pairs.get((a, b) if a <= b else (b, a), FREQUENT)
 
 
 def entry_of(graph: Host, v: int, placed: list[int]) -> tuple:

@@ -43,7 +43,7 @@ def largest_first(occurrences: DataFrame, costs: DataFrame, mode: str = "rounds"
 
 
 def _rounds(occurrences: DataFrame, costs: DataFrame, rule: str) -> DataFrame:
-    left = cut(occurrences.select("feature_id", "graph_id").distinct().join(F.broadcast(costs), "feature_id"))
+    left = cut(occurrences.select("feature_id", "graph_id").distinct().join(costs, "feature_id"))
     done, number = None, 0
     while True:
         number += 1
@@ -59,7 +59,7 @@ def _rounds(occurrences: DataFrame, costs: DataFrame, rule: str) -> DataFrame:
 
 
 def _sequential(occurrences: DataFrame, costs: DataFrame, rule: str) -> DataFrame:
-    left = cut(occurrences.select("feature_id", "graph_id").distinct().join(F.broadcast(costs), "feature_id"))
+    left = cut(occurrences.select("feature_id", "graph_id").distinct().join(costs, "feature_id"))
     done, number = None, 0
     while not left.isEmpty():
         number += 1
@@ -75,7 +75,7 @@ def _lazy(occurrences: DataFrame, costs: DataFrame) -> DataFrame:
     pick.  One bound per feature is held in the driver; features are few by their minimum support."""
     import heapq
 
-    left = cut(occurrences.select("feature_id", "graph_id").distinct().join(F.broadcast(costs), "feature_id"))
+    left = cut(occurrences.select("feature_id", "graph_id").distinct().join(costs, "feature_id"))
     heap = [(-(r["cost"] * (r["r"] - 1) / r["r"]), r["feature_id"], r["cost"], 0) for r in left.groupBy("feature_id", "cost").agg(F.count("*").alias("r")).collect()]
     heapq.heapify(heap)
     done, picks = None, 0

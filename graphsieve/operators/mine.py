@@ -38,10 +38,6 @@ def support(occurrences: DataFrame) -> DataFrame:
     return occurrences.groupBy("code").agg(F.count("*").alias("support"))
 
 
-def support_approx(occurrences: DataFrame, rsd: float = 0.05) -> DataFrame:
-    return occurrences.groupBy("code").agg(F.approx_count_distinct("graph_id", rsd).alias("support"))
-
-
 def induced(packed: DataFrame, n_graphs: int, min_support: float = 0.01, max_vertices: int = 3, min_owners: int = 1, gamma: float = 1.0, max_codes: int = 100_000) -> tuple[DataFrame, DataFrame]:
     """``feature(code, size, edges, support)`` and ``occurrence(code, graph_id)`` of frequent connected induced parts
     of at least two vertices.  ``gamma`` above 1 keeps a part only if the parts inside it leave that many times its
@@ -66,6 +62,8 @@ def induced(packed: DataFrame, n_graphs: int, min_support: float = 0.01, max_ver
             occurrences = level if occurrences is None else occurrences.unionByName(level)
         if not survivors:
             break
+    if occurrences is None:
+        occurrences = graph_codes(packed.limit(0), lambda host: []).withColumn("size", F.lit(2))
     occurrences = cut(occurrences)
     features = occurrences.groupBy("code", "size").agg(F.count("*").alias("support")).withColumn("edges", F.when(F.col("code").endswith("|"), 0).otherwise(F.size(F.split(F.split("code", r"\|")[1], ","))))
     if gamma > 1:
@@ -96,19 +94,19 @@ def discriminative(features: DataFrame, occurrences: DataFrame, gamma: float) ->
     return features.join(wide, "code", "left").where(F.col("wide").isNull() | (F.col("wide") >= gamma * F.col("support"))).drop("wide")
 
 
-def edge_subsets(host: Host, max_edges: int) -> set[tuple]:
-    """Connected edge sets of up to ``max_edges`` edges."""
+def edge_subsets(host: Host, n_edges: int, below: set | None = None) -> set[tuple]:
+    """Connected edge sets of ``n_edges`` edges; ``below``: only through sets whose codes are in it."""
     edges = sorted({(min(u, v), max(u, v)) for u in range(len(host.labels)) for v in host.adjacent[u]})
     touch: dict = {}
     for e in edges:
         for v in e:
             touch.setdefault(v, []).append(e)
     level = {(e,) for e in edges}
-    out = set(level)
-    for _ in range(max_edges - 1):
+    for _ in range(n_edges - 1):
+        if below is not None:
+            level = {s for s in level if edge_code(host, s) in below}
         level = {tuple(sorted((*s, e))) for s in level for f in s for v in f for e in touch[v] if e not in s}
-        out |= level
-    return out
+    return level
 
 
 def edge_code(host: Host, subset: tuple) -> str:
@@ -117,10 +115,26 @@ def edge_code(host: Host, subset: tuple) -> str:
     return canonical(tuple(host.labels[v] for v in ids), tuple((at[u], at[v], host.adjacent[u][v]) for u, v in subset))
 
 
-def edge_growth(packed: DataFrame, n_graphs: int, lo: float = 0.005, hi: float = 0.10, max_edges: int = 2) -> DataFrame:
-    """``(code, edges, support)`` of connected patterns, not induced, whose share of graphs lies in ``[lo, hi]``."""
-    found = graph_codes(packed, lambda h: sorted({edge_code(h, s) for s in edge_subsets(h, max_edges)}))
-    return support(found).where(F.col("support").between(lo * n_graphs, hi * n_graphs)).withColumn("edges", F.size(F.split(F.split("code", r"\|")[1], ",")))
+def edge_growth(packed: DataFrame, n_graphs: int, lo: float = 0.005, hi: float = 0.10, max_edges: int | None = 2, max_codes: int = 100_000) -> DataFrame:
+    """``(code, edges, support)`` of connected patterns, not induced, whose share of graphs lies in ``[lo, hi]``, level by
+    level: a pattern grows only from frequent ones, until no pattern is frequent or ``max_edges`` is reached (``None``: no
+    limit)."""
+    out, frequent, n_edges = None, None, 0
+    while max_edges is None or n_edges < max_edges:
+        n_edges += 1
+
+        def codes_of(host, n_edges=n_edges, below=frequent):
+            return sorted({edge_code(host, s) for s in edge_subsets(host, n_edges, below)})
+
+        level = cut(support(graph_codes(packed, codes_of)).where(F.col("support") >= lo * n_graphs).withColumn("edges", F.lit(n_edges)))
+        out = level if out is None else out.unionByName(level)
+        survivors = [r["code"] for r in level.select("code").limit(max_codes + 1).collect()]
+        if len(survivors) > max_codes:
+            raise ValueError("more frequent patterns than max_codes; raise lo")
+        frequent = set(survivors) | (frequent or set())
+        if not survivors:
+            break
+    return out.where(F.col("support") <= hi * n_graphs).select("code", "edges", "support")
 
 
 def closed(features: DataFrame, max_size: int) -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from graphsieve.functions.canon import connected_subsets, from_code, induced_code
-from graphsieve.functions.kernel import Host, Trie
+from graphsieve.functions.kernel import Host, Trie, mappings
 from graphsieve.functions.sequence import Rarity, decode, encode, entry_of, order, with_prefix
 from graphsieve.model import Graphs
 from graphsieve.operators import cover as covers
@@ -43,7 +43,8 @@ def edge_label_frequency(graphs: Graphs) -> DataFrame:
 
 
 def rarity(graphs: Graphs, max_labels: int = 100_000) -> Rarity:
-    """Label statistics of the guests, read by the driver: one row per label and label pair, at most ``max_labels``."""
+    """Label statistics of the guests, read by the driver: one row per label and label pair, the ``max_labels`` rarest.
+    Those beyond count as more frequent than all read ones, which is what they are."""
     labels = {r["label"]: r["n_graphs"] for r in label_frequency(graphs).orderBy("n_graphs", "label").limit(max_labels).collect()}
     pairs = {(r["la"], r["lb"]): r["n_graphs"] for r in edge_label_frequency(graphs).orderBy("n_graphs", "la", "lb").limit(max_labels).collect()}
     return Rarity(labels, pairs)
@@ -83,6 +84,7 @@ class Index:
     rare: Rarity
     codes: dict[int, str] = field(default_factory=dict)  # of the features in the cover
     mined: dict[int, str] = field(default_factory=dict)  # of all mined features, for the filter baselines
+    how: str = "rare"  # the order of sequences
 
     def local(self) -> "LocalIndex":
         rows = self.sequences.limit(MAX_LOCAL + 1).collect()
@@ -106,7 +108,7 @@ def number_features(features: DataFrame, occurrences: DataFrame) -> tuple[DataFr
 
     ids = features.withColumn("feature_id", F.row_number().over(W.orderBy("code")).cast("long"))  # one row per feature: few, by their minimum support
     ids = cut(ids)
-    return ids, cut(occurrences.join(F.broadcast(ids.select("code", "feature_id")), "code").select("feature_id", "graph_id"))
+    return ids, cut(occurrences.join(ids.select("code", "feature_id"), "code").select("feature_id", "graph_id"))
 
 
 def build(guests: Graphs, features: DataFrame, occurrences: DataFrame, cost_model: str = "vertices", rule: str = "average", how: str = "rare") -> Index:
@@ -119,7 +121,7 @@ def build(guests: Graphs, features: DataFrame, occurrences: DataFrame, cost_mode
     used = {r["feature_id"] for r in cover.where("feature_id >= 0").select("feature_id").distinct().collect()}
     codes = {f: c for f, c in mined.items() if f in used}
     rare = rarity(guests)
-    return Index(features, occurrences, cover, cut(encode_guests(packed, cover, codes, rare, how)), rare, codes, mined)
+    return Index(features, occurrences, cover, cut(encode_guests(packed, cover, codes, rare, how)), rare, codes, mined, how)
 
 
 def trie_nodes(sequences: DataFrame) -> DataFrame:
@@ -188,11 +190,11 @@ def share_suffixes(prefix: tuple, graphs: dict[int, tuple[Host, list[int]]], rar
     return out
 
 
-def feature_levels(codes: dict[int, str], rare: Rarity, max_levels: int = 4) -> list[dict[int, tuple[str, dict[int, list[int]]]]]:
+def feature_levels(codes: dict[int, str], rare: Rarity) -> list[dict[int, tuple[str, dict[int, list[int]]]]]:
     """Groups of features under common sub-features, level by level: ``{sub id: (code, members)}``.  Stops when no group
     has two members."""
     levels, current = [], dict(codes)
-    for _ in range(max_levels):
+    while True:  # ends, for a group's code is smaller than its members
         hosts = {f: from_code(c) for f, c in current.items()}
         holds: dict[str, set] = {}
         for f, h in hosts.items():
@@ -215,10 +217,12 @@ def feature_levels(codes: dict[int, str], rare: Rarity, max_levels: int = 4) ->
     return levels
 
 
-def layered_trie(index: LocalIndex, hosts: dict[int, Host], multi_level: bool = True, suffix_sharing: bool = True) -> tuple[Trie, int]:
-    """One trie for all groups under an artificial root, and its number of levels."""
-    root, levels = Trie(), feature_levels(index.codes, index.rare) if multi_level else []
-    # each feature's own sequence, starting with its group's sub-feature, from the top level down
+def feature_sequences(codes: dict[int, str], rare: Rarity, multi_level: bool = True) -> dict[int, tuple]:
+    """Each feature's sequence, starting with its group's sub-feature, from the top level down."""
+    return _feature_sequences(codes, rare, feature_levels(codes, rare) if multi_level else [])
+
+
+def _feature_sequences(codes: dict[int, str], rare: Rarity, levels: list) -> dict[int, tuple]:
     starts: dict[int, tuple] = {}
     upper: dict[int, tuple] = {}
     for groups in reversed(levels):
@@ -226,13 +230,18 @@ def layered_trie(index: LocalIndex, hosts: dict[int, Host], multi_level: bool =
         for i, (code, _) in groups.items():
             g = from_code(code)
             above = upper.get(i)
-            fresh[i] = with_prefix(above, g, index.rare) if above else encode(g, order(g, index.rare))
+            fresh[i] = with_prefix(above, g, rare) if above else encode(g, order(g, rare))
         upper = {m: fresh[i] for i, (_, members) in groups.items() for m in members}
-    for f, code in index.codes.items():
+    for f, code in codes.items():
         g = from_code(code)
-        starts[f] = (with_prefix(upper[f], g, index.rare) if f in upper else None) or encode(g, order(g, index.rare))
-    from graphsieve.functions.kernel import mappings
+        starts[f] = (with_prefix(upper[f], g, rare) if f in upper else None) or encode(g, order(g, rare))
+    return starts
 
+
+def layered_trie(index: LocalIndex, hosts: dict[int, Host], multi_level: bool = True, suffix_sharing: bool = True) -> tuple[Trie, int]:
+    """One trie for all groups under an artificial root, and its number of levels."""
+    root, levels = Trie(), feature_levels(index.codes, index.rare) if multi_level else []
+    starts = _feature_sequences(index.codes, index.rare, levels)
     for f in sorted(index.groups):
         prefix = starts.get(f, ())
         members = {}

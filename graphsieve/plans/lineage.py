@@ -2,11 +2,23 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
+
+
+def shared_dir(spark: SparkSession) -> str:
+    """The folder named by spark.checkpoint.dir or set on the context.  A folder of this machine is taken only where the
+    session is local and names none; on a cluster other machines could not read it."""
+    held = spark.sparkContext._jsc.sc().getCheckpointDir()
+    at = spark.conf.get("spark.checkpoint.dir", None) or (held.get() if held.isDefined() else None)
+    if not at:
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+        at = "/tmp/checkpoints"
+    if not held.isDefined():
+        spark.sparkContext.setCheckpointDir(at)
+    return at
 
 
 def cut(df: DataFrame) -> DataFrame:
-    ctx = df.sparkSession.sparkContext
-    if not ctx._jsc.sc().getCheckpointDir().isDefined():
-        ctx.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+    shared_dir(df.sparkSession)
     return df.checkpoint(eager=True)

@@ -17,7 +17,8 @@ def buckets(run: DataFrame, width: int = 20, n: int = 5) -> DataFrame:
 
 
 def by_bucket(run: DataFrame, width: int = 20) -> DataFrame:
-    """Response, pruning power and steps of each answer-size bucket; its position is the mean answer size."""
+    """Response, pruning power and steps of each answer-size bucket; its position is the mean answer size.  Methods without
+    candidates between two phases have null there."""
     return buckets(run, width).groupBy("bucket").agg(
         F.count("*").alias("hosts"), F.avg("answer_size").alias("mean_answers"), F.avg("candidates").alias("mean_candidates"), F.avg("steps").alias("mean_steps"), (F.avg("ns") / 1e6).alias("mean_ms")
     )

@@ -1,8 +1,8 @@
 """Search of all guests in a batch of hosts, by every method.
 
-The fused plan sends a size-checked index to the tasks and searches each packed host in its own row: no shuffle, and the
-rule that no suffix is probed before all prefixes were is kept inside the row.  The staged plan keeps guests distributed.
-Every method returns the same answers; they differ in steps.
+The fused plan builds a method's tries once, sends them (size-checked) to the tasks and searches each packed host in its
+own row: no shuffle, and the rule that no suffix is probed before all prefixes were is kept inside the row.  The staged
+plans keep guests distributed.  Every method returns the same answers; they differ in steps.
 """
 
 from __future__ import annotations
@@ -15,10 +15,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from graphsieve.functions.canon import connected_subsets, from_code, induced_code
-from graphsieve.functions.kernel import Host, Trie, contains, has_open, mappings, search_trie
-from graphsieve.functions.sequence import encode, order, with_prefix
-from graphsieve.operators import prune
-from graphsieve.plans.index import Index, LocalIndex, from_rows, guest_hosts, layered_trie
+from graphsieve.functions.kernel import Host, Sweep, Trie, contains, mappings, resumed, search_trie
+from graphsieve.functions.sequence import decode, encode, order, with_prefix
+from graphsieve.plans.index import MAX_LOCAL, Index, LocalIndex, feature_sequences, from_rows, guest_hosts, layered_trie, share_suffixes
 from graphsieve.plans.lineage import cut
 
 RESULT = T.StructType([T.StructField("query_id", T.LongType()), T.StructField("answers", T.ArrayType(T.LongType())), T.StructField("candidates", T.LongType()), T.StructField("steps", T.LongType()), T.StructField("ns", T.LongType()), T.StructField("retests", T.LongType())])
@@ -54,26 +53,40 @@ def exclusion_filter(index: LocalIndex, features: list[int] | None = None):
     return run
 
 
-def forest(graphs: dict[int, Host], rare, max_vertices: int = 3) -> list[tuple[Trie, set[int]]]:
-    """Tries of graphs grouped by common induced parts, the largest part first (vertices, then uncovered graphs, then code)."""
+def forest(graphs: dict[int, Host], rare) -> list[tuple[Trie, set[int]]]:
+    """Tries of graphs grouped by common induced parts of any size, the largest part first (vertices, then uncovered graphs,
+    then code).  Parts grow from parts that two graphs share, for a part of a shared part is shared."""
     holds: dict[str, set] = {}
-    for g, h in graphs.items():
-        for size in range(2, min(max_vertices, len(h.labels)) + 1):
-            for s in connected_subsets(h, size):
-                holds.setdefault(induced_code(h, s), set()).add(g)
-    left, out = set(graphs), []
-    sizes = {c: c.partition("|")[0].count(",") + 1 for c in holds}
+    size, shared = 2, None
     while True:
-        live = [(sizes[c], len(own & left), c) for c, own in holds.items() if len(own & left) >= 2]
-        if not live:
+        level: dict[str, set] = {}
+        for g, h in graphs.items():
+            if size <= len(h.labels):
+                for s in connected_subsets(h, size, shared):
+                    level.setdefault(induced_code(h, s), set()).add(g)
+        level = {c: own for c, own in level.items() if len(own) >= 2}
+        if not level:
             break
-        _, _, code = min(live, key=lambda x: (-x[0], -x[1], x[2]))
-        part = from_code(code)
-        prefix, members, trie = encode(part, order(part, rare)), holds[code] & left, Trie()
-        for g in sorted(members):
-            trie.add(with_prefix(prefix, graphs[g], rare), g)
-        out.append((trie, members))
-        left -= members
+        holds |= level
+        # single vertices are no parts here, so all of them lead on
+        shared = (shared or {induced_code(h, (v,)) for h in graphs.values() for v in range(len(h.labels))}) | set(level)
+        size += 1
+    left, out = set(graphs), []
+    sizes = {c: c.partition("|")[0].count(",") + 1 for c in holds}
+    for n in sorted(set(sizes.values()), reverse=True):
+        level = {c: holds[c] for c in holds if sizes[c] == n}
+        while True:
+            level = {c: own & left for c, own in level.items()}
+            level = {c: own for c, own in level.items() if len(own) >= 2}
+            if not level:
+                break
+            code = min(level, key=lambda c: (-len(level[c]), c))
+            part = from_code(code)
+            prefix, members, trie = encode(part, order(part, rare)), level[code], Trie()
+            for g in sorted(members):
+                trie.add(with_prefix(prefix, graphs[g], rare), g)
+            out.append((trie, members))
+            left -= members
     for g in sorted(left):
         trie = Trie()
         trie.add(encode(graphs[g], order(graphs[g], rare)), g)
@@ -93,7 +106,7 @@ def test_groups(groups: list[tuple[Trie, set[int]]], host: Host, wanted: set[int
 
 def split_forest(index: LocalIndex):
     """Tries of all mined features, then tries of the guests that no missing feature rules out."""
-    feature_groups = forest({f: from_code(c) for f, c in index.mined.items()}, index.rare, 2)
+    feature_groups = forest({f: from_code(c) for f, c in index.mined.items()}, index.rare)
     guests = guest_hosts(index)
     guest_groups = forest(guests, index.rare)
     every = set(guests)
@@ -119,6 +132,16 @@ def group_test(index: LocalIndex):
     return lambda host: (test_groups(groups, host), n, 0)
 
 
+def resume(trie: Trie, host: Host, first: tuple, stream, open_: set) -> list[int]:
+    """Members found below the prefix mappings ``first`` and then those of ``stream``, until none is open."""
+    with Sweep(trie, host, open_) as sweep:
+        mapping = first
+        while mapping is not None and trie.live:
+            sweep.run(mapping)
+            mapping = next(stream, None) if trie.live else None
+        return sweep.found
+
+
 def two_phase(index: LocalIndex, witness: bool = True):
     """All prefixes to their first mapping; then the suffixes of what is left, going on from that mapping."""
     plan = []
@@ -126,25 +149,24 @@ def two_phase(index: LocalIndex, witness: bool = True):
         trie, prefix = Trie(), index.prefix(f)
         for g, (n, s) in sorted(index.groups[f].items()):
             trie.add(s[n:], g)
-        plan.append((f, prefix, trie, set(index.groups[f])))
+        members = set(index.groups[f])
+        plan.append((index.lists.get(f, set()) - members, prefix, trie, members))
 
     def run(host: Host):
         jobs, gone = [], set()
-        for f, prefix, trie, members in plan:
+        for witnesses, prefix, trie, members in plan:
             stream = mappings(prefix, host)
             first = next(stream, None)
             if first is not None:
                 jobs.append((first, stream, trie, members))
             elif witness:
-                gone |= index.lists.get(f, set()) - members
+                gone |= witnesses
         found, candidates = set(), 0
         for first, stream, trie, members in jobs:
             open_ = members - gone
             candidates += len(open_)
-            mapping = first
-            while mapping is not None and open_:
-                search_trie(trie, host, mapping, open_, found)
-                mapping = next(stream, None) if open_ else None
+            if open_:
+                found.update(resume(trie, host, first, stream, open_))
         return found, candidates, 0
 
     return run
@@ -157,9 +179,8 @@ def layered(index: LocalIndex, multi_level: bool = True, suffix_sharing: bool =
 
     def run(host: Host):
         found: set[int] = set()
-        if has_open(root, every):
-            search_trie(root, host, (), set(every), found)
-        return found, len(every), 0
+        search_trie(root, host, (), set(every), found)
+        return found, None, 0  # a trie for all groups has no candidates between two phases
 
     return run
 
@@ -179,10 +200,12 @@ MAKERS = {
 
 
 def run_fused(local: LocalIndex, hosts: DataFrame, maker) -> DataFrame:
-    """One row per host: answers and measures.  ``hosts``: packed graphs."""
+    """One row per host: answers and measures.  ``hosts``: packed graphs.  The method's tries are made here, once."""
+    return run_made(maker(local), hosts)
+
 
+def run_made(method, hosts: DataFrame) -> DataFrame:
     def run(batches):
-        method = maker(local)
         for batch in batches:
             out = []
             for q, labels, nbrs in zip(*(batch.column(i).to_pylist() for i in range(3))):
@@ -203,50 +226,123 @@ def run(index: Index, hosts: DataFrame, method: str = "two_phase") -> DataFrame:
 
 def search(index: Index, hosts: DataFrame, method: str = "two_phase", plan: str = "auto") -> DataFrame:
     """``(query_id, graph_id)``.  ``auto`` takes the fused plan while the index is within its bound."""
-    if plan == "staged" or (plan == "auto" and method == "two_phase" and index.sequences.count() > 200_000):
-        return staged(index, hosts)
+    if plan == "staged" or (plan == "auto" and method in ("two_phase", "layered") and index.sequences.count() > MAX_LOCAL):
+        return staged(index, hosts, method == "layered")
     return run(index, hosts, method).select("query_id", F.explode("answers").alias("graph_id"))
 
 
-def staged(index: Index, hosts: DataFrame, salts: int = 8) -> DataFrame:
-    """Two-phase search with guests left distributed: prefixes are probed map-side against the features alone, failed
-    features rule out guests by their witness rows, and the jobs left meet their suffixes by group, salted."""
-    heads = index.sequences.where("prefix > 0").groupBy("feature_id").agg(F.min(F.struct("graph_id", F.slice("seq", F.lit(1), F.col("prefix")).alias("p"))).alias("x"))
-    prefixes = {r["feature_id"]: from_rows(r["x"]["p"]) for r in heads.collect()}  # one per feature
-    probe = T.StructType([T.StructField("query_id", T.LongType()), T.StructField("feature_id", T.LongType()), T.StructField("reached", T.BooleanType())])
+JOB = T.StructType([T.StructField("grp", T.StringType()), T.StructField("query_id", T.LongType()), T.StructField("mapping", T.ArrayType(T.IntegerType())), T.StructField("reached", T.ArrayType(T.LongType()))])
+
+
+def _heads(index: Index, layered_: bool) -> dict[str, tuple]:
+    """What the first phase looks for: each cover feature's sequence, and the first entry of groups without a feature.  One
+    row per feature and label comes to the driver."""
+    if layered_:
+        starts = feature_sequences(index.codes, index.rare)
+        return {f"f{f}": starts[f] for f in index.codes}
+    return {f"f{f}": encode(g := from_code(c), order(g, index.rare, index.how)) for f, c in index.codes.items()}
+
+
+def staged(index: Index, hosts: DataFrame, layered_: bool = False, block: int = 1000, jobs_each: int = 20_000) -> DataFrame:
+    """Two-phase search with guests left distributed.
+
+    First every host probes, in its own row, one trie of all cover features (``layered_``: their sequences start with common
+    sub-features, so groups share work).  It sends one job for each feature that it holds, with the feature's first
+    mapping and the features it holds; missed features send nothing.  Guests are dealt by group in blocks of ``block``;
+    jobs and blocks meet by group, block and salt, guests before jobs in sorted order, so a task holds the trie of one
+    block and streams the jobs of any number of hosts through it.  A guest that holds a feature which the host does not
+    (its witness) is closed; the others are searched from the carried mapping on.  Guests without a feature are grouped
+    by the label of their first vertex."""
+    heads = _heads(index, layered_)
+    solo_labels = index.sequences.where("feature_id < 0").select(F.expr("seq[0].label").alias("label")).distinct()
+    labels = sorted(r["label"] for r in solo_labels.collect())  # bounded by the labels of guests
+    trie, by_number = Trie(), dict(enumerate([*heads, *(f"s{x}" for x in labels)]))
+    sequences = {**heads, **{f"s{x}": ((x, -1, 0, ()),) for x in labels}}
+    for i, name in by_number.items():
+        trie.add(sequences[name], i)
+    features = {i: int(name[1:]) for i, name in by_number.items() if name[0] == "f"}
 
     def first(batches):
         for batch in batches:
             out = []
-            for q, labels, nbrs in zip(*(batch.column(i).to_pylist() for i in range(3))):
-                host = Host(labels, nbrs)
-                out += [(q, f, contains(p, host)) for f, p in prefixes.items()]
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in out], pa.int64()), pa.array([r[1] for r in out], pa.int64()), pa.array([r[2] for r in out], pa.bool_())], names=probe.fieldNames())
-
-    packed = hosts.select(F.col("graph_id").alias("query_id"), "labels", "nbrs")
-    probed = packed.mapInArrow(first, probe)
-    reached = probed.where("reached").select("query_id", "feature_id")
-    missed = probed.where("not reached").select("query_id", "feature_id")
-    gone = prune.excluded(missed, prune.lists(index.occurrences, index.cover))
-    guests = index.sequences.select("feature_id", "graph_id", "seq")
-    solo = hosts.select(F.col("graph_id").alias("query_id")).join(index.cover.where("feature_id < 0").select("feature_id"), how="cross") if index.cover.where("feature_id < 0").limit(1).count() else reached.limit(0)
-    jobs = reached.unionByName(solo).join(guests.select("feature_id", "graph_id"), "feature_id").join(gone, ["query_id", "graph_id"], "left_anti")
-    # the packed host travels once for each job, with the sequences of the guests still open
-    work = jobs.join(guests, ["feature_id", "graph_id"]).groupBy("query_id", F.pmod(F.xxhash64("graph_id"), F.lit(salts)).alias("salt")).agg(F.collect_list(F.struct("graph_id", "seq")).alias("wanted"))
-    rows = work.join(packed, "query_id").select("query_id", "labels", "nbrs", "wanted")
+            for q, labels_, nbrs in zip(*(batch.column(i).to_pylist() for i in range(3))):
+                host, found = Host(labels_, nbrs), {}
+                with FirstMappings(trie, host, found) as sweep:
+                    sweep.run(())
+                reached = sorted(features[i] for i in found if i in features)
+                out += [(by_number[i], q, list(m), reached) for i, m in sorted(found.items())]
+            cols = list(zip(*out)) if out else [[]] * 4
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(cols, (pa.string(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.int64())))], names=JOB.fieldNames())
+
+    jobs = cut(hosts.select("graph_id", "labels", "nbrs").mapInArrow(first, JOB))
+    group = F.when(F.col("feature_id") >= 0, F.concat(F.lit("f"), F.col("feature_id").cast("string"))).otherwise(F.concat(F.lit("s"), F.expr("seq[0].label")))
+    held = index.occurrences.where(F.col("feature_id").isin(list(index.codes))) if len(index.codes) < 1000 else index.occurrences.join(index.cover.select("feature_id").distinct(), "feature_id", "left_semi")
+    needs = held.groupBy("graph_id").agg(F.collect_set("feature_id").alias("needs"))
+    guests = index.sequences.select(group.alias("grp"), "graph_id", "seq").join(needs, "graph_id", "left")
+    count = guests.groupBy("grp").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks")).join(jobs.groupBy("grp").agg(F.ceil(F.count("*") / jobs_each).cast("int").alias("salts")), "grp")
+    count = cut(count)
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    blocks = guests.join(count, "grp").withColumn("block", F.pmod(F.xxhash64("graph_id"), F.col("blocks")).cast("int")).withColumn("salt", every("salts"))
+    sent = jobs.join(count, "grp").withColumn("salt", F.pmod(F.xxhash64("query_id"), F.col("salts")).cast("int")).withColumn("block", every("blocks"))
+    sent = sent.join(hosts.select(F.col("graph_id").alias("query_id"), "labels", "nbrs"), "query_id")
+    null = lambda name, kind: F.lit(None).cast(kind).alias(name)
+    shape = dict(hosts.dtypes)
+    both = blocks.select("grp", "block", "salt", F.lit(0).alias("kind"), F.col("graph_id").alias("id"), "seq", F.col("needs").alias("others"), null("mapping", "array<int>"), null("labels", shape["labels"]), null("nbrs", shape["nbrs"])).unionByName(
+        sent.select("grp", "block", "salt", F.lit(1).alias("kind"), F.col("query_id").alias("id"), null("seq", dict(index.sequences.dtypes)["seq"]), F.col("reached").alias("others"), "mapping", "labels", "nbrs")
+    )
+    dealt = both.repartition("grp", "block", "salt").sortWithinPartitions("grp", "block", "salt", "kind", "id")
     answer = T.StructType([T.StructField("query_id", T.LongType()), T.StructField("graph_id", T.LongType())])
+    rare = index.rare
 
     def second(batches):
+        at, members, tree, prefix = None, [], None, ()
         for batch in batches:
             query, found = [], []
-            for q, labels, nbrs, wanted in zip(*(batch.column(i).to_pylist() for i in range(4))):
-                host = Host(labels, nbrs)
-                got = [w["graph_id"] for w in wanted if contains(from_rows(w["seq"]), host)]
-                query += [q] * len(got)
-                found += got
+            for grp, part, salt, kind, i, seq, others, mapping, labels_, nbrs in zip(*(batch.column(c).to_pylist() for c in range(10))):
+                if (grp, part, salt) != at:
+                    at, members, tree, prefix = (grp, part, salt), [], None, sequences[grp]
+                if kind == 0:
+                    members.append((i, from_rows(seq), set(others or ())))
+                    continue
+                if tree is None:
+                    tree = suffix_trie(prefix, members, rare, layered_)
+                own, host = set(others), Host(labels_, nbrs)
+                open_ = {g for g, _, need in members if need <= own}
+                if open_:
+                    stream = resumed(prefix, host, tuple(mapping))
+                    got = resume(tree, host, next(stream), stream, open_)
+                    query += [i] * len(got)
+                    found += got
             yield pa.RecordBatch.from_arrays([pa.array(query, pa.int64()), pa.array(found, pa.int64())], names=["query_id", "graph_id"])
 
-    return rows.mapInArrow(second, answer)
+    return dealt.mapInArrow(second, answer)
+
+
+class FirstMappings(Sweep):
+    """A sweep that keeps in ``kept`` the mapping with which each sequence was first found."""
+
+    def __init__(self, root: Trie, host: Host, kept: dict):
+        super().__init__(root, host, set(root.at))
+        self.kept = kept
+
+    def _down(self, node: Trie, mapping: tuple) -> None:
+        for g in node.ends:
+            self.kept.setdefault(g, mapping)
+        super()._down(node, mapping)
+
+
+def suffix_trie(prefix: tuple, members: list[tuple], rare, share: bool) -> Trie:
+    """Trie of what follows the prefix in ``members`` ``(graph, sequence, ...)``; ``share``: entries are chosen so that
+    suffixes share them."""
+    tree, graphs = Trie(), {g: decode(s) for g, s, *_ in members}
+    images = {g: min(mappings(prefix, h, (), True)) for g, h in graphs.items()}
+    if share and len(prefix) > 1:
+        made = share_suffixes(prefix, {g: (h, list(images[g])) for g, h in graphs.items()}, rare)
+    else:
+        made = {g: encode(h, order(h, rare, "rare", images[g])) for g, h in graphs.items()}
+    for g in sorted(made):
+        tree.add(made[g][len(prefix) :], g)
+    return tree
 
 
 def query_log_features(log: DataFrame, index: Index, k: int = 16) -> list[int]:

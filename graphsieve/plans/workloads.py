@@ -74,14 +74,14 @@ def pattern_guests(spark: SparkSession, codes: DataFrame) -> Graphs:
     return Graphs(rows.where("label is not null").select("graph_id", "vid", "label"), rows.where("label is null").select("graph_id", F.col("vid").alias("src"), "dst", F.lit(0).alias("elabel")))
 
 
-def family_index(spark: SparkSession, sf_dir: str, name: str, family: Graphs, lo: float = 0.005, hi: float = 0.9, max_edges: int = 2, min_support: float = 0.01) -> tuple[ix.Index, DataFrame]:
-    """Guests mined from a family's own graphs, and the family packed as hosts."""
+def family_index(spark: SparkSession, sf_dir: str, name: str, family: Graphs, lo: float = 0.005, hi: float = 0.9, max_edges: int = 3, min_support: float = 0.01) -> tuple[ix.Index, DataFrame]:
+    """Guests mined from a family's own graphs, those of a share in ``[lo, hi]``, and the family packed as hosts."""
 
     def make():
         packed = cut(family.packed())
         pool = mine.edge_growth(packed, packed.count(), lo, hi, max_edges)
         guests = pattern_guests(spark, pool)
-        f, o = features_of(guests, min_support, 2)
+        f, o = features_of(guests, min_support)
         return ix.build(guests, f, o), packed
 
     return kept(spark, sf_dir, f"family-{name}", make)
@@ -92,7 +92,7 @@ def synthetic(spark: SparkSession, sf_dir: str, n: int = 30, density: float = 1.
     return synth.generate(ids, n, density, labels)
 
 
-def components(spark: SparkSession, edges: DataFrame, max_rounds: int = 50) -> DataFrame:
+def components(spark: SparkSession, edges: DataFrame, max_rounds: int = 200) -> DataFrame:
     """``(id, component)`` of an undirected link table ``(a, b)``, by least-label propagation with pointer jumps."""
     both = cut(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
     lab = cut(both.groupBy(F.col("a").alias("id")).agg(F.least(F.min("b"), F.first("a")).alias("component")))
@@ -104,8 +104,8 @@ def components(spark: SparkSession, edges: DataFrame, max_rounds: int = 50) -> D
         done = fresh.where("old <> component").isEmpty()
         lab = fresh.select("id", "component")
         if done:
-            break
-    return lab
+            return lab
+    raise RuntimeError("components did not settle")
 
 
 def similarity_graph(spark: SparkSession, sf_dir: str, threshold: float = 0.377) -> Graphs:

@@ -123,14 +123,26 @@ def density_by_family(spark, d):
     return out
 
 
-@query("select 0 as problems")
+@query("""select 'loop' problem, count(*) graphs from orders where o_orderpriority = '1-URGENT' union all select 'missing vertex', count(*) from orders where o_orderstatus = 'P'
+ union all select 'order', count(*) from orders where o_orderstatus = 'P'""")
 def model_problems(spark, d):
-    return validate(w.hosts(spark, d)).agg(F.count("*").cast("int").alias("problems"))
+    """The order graphs are sound; loops put into urgent orders and loose edges into partly shipped ones are found, nothing else."""
+    g, o = w.hosts(spark, d), scan(spark, d, "orders", ["o_orderkey", "o_orderpriority", "o_orderstatus"])
+    edge = lambda rows, src, dst: rows.select(F.col("o_orderkey").alias("graph_id"), F.lit(src).alias("src"), F.lit(dst).alias("dst"), F.lit(0).alias("elabel"))
+    bad = edge(o.where("o_orderpriority = '1-URGENT'"), 0, 0).unionByName(edge(o.where("o_orderstatus = 'P'"), 1_000_000, 0))
+    return validate(Graphs(g.vertices, g.edges.select("graph_id", "src", "dst", "elabel").unionByName(bad))).groupBy("problem").agg(F.count_distinct("graph_id").alias("graphs"))
 
 
-@query("select o_orderkey graph_id, 30 n from orders")
+LCG = "((({seed}) * 1103515245 + {add}) % 2147483648)"
+
+
+@query(f"""with v as (select o_orderkey graph_id, vid, {LCG.format(seed='o_orderkey * 64 + vid', add=12345 + 7919)} r from orders, range(30) x(vid))
+ select graph_id, 30::bigint n, 39::bigint m, sum((vid + 1) * ((r // 65536) % 10))::bigint mark from v group by 1""")
 def synthetic_profile(spark, d):
-    return w.synthetic(spark, d).profile().select("graph_id", F.col("n").cast("int").alias("n"))
+    """Sizes of the synthetic graphs, and a sum over the labels by vertex."""
+    g = w.synthetic(spark, d)
+    mark = g.vertices.groupBy("graph_id").agg(F.sum((F.col("vid") + 1) * F.substring("label", 2, 9).cast("long")).alias("mark"))
+    return g.profile().join(mark, "graph_id").select("graph_id", "n", "m", "mark")
 
 
 # ---- statistics and mining ----
@@ -276,10 +288,13 @@ def running_gain(spark, d):
 
 
 # ---- sequences and tries ----
-@query(f"with {LINES}, {SHAPES} select id graph_id, 'O:' || guest.pr || '/0/0;P:' || t || '/1/0;S:' || r || '/1/0+2/0' as seq from guest join line on g = id where k = 1")
+@query(f"""with {LINES}, {SHAPES}, x as (select id, guest.pr, p, s, t, r, 1 + row_number() over (partition by id order by p) pos from guest join line on g = id)
+ select id graph_id, 'O:' || pr || '/0/0;' || string_agg('P:' || t || '/1/0', ';' order by p) || ';' || string_agg('S:' || r || '/1/0+' || pos || '/0', ';' order by s) as seq from x group by id, pr""")
 def growth_sequences(spark, d):
-    packed = w.cut(w.shapes(spark, d, 1).packed())
-    return packed.select("graph_id", surface.growth_sequence("labels", "nbrs").alias("seq"))
+    # row by row: pandas conversion fails on neighbour lists of unequal length
+    host = lambda labels, nbrs: Host(list(labels), [[(x["to"], x["code"]) for x in row] for row in nbrs])
+    text = F.udf(lambda labels, nbrs: as_text(encode(h := host(labels, nbrs), order(h, Rarity(), "id"))))
+    return w.cut(w.shapes(spark, d).packed()).select("graph_id", text("labels", "nbrs").alias("seq"))
 
 
 @query()
@@ -299,9 +314,10 @@ def trie_sharing_saved(spark, d):
     return measures.entries_saved(ix.trie_nodes(s), s)
 
 
-@query(f"with {LINES}, {SHAPES} select count(*) guests from guest")
+@query(f"with {LINES}, {SHAPES}, part_of as (select id, count(*) n from guest join line on g = id group by 1) select id graph_id, (2 * n + 1)::int entries, 'O:' || guest.pr hub from part_of join guest using (id)")
 def index_guests(spark, d):
-    return w.shape_index(spark, d).sequences.agg(F.count("*").alias("guests"))
+    """Every guest once, with its entries and its hub."""
+    return w.shape_index(spark, d).sequences.select("graph_id", F.size("seq").alias("entries"), F.expr("filter(seq, e -> e.label like 'O:%')[0].label").alias("hub"))
 
 
 @query()
@@ -327,9 +343,14 @@ for _m in search.METHODS:
         query(f"with {ANSWERS} select query_id, graph_id from answer")(_contain(_m))
 
 
-@query(f"with {ANSWERS} select query_id, graph_id from answer join guest on id = graph_id where k = 1")
+@query(f"with {ANSWERS} select query_id, graph_id from answer")
 def contain_naive(spark, d):
-    return search.search(w.shape_index(spark, d, 1), w.packed_hosts(spark, d), "naive", "fused")
+    return search.search(w.shape_index(spark, d), w.packed_hosts(spark, d), "naive", "fused")
+
+
+@query(f"with {ANSWERS} select query_id, graph_id from answer")
+def contain_layered_staged(spark, d):
+    return search.staged(w.shape_index(spark, d), w.packed_hosts(spark, d), layered_=True)
 
 
 @query(f"with {ANSWERS} select query_id, graph_id from answer")
@@ -367,52 +388,36 @@ def _spec_index(spark, d, spec: GraphSpec, name: str, lines: int = 1):
     return w.kept(spark, d, name, make)
 
 
-FLAGGED = "fe as (select g, pr, p, s, t, r, min(case f when 'A' then 1 when 'N' then 2 else 3 end) f from line group by 1, 2, 3, 4, 5, 6)"
+FLAGGED = """fe as (select g, pr, p, s, t, r, min(case f when 'A' then 1 when 'N' then 2 else 3 end) f from line group by 1, 2, 3, 4, 5, 6),
+ fg as (select id, guest.pr, k, string_agg(t || '~' || r || '~' || f, '^' order by t || '~' || r || '~' || f) shape from guest join fe on g = id group by 1, 2, 3),
+ f2 as (select a.g, a.pr, least(a.t || '~' || a.r || '~' || a.f, b.t || '~' || b.r || '~' || b.f) || '^' || greatest(a.t || '~' || a.r || '~' || a.f, b.t || '~' || b.r || '~' || b.f) shape
+   from fe a join fe b on a.g = b.g and a.p < b.p and a.s <> b.s)"""
 
 
-@query(f"with {LINES}, {SHAPES}, {FLAGGED} select distinct h.g query_id, id graph_id from guest join fe q on q.g = id and k = 1 join fe h on h.pr = q.pr and h.t = q.t and h.r = q.r and h.f = q.f")
+@query(f"""with {LINES}, {SHAPES}, {FLAGGED} select distinct h.g query_id, id graph_id from fg join fe h on k = 1 and h.pr = fg.pr and fg.shape = h.t || '~' || h.r || '~' || h.f
+ union select distinct f2.g, id from fg join f2 on k = 2 and f2.pr = fg.pr and f2.shape = fg.shape""")
 def contain_edge_labelled(spark, d):
-    index, hosts = _spec_index(spark, d, GraphSpec(edge_labelled=True), "flagged")
-    return search.search(index, hosts.packed(), "naive", "fused")
-
-
-@query(f"with {ANSWERS} select query_id, graph_id from answer join guest on id = graph_id where k = 1")
-def contain_directed(spark, d):
-    index, hosts = _spec_index(spark, d, GraphSpec(directed=True), "directed")
+    index, hosts = _spec_index(spark, d, GraphSpec(edge_labelled=True), "flagged", 2)
     return search.search(index, hosts.packed(), "naive", "fused")
 
 
-# the same over the whole guest database; the SQL of the queries above has guests of one line
 @query(f"with {ANSWERS} select query_id, graph_id from answer")
-def contain_naive_all(spark, d):
-    return search.search(w.shape_index(spark, d), w.packed_hosts(spark, d), "naive", "fused")
-
-
-@query()
-def contain_edge_labelled_all(spark, d):
-    index, hosts = _spec_index(spark, d, GraphSpec(edge_labelled=True), "flagged-all", 2)
-    return search.search(index, hosts.packed(), "naive", "fused")
-
-
-@query(f"with {ANSWERS} select query_id, graph_id from answer")
-def contain_directed_all(spark, d):
-    index, hosts = _spec_index(spark, d, GraphSpec(directed=True), "directed-all", 2)
+def contain_directed(spark, d):
+    index, hosts = _spec_index(spark, d, GraphSpec(directed=True), "directed", 2)
     return search.search(index, hosts.packed(), "naive", "fused")
 
 
-@query()
-def growth_sequences_all(spark, d):
-    # row by row: pandas conversion fails on neighbour lists of unequal length
-    host = lambda labels, nbrs: Host(list(labels), [[(x["to"], x["code"]) for x in row] for row in nbrs])
-    text = F.udf(lambda labels, nbrs: as_text(encode(h := host(labels, nbrs), order(h, Rarity(), "id"))))
-    return w.cut(w.shapes(spark, d).packed()).select("graph_id", text("labels", "nbrs").alias("seq"))
+AGREE = tuple(m for m in search.METHODS if m != "naive")
 
 
-@query("select 0 only_a, 0 only_b")
+@query(f"with {ANSWERS} select m as \"method\", count(*) answers, sum(query_id % 1000 * (graph_id % 1000)) mark from answer, (values {', '.join(f"('{m}')" for m in AGREE)}) x(m) group by 1")
 def methods_agree(spark, d):
-    i, h = w.shape_index(spark, d), w.packed_hosts(spark, d)
-    got = measures.diff(search.search(i, h, "layered", "fused"), search.search(i, h, "two_phase", "fused"))
-    return got.select(F.col("only_a").cast("int").alias("only_a"), F.col("only_b").cast("int").alias("only_b"))
+    """Answers of every method, counted, with a sum over both ids."""
+    i, h, out = w.shape_index(spark, d), w.packed_hosts(spark, d), None
+    for m in AGREE:
+        got = search.search(i, h, m, "fused").agg(F.count("*").alias("answers"), F.sum(F.col("query_id") % 1000 * (F.col("graph_id") % 1000)).cast("decimal(38,0)").alias("mark")).withColumn("method", F.lit(m))
+        out = got if out is None else out.unionByName(got)
+    return out
 
 
 @query()
@@ -451,8 +456,8 @@ def answer_size_bucket(spark, d):
 @query()
 def candidate_size_by_bucket(spark, d):
     i, h, out = w.shape_index(spark, d), w.packed_hosts(spark, d), None
-    for m in ("two_phase", "two_phase_no_witness", "split_forest", "exclusion_filter"):
-        row = measures.by_bucket(search.run(i, h, m), 5).select(F.lit(m).alias("method"), "bucket", "hosts", "mean_answers", "mean_candidates", "mean_steps")
+    for m in ("layered", "two_phase", "two_phase_no_witness", "split_forest", "exclusion_filter"):
+        row = measures.by_bucket(search.run(i, h, m), 5).select(F.lit(m).alias("method"), "bucket", "hosts", "mean_answers", "mean_candidates", "mean_steps", "mean_ms")
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -485,7 +490,7 @@ def db_size_sweep(spark, d):
 def guest_size_sweep(spark, d):
     answers = search.search(w.shape_index(spark, d), w.packed_hosts(spark, d), "layered", "fused")
     size = w.shape_index(spark, d).sequences.select("graph_id", ((F.size("seq") - 1) / 2).cast("long").alias("lines"))
-    return answers.join(F.broadcast(size), "graph_id").groupBy("lines").agg(F.count("*").alias("answers"))
+    return answers.join(size, "graph_id").groupBy("lines").agg(F.count("*").alias("answers"))
 
 
 def customer_sweep(spark, d, h: DataFrame, sizes=range(1, 6), methods=("layered", "two_phase", "split_forest", "exclusion_filter")) -> DataFrame:
@@ -523,7 +528,7 @@ def build_cost(spark, d):
 
 def _family(name, make):
     def run(spark, d):
-        index, packed = w.family_index(spark, d, name, w.kept(spark, d, f"graphs-{name}", lambda: w.fixed(make(spark, d))))
+        index, packed = w.family_index(spark, d, name, w.kept(spark, d, f"graphs-{name}", lambda: w.fixed(make(spark, d))), hi=1.0)
         return search.search(index, packed, "layered", "fused")
 
     run.__name__ = f"{name}_contain"
@@ -546,20 +551,23 @@ def theta_size_pairs(spark, d):
     return cat.theta_size_pairs(p, p)
 
 
-@query("select l_orderkey, l_linenumber, o_orderkey from (select l_orderkey, l_linenumber, l_quantity::int q from lineitem) join (select o_orderkey, (o_orderkey % 50)::int lo, (o_orderkey % 50 + 1)::int hi from orders where o_orderkey % 100 < 2) on q between lo and hi")
+@query("""select l_orderkey, l_linenumber, lo, hi from (select l_orderkey, l_linenumber, l_quantity::int q from lineitem)
+ join (select distinct (o_orderkey % 50)::int lo, (o_orderkey % 50 + 1)::int hi from orders) on q between lo and hi""")
 def range_join_sizes(spark, d):
+    """Every line with each distinct interval of the orders that holds its quantity."""
     left = scan(spark, d, "lineitem", ["l_orderkey", "l_linenumber", "l_quantity"]).withColumn("q", F.col("l_quantity").cast("int"))
-    right = scan(spark, d, "orders", ["o_orderkey"], "o_orderkey % 100 < 2").withColumn("lo", (F.col("o_orderkey") % 50).cast("int")).withColumn("hi", (F.col("o_orderkey") % 50 + 1).cast("int"))
-    return cat.range_join(left, right, "q", "lo", "hi", 8).select("l_orderkey", "l_linenumber", "o_orderkey")
+    right = scan(spark, d, "orders", ["o_orderkey"]).select((F.col("o_orderkey") % 50).cast("int").alias("lo"), (F.col("o_orderkey") % 50 + 1).cast("int").alias("hi")).distinct()
+    return cat.range_join(left, right, "q", "lo", "hi", 8).select("l_orderkey", "l_linenumber", "lo", "hi")
 
 
-@query()
+@query("""with h as (select l_quantity::int q, count(*) k from lineitem group by 1)
+ select o_orderkey, coalesce(sum(k), 0)::bigint as lines from orders left join h on q between (o_orderkey % 50)::int and (o_orderkey % 50 + 1)::int group by 1""")
 def range_join_counts(spark, d):
     """All lines against the intervals of all orders: lines met by each order.  Orders with one interval share a row of the join."""
     left = scan(spark, d, "lineitem", ["l_quantity"]).withColumn("q", F.col("l_quantity").cast("int")).groupBy("q").agg(F.count("*").alias("k"))
     orders = scan(spark, d, "orders", ["o_orderkey"]).withColumn("lo", (F.col("o_orderkey") % 50).cast("int")).withColumn("hi", (F.col("o_orderkey") % 50 + 1).cast("int"))
     met = cat.range_join(left, orders.select("lo", "hi").distinct(), "q", "lo", "hi", 8).groupBy("lo", "hi").agg(F.sum("k").alias("lines"))
-    return orders.join(F.broadcast(met), ["lo", "hi"], "left").select("o_orderkey", F.coalesce("lines", F.lit(0)).cast("long").alias("lines"))
+    return orders.join(met, ["lo", "hi"], "left").select("o_orderkey", F.coalesce("lines", F.lit(0)).cast("long").alias("lines"))
 
 
 @query("select event_id, lag(event_type) over (partition by user_id order by ts, event_id) previous from events")
@@ -676,16 +684,34 @@ def stream_session_windows(spark, d):
     return streams.closed_windows(spark, d, "session")
 
 
-@query("with x as (select event_id, ts, max(ts) over (order by event_id rows between unbounded preceding and 1 preceding) top from events) select event_id from x where ts < top - interval 1 hour")
+@query("""with a as (select event_id, ts, event_id + 40 * ((event_id * 7919) % 101) at from events), r as (select *, row_number() over (order by at, event_id) n from a),
+ x as (select event_id, ts, max(ts) over (order by n rows between unbounded preceding and 1 preceding) top from r) select event_id from x where ts < top - interval 1 hour""")
 def stream_late_rows(spark, d):
-    return streams.late_rows(scan(spark, d, "events", ["event_id", "ts"]), 3600)
+    """Rows that come later than an hour when every event is held up by its own delay."""
+    held_up = F.col("event_id") + 40 * ((F.col("event_id") * 7919) % 101)
+    return streams.late_rows(scan(spark, d, "events", ["event_id", "ts"]), 3600, held_up)
+
+
+@query("""with e as (select user_id, ts, event_type from events), w as (select user_id, s, event_type from e, range(7) x(k), lateral (select (cast(floor(epoch(ts) / 86400) as bigint) - k) * 86400 s))
+ select user_id, s as start_s, count(*) events, count(distinct event_type) as "types" from w group by 1, 2""")
+def stream_sliding_counts(spark, d):
+    """Every sliding window by the second at which it starts."""
+    return streams.closed_windows(spark, d, "sliding").select("user_id", F.unix_timestamp("start").alias("start_s"), "events", "types")
+
+
+@query("""with l as (select *, case when epoch_us(ts) - epoch_us(lag(ts) over (partition by user_id order by ts)) < 21600000000 then 0 else 1 end n from events),
+ s as (select *, sum(n) over (partition by user_id order by ts rows unbounded preceding) k from l)
+ select user_id, min(epoch_us(ts))::bigint start_us, (max(epoch_us(ts)) + 21600000000)::bigint end_us, count(*) events, count(distinct event_type) as "types" from s group by user_id, k""")
+def stream_session_counts(spark, d):
+    """Every session window, by microseconds."""
+    return streams.closed_windows(spark, d, "session").select("user_id", F.unix_micros("start").alias("start_us"), F.unix_micros("end").alias("end_us"), "events", "types")
 
 
 @query()
 def stream_contain(spark, d):
     family = w.kept(spark, d, "graphs-session", lambda: w.fixed(builders.session_graph(spark, d)))
-    index, _ = w.family_index(spark, d, "session", family)
-    return streams.search_stream(streams.event_stream(spark, d), index)
+    index, _ = w.family_index(spark, d, "session", family, hi=1.0)
+    return streams.search_stream(spark, d, index)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

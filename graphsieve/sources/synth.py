@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,12 +16,20 @@ def _lcg(seed, k: int):
 
 def generate(ids: DataFrame, n: int = 30, density: float = 1.3, labels: int = 10) -> Graphs:
     """One graph for each ``graph_id``: ``n`` vertices with uniform labels, a random spanning tree, and extra edges up to
-    ``density * n``."""
+    exactly ``density * n``.  All pairs of vertices are walked in an order that repeats none; the first that are no tree
+    edges become the extra ones."""
     step = F.sequence(F.lit(0), F.lit(n - 1))
     base = ids.select("graph_id", F.explode(step).alias("vid")).withColumn("r", _lcg(F.col("graph_id") * 64 + F.col("vid"), 1)).withColumn("q", _lcg(F.col("r"), 2))
     vertices = base.select("graph_id", F.col("vid").cast("int").alias("vid"), F.concat(F.lit("L"), F.floor(F.col("r") / 65536) % labels).alias("label"))
     tree = base.where("vid > 0").select("graph_id", (F.floor(F.col("q") / 65536) % F.col("vid")).cast("int").alias("src"), F.col("vid").cast("int").alias("dst"))
-    extra = max(0, round(n * density) - (n - 1))
-    more = ids.select("graph_id", F.explode(F.sequence(F.lit(1), F.lit(max(1, extra)))).alias("k")).where(F.col("k") <= extra).withColumn("x", F.floor(_lcg(F.col("graph_id") * 64 + F.col("k"), 3) / 65536) % n).withColumn("y", (F.col("x") + 1 + F.floor(_lcg(F.col("graph_id") * 64 + F.col("k"), 4) / 65536) % (n - 1)) % n)
-    edges = tree.unionByName(more.select("graph_id", F.least("x", "y").cast("int").alias("src"), F.greatest("x", "y").cast("int").alias("dst"))).distinct().withColumn("elabel", F.lit(0))
+    pairs = n * (n - 1) // 2
+    extra = min(max(0, round(n * density) - (n - 1)), pairs - (n - 1))
+    step = next(k for k in range(pairs // 2 + 1, 2 * pairs) if math.gcd(k, pairs) == 1)
+    code = lambda src, dst: F.floor(dst * (dst - 1) / 2) + src  # noqa: E731  pairs by their larger vertex
+    walk = ids.select("graph_id", F.explode(F.sequence(F.lit(0), F.lit(min(pairs, extra + n - 1) - 1))).alias("k")).withColumn("p", F.pmod(F.floor(_lcg(F.col("graph_id") * 64, 3) / 65536) + F.col("k") * step, F.lit(pairs)))
+    free = walk.join(tree.select("graph_id", code(F.col("src"), F.col("dst")).alias("p")), ["graph_id", "p"], "left_anti")
+    chosen = free.groupBy("graph_id").agg(F.slice(F.array_sort(F.collect_list(F.struct("k", "p"))), 1, max(1, extra)).alias("x")).select("graph_id", F.explode("x.p").alias("p")) if extra else free.select("graph_id", "p").limit(0)
+    dst = F.floor((F.lit(1) + F.sqrt(F.lit(1) + 8 * F.col("p"))) / 2)
+    more = chosen.select("graph_id", (F.col("p") - F.floor(dst * (dst - 1) / 2)).cast("int").alias("src"), dst.cast("int").alias("dst"))
+    edges = tree.unionByName(more).withColumn("elabel", F.lit(0))
     return Graphs(vertices, edges)

@@ -179,9 +179,10 @@ def test_methods_agree_on_random_graphs(spark):
     for method in search.METHODS:
         rows = search.run(index, packed, method).collect()
         assert {(r["query_id"], g) for r in rows for g in r["answers"]} == want, method
-        assert all(len(r["answers"]) <= r["candidates"] for r in rows)
+        assert all(r["candidates"] is None if method.startswith("layered") else len(r["answers"]) <= r["candidates"] for r in rows)
     assert {tuple(r) for r in relational.match(index.sequences, ht).collect()} == want
-    assert {tuple(r) for r in search.staged(index, packed).collect()} == want
+    for args in ((), (True,), (False, 3, 4), (True, 3, 4)):  # the last two: many blocks and salts
+        assert sorted(tuple(r) for r in search.staged(index, packed, *args).collect()) == sorted(want)
     induced = {(q, g) for q, h in hosts.items() for g, s in guests.items() if contains(encode(x := graph(*s), order(x, Rarity())), graph(*h), True)}
     assert {tuple(r) for r in relational.match(index.sequences, ht, induced=True).collect()} == induced
     counts = {(r["query_id"], r["graph_id"]): r["n_mappings"] for r in relational.match(index.sequences, ht, "all").collect()}

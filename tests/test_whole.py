@@ -72,7 +72,7 @@ def test_streams_write_the_last_windows(spark, data, kind):
 
 def test_guests_of_more_lines(spark, data):
     ids = {r.graph_id for r in builders.order_shapes(spark, data).vertices.select("graph_id").distinct().collect()}
-    assert {r.graph_id for r in QUERIES["growth_sequences_all"](spark, data).collect()} == ids
+    assert {r.graph_id for r in QUERIES["growth_sequences"](spark, data).collect()} == ids
     hosts = w.cut(builders.customer_graph(spark, data).packed().where("graph_id <= 3"))
     rows = customer_sweep(spark, data, hosts, (3,), ("layered", "two_phase")).collect()
     assert {(r.lines, r.vertices, r.method) for r in rows} == {(3, 7, "layered"), (3, 7, "two_phase")}
