@@ -684,7 +684,7 @@ def stream_session_windows(spark, d):
     return streams.closed_windows(spark, d, "session")
 
 
-@query("""with a as (select event_id, ts, event_id + 40 * ((event_id * 7919) % 101) at from events), r as (select *, row_number() over (order by at, event_id) n from a),
+@query("""with a as (select event_id, ts, event_id + 40 * ((event_id * 7919) % 101) arrived from events), r as (select *, row_number() over (order by arrived, event_id) n from a),
  x as (select event_id, ts, max(ts) over (order by n rows between unbounded preceding and 1 preceding) top from r) select event_id from x where ts < top - interval 1 hour""")
 def stream_late_rows(spark, d):
     """Rows that come later than an hour when every event is held up by its own delay."""
