@@ -46,9 +46,9 @@ def closed(ids, links):
 ODD = [(1000, None, 1, "x"), (1001, [0.0] * 16, 1, "x"), (1002, [float("nan")] * 16, 1, "x"), (1003, [None] + [1.0] * 15, 0, "x"), (1004, [1.0] * 16, None, "x"), (1005, [1.0] * 3, 0, "x"), (1006, [], 0, "x")]
 
 
-@pytest.mark.parametrize("cell,block", [(4096, 2048), (60, 2048), (60, 25), (4096, 30)])
-def test_range_join(spark, monkeypatch, cell, block):
-    monkeypatch.setattr(vector_dedup, "CELL_ROWS", cell)
+@pytest.mark.parametrize("least,block", [(10**9, 2048), (32, 2048), (32, 25), (10**9, 30)])
+def test_range_join(spark, monkeypatch, least, block):
+    monkeypatch.setattr(vector_dedup, "LEAST_ROWS", least)
     rows = make() + ODD
     rows.append(rows[5])  # a repeated row
     got = {r["vec_id"]: r for r in near_duplicates(spark.createDataFrame(rows, SCHEMA).repartition(5), block_rows=block).collect()}
@@ -94,3 +94,28 @@ def test_nearest_odd_rows(spark):
     mine = [(r["rank"], r["vec_id"]) for r in sorted(got, key=lambda r: r["rank"]) if r["query_id"] == 0]
     assert mine == [(1, 50), (2, 1), (3, 3)]
     assert not [r for r in got if r["query_id"] == 1000]
+
+
+def test_rows_without_id(spark):
+    rows = [(None, [1.0, 2.0], 1, "x"), (None, None, None, None), (4, [1.0, 2.0], 1, "x"), (3, [2.0, 4.0], 1, "x")]
+    got = sorted((tuple(r) for r in near_duplicates(spark.createDataFrame(rows, SCHEMA)).collect()), key=repr)
+    assert got == [(3, 1, 3, True), (4, 1, 3, False), (None, 0, None, None), (None, 0, None, None)]
+
+
+def test_pivots_prune(spark, data):
+    """Pivots are in use on the given tables; on clustered vectors few cells are reached and few pairs compared."""
+    rows = spark.read.parquet(f"{data}/embeddings.parquet").selectExpr("label", "cast(embedding as array<double>) v", "vec_id id")
+    assert all(len(p) >= 3 for p in vector_dedup.choose_pivots(rows).values()) and vector_dedup.choose_pivots(rows)
+    rng = np.random.default_rng(5)
+    centres = rng.normal(size=(20, 32))
+    x = centres[rng.integers(0, 20, 3000)] + 0.05 * rng.normal(size=(3000, 32))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    pivots = x[:14]
+    r, cell, home, far = vector_dedup.cells_of(x, pivots, np.sqrt(np.maximum(0, 2 - 2 * pivots @ pivots.T)), 0.2)
+    assert len(r) < len(pivots) * len(x) / 2 and home.sum() == len(x)
+    compared = 0
+    for c in range(len(pivots)):
+        at = np.nonzero(cell == c)[0]
+        left, right = at[home[at]], at
+        compared += sum(s.size for *_, s in vector_dedup.local_compare(x[r[left]], x[r[right]], far[left], far[right], 0.2)) if len(left) else 0
+    assert compared < 0.35 * len(x) ** 2
