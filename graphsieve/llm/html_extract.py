@@ -211,6 +211,10 @@ def features(nodes: list[Node]) -> np.ndarray:
             paras[p] += paras[i]
             leaves[p] += leaves[i]
     page = max(1.0, chars[0])
+    place = [0] * n  # among the siblings
+    for d in nodes:
+        for j, kid in enumerate(d.kids):
+            place[kid] = j
     above = [0] * n  # attribute tokens of the ancestors
     above_tag = [0] * n
     nt, t0 = N_TOKENS, len(_TAGS)
@@ -248,7 +252,7 @@ def features(nodes: list[Node]) -> np.ndarray:
             c / max(1.0, leaves[i]),
             len(d.kids),
             len(sib),
-            sib.index(i) / len(sib) if len(sib) < 200 else 0.5,
+            place[i] / len(sib),
             c / rest,
             (rest - c) / max(1, len(sib) - 1) if len(sib) > 1 else 0.0,
             linked[p] / rest if p >= 0 else 0.0,

@@ -231,3 +231,45 @@ def test_decoding_is_consistent():
         nodes = html_extract.parse(html_extract.sample_page(k)[0])
         state = html_extract.decode(nodes, rng.uniform(size=len(nodes)))
         assert all(state[d.parent] or not s for d, s in zip(nodes, state) if d.parent >= 0)
+
+
+def test_secrets_in_one_long_text(spark):
+    """Many matches in one text: positions run over the chunks, and overlapping spans become one mark."""
+    text = " ".join(f"password=hunter{i:05d} é deadbeefdeadbeefdeadbeef{i:06x}" for i in range(4000))
+    df = spark.createDataFrame([(1, text, "a/b", None), (2, "token=deadbeefdeadbeefdeadbeef99", "a/c", None)], SCHEMA)
+    got = {r["doc_id"]: r for r in secrets.secret_digest(df).collect()}
+    want = ",".join(f"{k}:{a}:{b}" for k, a, b in base_spans(text))
+    assert got[1]["base_sha256"] == hashlib.sha256(want.encode()).hexdigest() and got[1]["n_hex"] == 4000
+    clean = {r["doc_id"]: r["text"] for r in secrets.redact(df).collect()}
+    assert clean == {1: " ".join("[SECRET] é [SECRET]" for _ in range(4000)), 2: "[SECRET]"}
+
+
+def test_secrets_owners_and_repositories(spark):
+    """Three repositories of one owner stay one owner's; a second owner or a fourth repository makes an example."""
+    value = "Zx9Zx9Zx9Zx9Zx9Zx9Zx9Zx9"
+    rows = [(i, f"see {value}A", f"one/r{i}", None) for i in range(3)] + [(10 + i, f"see {value}B", f"o{i}/r", None) for i in range(2)] + [(20 + i, f"see {value}C", f"one/r{i}", None) for i in range(4)]
+    got = {r["doc_id"]: "owned" in r["spans"] for r in secrets.secret_digest(spark.createDataFrame(rows, SCHEMA)).collect()}
+    assert [got[i] for i in (0, 1, 2, 10, 11, 20, 23)] == [True, True, True, False, False, False, False]
+
+
+def test_empty_tables(spark):
+    none = spark.createDataFrame([], SCHEMA)
+    file = tokenizer_file(WORD)
+    assert secrets.secret_digest(none).count() == secrets.redact(none).count() == 0
+    assert packing.pack_documents(none, file).count() == 0
+    assert round_trip_digest(none, tokenizer_file(BYTE)).count() == 0
+    assert token_counts.attribute_tokens(none, tokenizer_file(BYTE)).count() == 0
+    model = quality.train(none, spark.createDataFrame([], "doc_id long, quality int"))
+    assert quality.score_documents(none, model).count() == quality.keep_good(none, model).count() == 0
+    assert html_extract.extract_main_text(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+
+
+def test_repeated_rows(spark):
+    """A row that stands twice has its result twice."""
+    df = spark.createDataFrame([(1, "password=hunter22 and more words", "a", "x")] * 2 + [(2, None, None, None)] * 2, SCHEMA)
+    for got in (secrets.secret_digest(df), round_trip_digest(df, tokenizer_file(BYTE))):
+        rows = got.collect()
+        assert len(rows) == 4 and len(set(map(tuple, rows))) == 2
+    pages = spark.createDataFrame([(1, "u", "<html><body><article><p>One two three four.</p></article></body></html>")] * 2 + [(2, "v", None)], "page_id long, url string, html string")
+    rows = html_extract.extract_main_text(pages).collect()
+    assert len(rows) == 3 and len({tuple(r) for r in rows if r["page_id"] == 1}) == 1 and [r["text"] for r in rows if r["page_id"] == 2] == [""]
