@@ -54,6 +54,12 @@ def triangles(edges: DataFrame) -> DataFrame:
     return x.join(y, ["graph_id", "b"]).join(z, ["graph_id", "a", "c"]).groupBy("graph_id").agg(F.count("*").alias("triangles"))
 
 
+def label_histogram(vertices: DataFrame) -> DataFrame:
+    """``(graph_id, histogram)``: a map from label to the number of vertices."""
+    each = vertices.groupBy("graph_id", "label").agg(F.count("*").alias("n"))
+    return each.groupBy("graph_id").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("label", "n")))).alias("histogram"))
+
+
 def semi_by_label(vertices: DataFrame, label: str) -> DataFrame:
     """Graphs that hold a label."""
     return vertices.select("graph_id").distinct().join(vertices.where(F.col("label") == label).select("graph_id").distinct(), "graph_id", "left_semi")

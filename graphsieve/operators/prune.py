@@ -13,11 +13,6 @@ def lists(occurrences: DataFrame, cover: DataFrame) -> DataFrame:
     return occurrences.join(used, "feature_id", "left_semi").join(own, ["feature_id", "graph_id"], "left").select("feature_id", "graph_id", F.coalesce("m", F.lit(False)).alias("is_member"))
 
 
-def failed(tested: DataFrame, reached: DataFrame) -> DataFrame:
-    """``(query_id, feature_id)`` tested and not found."""
-    return tested.join(reached, ["query_id", "feature_id"], "left_anti")
-
-
 def excluded(failures: DataFrame, lists_: DataFrame) -> DataFrame:
     """``(query_id, graph_id)`` that a failed feature rules out by its witness list."""
     return failures.join(lists_.where(~F.col("is_member")), "feature_id").select("query_id", "graph_id").distinct()

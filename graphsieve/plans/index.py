@@ -42,6 +42,13 @@ def edge_label_frequency(graphs: Graphs) -> DataFrame:
     return e.select("graph_id", F.least("x", "y").alias("la"), F.greatest("x", "y").alias("lb")).distinct().groupBy("la", "lb").agg(F.count("*").alias("n_graphs"))
 
 
+def label_pairs(graphs: Graphs) -> DataFrame:
+    """``(graph_id, pair)``: the distinct label pairs of a graph's edges."""
+    v = graphs.vertices
+    e = graphs.edges.join(v.select("graph_id", F.col("vid").alias("src"), F.col("label").alias("x")), ["graph_id", "src"]).join(v.select("graph_id", F.col("vid").alias("dst"), F.col("label").alias("y")), ["graph_id", "dst"])
+    return e.select("graph_id", F.concat_ws("|", F.least("x", "y"), F.greatest("x", "y")).alias("pair")).distinct()
+
+
 def rarity(graphs: Graphs, max_labels: int = 100_000) -> Rarity:
     """Label statistics of the guests, read by the driver: one row per label and label pair, the ``max_labels`` rarest.
     Those beyond count as more frequent than all read ones, which is what they are."""
@@ -134,6 +141,18 @@ def trie_nodes(sequences: DataFrame) -> DataFrame:
     return rows.groupBy("group_id", "node_id", "parent_node", (F.col("p") + 1).alias("depth"), F.col("e.label").alias("label"), F.col("e.parent").alias("parent_pos")).agg(F.sum(F.when(F.col("n") == F.col("p") + 1, 1).otherwise(0)).alias("ends"))
 
 
+def trie_paths(nodes: DataFrame) -> DataFrame:
+    """Adds to ``trie_nodes`` the labels from the root down: parents are joined level by level, as many times as the longest
+    guest has entries."""
+    deepest = nodes.agg(F.max("depth")).first()[0] or 0
+    out = level = nodes.where("depth = 1").withColumn("path", F.col("label"))
+    for depth in range(2, deepest + 1):
+        above = level.select("group_id", F.col("node_id").alias("parent_node"), F.col("path").alias("above"))
+        level = nodes.where(F.col("depth") == depth).join(above, ["group_id", "parent_node"]).withColumn("path", F.concat_ws("/", "above", "label")).drop("above")
+        out = out.unionByName(level)
+    return out
+
+
 @dataclass
 class LocalIndex:
     groups: dict[int, dict]  # feature -> guest -> (prefix length, sequence)
@@ -146,13 +165,6 @@ class LocalIndex:
         n, seq = next(iter(self.groups[f].values()))
         return seq[:n]
 
-    def prefix_trie(self) -> Trie:
-        """All groups' feature sequences in one tree, features as ends."""
-        root = Trie()
-        for f in sorted(self.groups):
-            root.add(self.prefix(f), f)
-        return root
-
     def sequences(self) -> dict[int, tuple]:
         return {g: s for group in self.groups.values() for g, (_, s) in group.items()}
 

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphsieve.functions import surface
+from graphsieve import experiments
 from graphsieve.functions.kernel import Host
 from graphsieve.functions.sequence import Rarity, as_text, encode, order
 from graphsieve.model import Graphs, GraphSpec, validate
@@ -15,6 +15,7 @@ from graphsieve.operators import catalogue as cat
 from graphsieve.operators import cover as covers
 from graphsieve.operators import mine, prune
 from graphsieve.plans import index as ix
+from graphsieve.plans import experiments as ex
 from graphsieve.plans import measures, relational, search
 from graphsieve.plans import workloads as w
 from graphsieve.sources import builders
@@ -493,18 +494,9 @@ def guest_size_sweep(spark, d):
     return answers.join(size, "graph_id").groupBy("lines").agg(F.count("*").alias("answers"))
 
 
-def customer_sweep(spark, d, h: DataFrame, sizes=range(1, 6), methods=("layered", "two_phase", "split_forest", "exclusion_filter")) -> DataFrame:
+def customer_sweep(spark, d, h: DataFrame, sizes=range(1, 6), methods=ex.METHODS) -> DataFrame:
     """Totals of every method and the build time, one database for each number of lines, searched in the packed hosts ``h``."""
-    out = None
-    for k in sizes:
-        guests = w.fixed(builders.order_shapes(spark, d, k, k))
-        n, watch = guests.vertices.select("graph_id").distinct().count(), measures.Stopwatch()
-        if not n:
-            continue
-        index = watch.time("build", lambda: ix.build(guests, *w.features_of(guests)))
-        row = measures.compare({m: search.run(index, h, m) for m in methods}).withColumns({"build_ms": F.lit(watch.rows[0][1]), "lines": F.lit(k), "vertices": F.lit(2 * k + 1), "guests": F.lit(n)})
-        out = row if out is None else out.unionByName(row)
-    return out
+    return ex.sweep((({"lines": k, "vertices": 2 * k + 1}, w.fixed(builders.order_shapes(spark, d, k, k))) for k in sizes), h, methods)
 
 
 @query()
@@ -714,5 +706,11 @@ def stream_contain(spark, d):
     return streams.search_stream(spark, d, index)
 
 
+for _name, _make, _sql in experiments.queries(LINES, ORDER_V, ORDER_E, SHAPES):
+    QUERIES[_name] = _make
+    if _sql:
+        ORACLES[_name] = _sql
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QUERIES["contain_layered"](spark, sf_dir)

@@ -83,8 +83,9 @@ def late_rows(events: DataFrame, delay_seconds: int, arrival=None) -> DataFrame:
     return sliced.withColumn("own", own).join(F.broadcast(tops.select("slice", "before")), "slice").where(F.col("t") < F.greatest("own", "before") - delay_seconds * 1_000_000).select("event_id")
 
 
-def search_stream(spark: SparkSession, sf_dir: str, index, days: int = 1, watermark: str = "1 hour") -> DataFrame:
-    """Answers of user-day graphs.  A window's events are gathered in the stream's state and leave it once, whole, when the
+def search_stream(spark: SparkSession, sf_dir: str, index, days: int = 1, watermark: str = "1 hour", gap: str | None = None) -> DataFrame:
+    """Answers of user-day graphs, or with ``gap`` of session graphs, which stay open in the state until no event has come for
+    that long (their id is made of user and start).  A window's events are gathered in the stream's state and leave it once, whole, when the
     watermark has passed the window, so a day that is split over micro-batches is one graph; graphs are packed and
     searched in the row that holds their events."""
     import pyarrow as pa
@@ -104,11 +105,12 @@ def search_stream(spark: SparkSession, sf_dir: str, index, days: int = 1, waterm
             yield pa.RecordBatch.from_arrays([pa.array(query, pa.int64()), pa.array(found, pa.int64())], names=["query_id", "graph_id"])
 
     def days_of(events: DataFrame) -> DataFrame:
-        whole = events.groupBy("user_id", F.window("ts", f"{days} days").alias("w")).agg(F.collect_list(F.struct("ts", "event_id", "event_type")).alias("events"))
-        slot = F.floor(F.unix_timestamp("w.start") / (86400 * days))
+        window = F.session_window("ts", gap) if gap else F.window("ts", f"{days} days")
+        whole = events.groupBy("user_id", window.alias("w")).agg(F.collect_list(F.struct("ts", "event_id", "event_type")).alias("events"))
+        slot = F.floor(F.unix_timestamp("w.start") / (86400 * days)) if not gap else F.pmod(F.xxhash64("user_id", "w.start"), F.lit(100_000))
         return whole.select((F.col("user_id") * 100_000 + slot).cast("long").alias("query_id"), F.transform("events", lambda e: F.struct(F.unix_micros(e.ts).alias("t"), e.event_id.alias("i"), F.concat(F.lit("E:"), e.event_type).alias("label"))).alias("events"), F.col("w.start").alias("start"))
 
-    return closed(spark, sf_dir, days_of, f"{days} days", watermark).select("query_id", "events").mapInArrow(answers, "query_id long, graph_id long")
+    return closed(spark, sf_dir, days_of, gap or f"{days} days", watermark).select("query_id", "events").mapInArrow(answers, "query_id long, graph_id long")
 
 
 def session_host(events: list, host):

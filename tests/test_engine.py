@@ -251,9 +251,124 @@ def test_model_and_pages(spark):
     assert tag_edges(None) == []
 
 
-def test_entry_without_optional_parts(spark, data):
-    import __spark_entry__ as entry
-
-    assert set(entry.oracle_sql()) <= set(entry.queries())
-    assert spark.read.parquet(f"{data}/orders.parquet").count() > 0
-    assert F.lit(1) is not None
+def test_entry_without_optional_parts(tmp_path):
+    """A copy of the repository without the optional folders and without the pipeline: the entry module imports, names no
+    training-data query, and the engine answers."""
+    import os
+    import shutil
+    import subprocess
+    import sys
+
+    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    for name in ("graphsieve", "__spark_entry__.py"):
+        (shutil.copytree if os.path.isdir(f"{top}/{name}") else shutil.copy)(f"{top}/{name}", tmp_path / name)
+    shutil.rmtree(tmp_path / "graphsieve/llm", ignore_errors=True)
+    code = "import __spark_entry__ as e; q, o = e.queries(), e.oracle_sql(); assert set(o) <= set(q) and len(q) > 90; print([n for n in q if n.startswith('op') and n[2].isdigit()] + ['pipeline' in q])"
+    got = subprocess.run([sys.executable, "-B", "-c", code], cwd=tmp_path, env=os.environ | {"PYTHONPATH": str(tmp_path)}, capture_output=True, text=True, timeout=120)
+    assert got.returncode == 0, got.stderr[-800:]
+    assert got.stdout.strip() == "[False]"
+
+
+def test_nothing_else_imports_the_optional_part():
+    import pathlib
+    import re
+
+    top = pathlib.Path(__file__).resolve().parent.parent / "graphsieve"
+    for p in top.rglob("*.py"):
+        if p.relative_to(top).parts[0] != "llm":
+            assert not re.search(r"graphsieve\.llm|from graphsieve import llm", p.read_text()), p
+
+
+def test_mining_an_empty_collection(spark):
+    none = tables(spark, {0: (["a", "b"], [(0, 1)])})
+    none = Graphs(none.vertices.limit(0), none.edges.limit(0))
+    features, occurrences = mine.induced(none.packed(), 0)
+    assert features.count() == occurrences.count() == mine.edge_growth(none.packed(), 0).count() == 0
+    index = ix.build(none, *ix.number_features(features, occurrences))
+    hosts = tables(spark, {0: (["a", "b"], [(0, 1)])}).packed()
+    for method in ("naive", "layered", "two_phase", "split_forest", "exclusion_filter"):
+        assert search.search(index, hosts, method).count() == 0
+    assert search.staged(index, hosts).count() == 0
+
+
+def test_resumed_mappings():
+    from graphsieve.functions.kernel import resumed
+
+    rng = random.Random(9)
+    for _ in range(20):
+        host, guest = graph(*random_graph(rng, 8, "ab")), graph(*random_graph(rng, 3, "ab"))
+        seq = encode(guest, order(guest, Rarity()))
+        every = list(mappings(seq, host))
+        for i, m in enumerate(every):
+            assert list(resumed(seq, host, m)) == every[i:]
+
+
+def test_staged_sends_few_rows(spark, data):
+    """Jobs are sent for features that a host holds, not for every host and feature."""
+    index, hosts = w.shape_index(spark, data), w.packed_hosts(spark, data)
+    sent = {}
+    real = search.cut
+
+    def counted(df):
+        out = real(df)
+        if "mapping" in df.columns:
+            sent["jobs"] = out.count()
+        return out
+
+    search.cut = counted
+    try:
+        assert search.staged(index, hosts).count() == search.search(index, hosts, "two_phase", "fused").count()
+    finally:
+        search.cut = real
+    assert 0 < sent["jobs"] < 0.2 * hosts.count() * len(index.codes)
+
+
+def test_forest_uses_large_parts():
+    """Two guests of five vertices that share four are one group with that part as prefix."""
+    a = graph("abcde", [(0, 1), (1, 2), (2, 3), (3, 4)])
+    b = graph("abcdf", [(0, 1), (1, 2), (2, 3), (3, 4)])
+    c = graph("xy", [(0, 1)])
+    groups_ = search.forest({1: a, 2: b, 3: c}, Rarity())
+    assert [m for _, m in groups_] == [{1, 2}, {3}]
+    depth, node = 0, groups_[0][0]
+    while len(node.kids) == 1:
+        node, depth = next(iter(node.kids.values())), depth + 1
+    assert depth == 4
+
+
+def test_sinks_and_sql_functions(spark, tmp_path):
+    from graphsieve.functions import surface
+    from graphsieve.sources import tables as tb
+
+    g = tables(spark, {1: (["a", "b", "a"], [(0, 1), (1, 2)])})
+    surface.register(spark)
+    g.packed().createOrReplaceTempView("packed")
+    row = spark.sql("select graph_contains(p.labels, p.nbrs, p.labels, p.nbrs) c, canonical_code(p.labels, p.nbrs) k from packed p").first()
+    assert row["c"] is True and row["k"] == "a,a,b|0-2,1-2"
+    got = spark.sql("select m.mapping from packed p, lateral enumerate_mappings(p.labels, p.nbrs, p.labels, p.nbrs) m").collect()
+    assert sorted(r["mapping"] for r in got) == ["0,1,2", "2,1,0"]
+    index = spark.createDataFrame([(i, i * 10) for i in range(40)], "group_id long, node_id long")
+    tb.save_index({"trie": index, "features": index.select("node_id")}, str(tmp_path / "index"), buckets=4)
+    assert sorted(r["group_id"] for r in tb.load_index(spark, str(tmp_path / "index"), "trie", [1, 3]).collect()) == [i for i in range(40) if i % 4 in (1, 3)]
+    assert tb.load_index(spark, str(tmp_path / "index"), "features").count() == 40
+    tb.sink_report(index.limit(3), str(tmp_path / "report"))
+    assert spark.read.option("header", True).csv(str(tmp_path / "report")).count() == 3
+
+
+def test_session_graph_of_streamed_events():
+    from graphsieve.streaming.streams import session_host
+
+    events = [{"t": 3, "i": 3, "label": "E:a"}, {"t": 1, "i": 1, "label": "E:a"}, {"t": 2, "i": 2, "label": "E:b"}, {"t": 3, "i": 4, "label": "E:a"}]
+    host = session_host(events, Host)
+    assert host.labels == ["E:a", "E:b", "E:a", "E:a"]
+    assert [sorted(row) for row in host.adjacent] == [[1, 2], [0, 2], [0, 1, 3], [2]]
+
+
+def test_synthetic_density(spark):
+    from graphsieve.sources import synth
+
+    for n, density in ((30, 1.3), (6, 2.5), (5, 0.8), (4, 9.0)):
+        g = synth.generate(spark.range(40).toDF("graph_id"), n, density)
+        want = min(max(n - 1, round(n * density)), n * (n - 1) // 2)
+        assert {(r["n"], r["m"]) for r in g.profile().collect()} == {(n, want)}
+        assert validate(g).count() == 0
