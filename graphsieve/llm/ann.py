@@ -1,11 +1,13 @@
 """Approximate nearest neighbours by multiprobe p-stable hashing.
 
 A table projects unit vectors on ``n_hashes`` Gaussian directions and cuts each line in slots of
-``width``; the slots together name a bucket.  A query visits, in each table, its own bucket and
+``width``; the slots together name a bucket.  The number of directions grows with the logarithm of the rows, so
+buckets do not grow in proportion to them.  A query visits, in each table, its own bucket and
 perturbed ones in the order of their estimated success: the chance that a neighbour at distance
 ``target_distance`` falls in a slot is a Gaussian integral, the chance of a bucket the product over
-the lines, and buckets are visited until the chances sum to ``success``.  Candidates of all tables are
-scored exactly and merged.
+the lines.  A heap yields buckets best first, and they are visited until the chances sum to ``success``.
+Candidates of all tables are scored exactly and merged.  A query that has met fewer than ``k`` rows (a small table, a
+vector far from all others) is scored against all rows of its length, in blocks.
 
 Buckets are joined in blocks: of more than ``block_rows`` rows (or ``block_queries`` queries) a bucket is
 dealt into several, each pair of blocks a task of bounded size, so a bucket of a third of all rows splits and
@@ -18,8 +20,8 @@ are not compared.  Recall is measured in tests and in the README.
 
 from __future__ import annotations
 
+import heapq
 from functools import lru_cache
-from itertools import product
 from math import erf
 
 import numpy as np
@@ -28,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from graphsieve.llm.util import slices
+from graphsieve.llm.util import checkpoint, slices
 from graphsieve.llm.vectors import by_length, cosines, matrix, norms, one_per_id, usable
 
 
@@ -56,18 +58,25 @@ def probes(projected: np.ndarray, width: float, distance: float, success: float,
     steps = np.arange(-reach, reach + 1)
     left = (home[:, None] + steps) * width - projected[:, None]
     chance = _PHI((left + width) / distance) - _PHI(left / distance)
-    grid = chance[0]
-    for c in chance[1:]:
-        grid = np.multiply.outer(grid, c)
-    flat = grid.ravel()
-    order = np.argsort(-flat, kind="stable")
-    n = int(np.searchsorted(np.cumsum(flat[order]), success)) + 1
-    at = np.stack(np.unravel_index(order[:n], grid.shape), axis=1)
-    return home + steps[at]
-
-
-def _rank(scores: list[tuple[float, int]], k: int) -> list[tuple[float, int]]:
-    return sorted(scores, key=lambda x: (-x[0], x[1]))[:k]
+    order = np.argsort(-chance, axis=1, kind="stable")
+    ranked = np.take_along_axis(chance, order, axis=1).tolist()
+    # each bucket is reached once: only directions from the last moved one on are moved further
+    n, top = len(ranked), tuple([0] * len(ranked))
+    heap, out, total = [(-float(np.prod([r[0] for r in ranked])), top, 0)], [], 0.0
+    while heap and total < success:
+        minus, at, last = heapq.heappop(heap)
+        out.append(at)
+        total -= minus
+        for j in range(last, n):
+            i = at[j]
+            if i + 1 < len(steps) and ranked[j][i + 1] > 0:
+                heapq.heappush(heap, (minus * ranked[j][i + 1] / ranked[j][i], (*at[:j], i + 1, *at[j + 1 :]), j))
+    return home + steps[order[np.arange(n), np.array(out)]]
+
+
+def hashes_for(rows: int) -> int:
+    """Directions of a table: three, and one more for every tenfold of rows beyond half a million."""
+    return 3 + max(0, int(np.ceil(np.log10(max(1, rows) / 500_000))))
 
 
 def nearest(
@@ -77,7 +86,7 @@ def nearest(
     id_col: str = "vec_id",
     vec_col: str = "embedding",
     n_tables: int = 2,
-    n_hashes: int = 3,
+    n_hashes: int | None = None,
     width: float = 1.5,
     target_distance: float = 1.15,
     success: float = 0.85,
@@ -88,7 +97,8 @@ def nearest(
     """``(query_id, rank, vec_id, score)``: the ``k`` nearest found of every row whose id is divisible by ``query_every``."""
     clean = one_per_id(vectors.select(id_col, vec_col), id_col, vec_col).select(F.col(id_col).alias("id"), F.col(vec_col).alias("v")).where(usable(F.col("v")))
     keyed = T.StructType([T.StructField("bucket", T.LongType()), T.StructField("id", T.LongType()), T.StructField("v", T.ArrayType(T.DoubleType()))])
-    family = (n_tables, n_hashes, width, seed)
+    clean = checkpoint(clean)
+    family = (n_tables, n_hashes or hashes_for(clean.count()), width, seed)
 
     def hashed(as_query: bool):
         def run(batches):
@@ -115,21 +125,6 @@ def nearest(
 
     index = clean.mapInArrow(hashed(False), keyed)
     asked = clean.where(F.col("id") % query_every == 0).mapInArrow(hashed(True), keyed)
-    n_index = index.groupBy("bucket").agg(F.ceil(F.count("*") / block_rows).alias("n_i"))
-    n_asked = asked.groupBy("bucket").agg(F.ceil(F.count("*") / block_queries).alias("n_q"))
-    deals = n_index.join(n_asked, "bucket")  # buckets with rows and queries
-    row_side = (
-        index.join(deals, "bucket")
-        .withColumn("i", F.pmod(F.xxhash64("id"), F.col("n_i")))
-        .withColumn("q", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n_q") - 1)))
-        .select("bucket", "i", "q", F.lit(False).alias("asks"), "id", "v")
-    )
-    query_side = (
-        asked.join(deals, "bucket")
-        .withColumn("q", F.pmod(F.xxhash64("id"), F.col("n_q")))
-        .withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n_i") - 1)))
-        .select("bucket", "i", "q", F.lit(True).alias("asks"), "id", "v")
-    )
     pair = T.StructType([T.StructField("score", T.DoubleType()), T.StructField("id", T.LongType())])
     found = T.StructType([T.StructField("query_id", T.LongType()), T.StructField("part", T.IntegerType()), T.StructField("best", T.ArrayType(pair))])
 
@@ -163,7 +158,33 @@ def nearest(
         return pa.table({"query_id": pa.array(out_q, pa.int64()), "part": pa.array([part] * len(out_q), pa.int32()), "best": pa.array(out_best, pa.list_(item))})
 
     top = lambda c: F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list(F.transform(c, lambda x: F.struct((-x.score).alias("minus"), x.id.alias("id"), x.score.alias("score"))))))), 1, k)
-    merged = row_side.unionByName(query_side).groupBy("bucket", "i", "q").applyInArrow(score, found)
-    partial = merged.groupBy("query_id", "part").agg(top(F.col("best")).alias("best"))
-    final = partial.groupBy("query_id").agg(F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list("best")))), 1, k).alias("best"))
+
+    def best_of(index: DataFrame, asked: DataFrame) -> DataFrame:
+        """``(query_id, best)`` from rows and queries ``(bucket, id, v)`` that meet in buckets."""
+        n_index = index.groupBy("bucket").agg(F.ceil(F.count("*") / block_rows).alias("n_i"))
+        n_asked = asked.groupBy("bucket").agg(F.ceil(F.count("*") / block_queries).alias("n_q"))
+        deals = n_index.join(n_asked, "bucket")  # buckets with rows and queries
+        row_side = (
+            index.join(deals, "bucket")
+            .withColumn("i", F.pmod(F.xxhash64("id"), F.col("n_i")))
+            .withColumn("q", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n_q") - 1)))
+            .select("bucket", "i", "q", F.lit(False).alias("asks"), "id", "v")
+        )
+        query_side = (
+            asked.join(deals, "bucket")
+            .withColumn("q", F.pmod(F.xxhash64("id"), F.col("n_q")))
+            .withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n_i") - 1)))
+            .select("bucket", "i", "q", F.lit(True).alias("asks"), "id", "v")
+        )
+        merged = row_side.unionByName(query_side).groupBy("bucket", "i", "q").applyInArrow(score, found)
+        partial = merged.groupBy("query_id", "part").agg(top(F.col("best")).alias("best"))
+        return partial.groupBy("query_id").agg(F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list("best")))), 1, k).alias("best"))
+
+    asking = clean.where(F.col("id") % query_every == 0)
+    final = checkpoint(best_of(index, asked))
+    enough = final.where(F.size("best") >= k).select(F.col("query_id").alias("id"))
+    short = checkpoint(asking.join(enough, "id", "left_anti"))
+    if not short.isEmpty():
+        by_size = lambda df: df.select(F.size("v").cast("long").alias("bucket"), "id", "v")
+        final = final.where(F.size("best") >= k).unionByName(best_of(by_size(clean), by_size(short)))
     return final.select("query_id", F.posexplode("best").alias("p", "b")).select("query_id", (F.col("p") + 1).cast("int").alias("rank"), F.col("b.id").alias("vec_id"), F.col("b.score").alias("score"))

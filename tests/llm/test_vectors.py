@@ -119,3 +119,29 @@ def test_pivots_prune(spark, data):
         left, right = at[home[at]], at
         compared += sum(s.size for *_, s in vector_dedup.local_compare(x[r[left]], x[r[right]], far[left], far[right], 0.2)) if len(left) else 0
     assert compared < 0.35 * len(x) ** 2
+
+
+def test_small_tables_are_whole(spark):
+    """With the production parameters a query finds all rows where there are fewer than five, however far."""
+    rng = np.random.default_rng(3)
+    rows = [(i, [float(v) for v in rng.normal(size=48)], 0, "x") for i in (0, 1, 2, 3)] + [(50, [1.0, 2.0], 0, "x"), (100, [-1.0, -2.0], 0, "x"), (150, [3.0], 0, "x")]
+    got = {}
+    for r in nearest(spark.createDataFrame(rows, SCHEMA)).collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"]))
+    assert {q: sorted(v for _, v in got[q]) for q in got} == {0: [1, 2, 3], 50: [100], 100: [50]}
+    assert all([n for n, _ in sorted(v)] == list(range(1, len(v) + 1)) for v in got.values())
+
+
+def test_probe_order():
+    """Buckets come once each, likeliest first, until their chances reach the wanted sum."""
+    from graphsieve.llm import ann
+
+    rng = np.random.default_rng(1)
+    for dims in (1, 3, 5):
+        p = rng.normal(size=dims) * 2
+        got = ann.probes(p, 1.5, 1.15, 0.85)
+        left = got * 1.5 - p
+        chance = np.prod(ann._PHI((left + 1.5) / 1.15) - ann._PHI(left / 1.15), axis=1)
+        assert len({tuple(x) for x in got.tolist()}) == len(got) and (np.diff(chance) < 1e-12).all()
+        assert chance.sum() >= 0.85 > chance[:-1].sum()
+    assert [ann.hashes_for(n) for n in (0, 10**5, 10**6, 10**9)] == [3, 3, 4, 7]
