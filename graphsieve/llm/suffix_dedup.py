@@ -7,7 +7,8 @@ windows have their anchor at the same offset, so nothing is lost.
 1. Each anchor is sent once with the hash of its first bytes and the hash of everything that its windows
    cover.  In sorted order an equal neighbour means that all its windows were seen before; these ranges are
    done, and each distinct surrounding goes on only if its anchor string has several.  Each task first
-   settles its own repeats, so a passage in a third of all texts is small before it is shuffled.
+   settles its own repeats, so a passage in a third of all texts is small before it is shuffled.  Equality of whole
+   surroundings is that of two 64-bit hashes.
 2. The suffixes at the anchors left (``length`` bytes, with what stands before them) are sorted by each task
    and sent as front-coded runs.  A receiver merges its runs with a loser tree that carries the common
    prefix with the last suffix put out, so known prefixes are never compared again and the merge yields the
@@ -34,7 +35,7 @@ from pyspark.sql import types as T
 
 from graphsieve.llm.anchors import Hasher, K, find
 from graphsieve.llm.shingles import mix
-from graphsieve.llm.util import slices, stored, tidy_worker
+from graphsieve.llm.util import discard, slices, stored, tidy_worker
 
 _BUFFER = 15 << 17
 _LONGS = lambda *names: T.StructType([T.StructField(n, T.LongType()) for n in names])
@@ -89,8 +90,22 @@ def _loads(ids: list, raws: list[bytes], length: int, buffer: int):
         yield load
 
 
-def _settle(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Ranges of whole repeats, and the distinct surroundings of anchor strings that have several."""
+def _frequent_anchors(docs: DataFrame, length: int, share: int = 64, least: int = 64) -> list[int]:
+    """Anchor strings with at least a 500th of the anchors in every ``share``-th document by hash (so at most 500).  Only the
+    way rows are dealt to tasks depends on them, as range partitioning depends on its sample; results do not."""
+    some = _anchor_rows(docs.where(F.pmod(F.xxhash64("doc", F.lit(11)), F.lit(share)) == 0), length).groupBy("key").agg(F.count("*").alias("m"))
+    some = stored(some)
+    total = some.agg(F.sum("m")).first()[0] or 0
+    found = [r["key"] for r in some.where(F.col("m") >= max(least, total / 500)).collect()]
+    discard(some)
+    return found
+
+
+def _settle(rows: DataFrame, frequent: list[int]) -> tuple[DataFrame, DataFrame]:
+    """Ranges of whole repeats, and the distinct surroundings of anchor strings that have several.
+
+    Rows are dealt by anchor string; those of ``frequent`` strings by their surrounding as well, and then each distinct one goes
+    on; rows that a task has already settled are repeats wherever they go, so they are dealt by document."""
     names = ["settled", "key", "doc", "at", "first", "last"]
 
     def run(batches):
@@ -126,6 +141,8 @@ def _settle(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
             open_key = held[4] if held else None  # a key that already has a sent surrounding
             if open_key is not None:
                 several |= k == open_key
+            if frequent:
+                several |= np.isin(k, frequent)
             out = [np.concatenate([s, r]) for s, r in zip(sent, [np.zeros(several.sum(), np.int64), *[c[several] for c in rows_]])]
             if len(out[0]):
                 yield pa.RecordBatch.from_arrays([pa.array(c.astype(np.int64)) for c in out], names=names)
@@ -139,7 +156,11 @@ def _settle(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
                 open_key, waiting = (open_key if open_key == last_key else None), None
             held = (key[-1], ctx[-1], doc[-1], at[-1], open_key, waiting)
 
-    done = stored(rows.repartition("key").sortWithinPartitions("key", "ctx", F.shiftright("place", 62), "doc", "place").mapInArrow(run, _LONGS(*names)))
+    dealt = F.xxhash64("key")
+    if frequent:
+        dealt = F.when(F.col("key").isin(frequent), F.xxhash64("key", "ctx")).otherwise(dealt)
+    dealt = F.when(F.shiftright("place", 62) == 1, F.xxhash64("doc")).otherwise(dealt)
+    done = stored(rows.repartition(dealt).sortWithinPartitions("key", "ctx", F.shiftright("place", 62), "doc", "place").mapInArrow(run, _LONGS(*names)))
     return done.where("settled = 1"), done.where("settled = 0")
 
 
@@ -324,7 +345,7 @@ def removed_ranges(docs: DataFrame, length: int = 100, group_max: int = 16_384,
     if not K < length < 250:
         raise ValueError("length must lie between the anchor's bytes and 250")
     rows = docs.where("doc is not null")
-    whole, reps = _settle(_anchor_rows(rows, length))
+    whole, reps = _settle(_anchor_rows(rows, length), _frequent_anchors(rows, length))
     n = reps.count()
     parts = max(1, n // part_rows)
     counted = reps.groupBy("key").agg(F.count("*").alias("m")).where(F.col("m") > group_max).select(F.col("key").alias("hot_key"))

@@ -88,3 +88,41 @@ def test_merge_keeps_prefixes():
         assert [g[1][0] for g in got] == sorted(r[0] for x in runs for r in x)
         for a, b in zip(got, got[1:]):
             assert b[0] == common(a[1][0], b[1][0], 0)
+
+
+@pytest.mark.parametrize("seed,group", [(5, 16_384), (6, 3)])
+def test_frequent_anchors_are_dealt_apart(spark, monkeypatch, seed, group):
+    """With nearly every anchor string counted as frequent the result is the same."""
+    monkeypatch.setattr(suffix_dedup._frequent_anchors, "__defaults__", (1, 2))
+    monkeypatch.setattr(suffix_dedup.removed_ranges, "__defaults__", (100, group, 60))
+    rows = corpus(seed)
+    df = spark.createDataFrame([(d, t, "x", 0) for d, t in rows] + [(rows[8][0], rows[8][1], "y", 0)] * 2, SCHEMA).repartition(5)
+    plain = df.selectExpr("doc_id doc", "text")
+    assert suffix_dedup._frequent_anchors(plain, 100)
+    got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in dedup_digest(df).collect()}
+    assert got == brute(rows)
+
+
+def test_merge_finds_repeats_of_given_documents(spark, data):
+    """The merge of suffix runs is what finds the repeats whose whole surroundings differ."""
+    rows = spark.read.parquet(f"{data}/documents.parquet").selectExpr("doc_id doc", "text")
+    made = []
+    real = suffix_dedup._spread
+
+    def kept(texts, length):
+        made.append(real(texts, length))
+        return made[0]
+
+    suffix_dedup._spread = kept
+    try:
+        suffix_dedup.removed_ranges(rows)
+    finally:
+        suffix_dedup._spread = real
+    found = 0
+    parts = {}
+    for r in made[0].where("part >= 0").collect():
+        parts.setdefault(r["part"], []).append(bytes(r["blob"]))
+    for blobs in parts.values():
+        got = list(merge_runs(blobs))
+        found += len(suffix_dedup.repeated_windows([row for _, row in got], suffix_dedup.np.array([n for n, _ in got]), 100))
+    assert found > 0
