@@ -437,7 +437,7 @@ def _one_text_each(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return rows.join(again, "doc", "left_anti").unionByName(smallest)
 
 
-def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 2048, task_rows: int = 5_000, turns: int = 2) -> DataFrame:
+def jaccard_components(docs: DataFrame, percent: int = 75, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 1024, task_rows: int = 1_500, turns: int = 2) -> DataFrame:
     """``(id, n_shingles, component_id)``: a row for each id, and one for each row without an id.  ``turns``: rounds of
     trees that propose forests before the one that proposes every pair left."""
     rows, spent = _one_text_each(docs, id_col, text_col), []
