@@ -34,7 +34,8 @@ class Graphs:
     spec: GraphSpec = GraphSpec()
 
     def packed(self) -> DataFrame:
-        """``(graph_id, labels, nbrs)``; one row per graph, grouped on the graph alone."""
+        """``(graph_id, labels, nbrs)``; one row per graph.  Rows are dealt by graph once; vertices and then graphs are gathered
+        where they are."""
         code = F.col("elabel") if self.spec.edge_labelled else F.lit(0)
         e = self.edges.where("src <> dst")
         if self.spec.directed:
@@ -43,12 +44,9 @@ class Graphs:
             out = back = code.cast("int")
         both = e.select("graph_id", F.explode(F.array(F.struct(F.col("src").alias("v"), F.col("dst").alias("to"), out.alias("code")), F.struct(F.col("dst").alias("v"), F.col("src").alias("to"), back.alias("code")))).alias("x"))
         rows = self.vertices.select("graph_id", F.col("vid").alias("v"), "label", F.lit(None).cast(NEIGHBOUR).alias("x")).unionByName(both.select("graph_id", "x.v", F.lit(None).cast("string").alias("label"), F.struct("x.to", "x.code").alias("x")))
-        got = rows.groupBy("graph_id").agg(F.collect_set(F.when(F.col("label").isNotNull(), F.struct("v", "label"))).alias("vs"), F.collect_set(F.when(F.col("x").isNotNull(), F.struct("v", "x"))).alias("es"))
-        return got.where(F.size("vs") > 0).select(
-            "graph_id",
-            F.transform(F.array_sort("vs"), lambda s: s.label).alias("labels"),
-            F.transform(F.array_sort("vs"), lambda s: F.array_sort(F.transform(F.filter("es", lambda e: e.v == s.v), lambda e: e.x))).alias("nbrs"),
-        )
+        each = rows.repartition("graph_id").groupBy("graph_id", "v").agg(F.max("label").alias("label"), F.array_sort(F.collect_set("x")).alias("row")).where("label is not null")
+        got = each.groupBy("graph_id").agg(F.array_sort(F.collect_list(F.struct("v", "label", "row"))).alias("vs"))
+        return got.select("graph_id", F.transform("vs", lambda s: s.label).alias("labels"), F.transform("vs", lambda s: s.row).alias("nbrs"))
 
     def keep(self, ids: DataFrame) -> "Graphs":
         """The graphs whose ``graph_id`` is in ``ids``."""

@@ -349,14 +349,20 @@ def query_log_features(log: DataFrame, index: Index, k: int = 16) -> list[int]:
     """Features that rule out most ``(log host, guest)`` pairs not ruled out yet, at most ``k``.  Every log row is searched
     once; hosts that miss the same features share a row, and each pick is one aggregation over these rows."""
     local = index.local()
-    own = {f: encode(g := from_code(c), order(g, index.rare)) for f, c in local.mined.items()}
+    own, every = Trie(), set(local.mined)
+    for f, c in sorted(local.mined.items()):
+        own.add(encode(g := from_code(c), order(g, index.rare)), f)
     bit = {g: 1 << i for i, g in enumerate(sorted(set().union(*local.lists.values())))} if local.lists else {}
-    masks = {f: sum(bit[g] for g in local.lists[f]) for f in own}
+    masks = {f: sum(bit[g] for g in local.lists.get(f, ())) for f in every}
 
     def misses(batches):
         for batch in batches:
-            hosts = (Host(labels, nbrs) for labels, nbrs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()))
-            yield pa.RecordBatch.from_arrays([pa.array([[f for f, s in own.items() if not contains(s, h)] for h in hosts], pa.list_(pa.int64()))], names=["missed"])
+            rows = []
+            for labels, nbrs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                there: set[int] = set()
+                search_trie(own, Host(labels, nbrs), (), set(every), there)
+                rows.append(sorted(every - there))
+            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.list_(pa.int64()))], names=["missed"])
 
     missed = cut(log.select("labels", "nbrs").mapInArrow(misses, "missed array<bigint>").groupBy("missed").agg(F.count("*").alias("n")))
     picks: list[int] = []
