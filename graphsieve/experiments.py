@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from graphsieve.functions.kernel import Host, Trie, contains, mappings, search_trie
 from graphsieve.functions.sequence import Rarity
-from graphsieve.model import Graphs
+from graphsieve.model import Graphs, GraphSpec
 from graphsieve.operators import catalogue as cat
 from graphsieve.operators import cover as covers
 from graphsieve.operators import prune
@@ -169,6 +169,27 @@ def label_histogram(spark, d):
     return h.select("graph_id", F.explode("histogram").alias("label", "n"))
 
 
+# ---- directed graphs ----
+def directed_sessions(spark, d):
+    """Directed patterns of one and two edges, searched in weekly sessions whose edges go forward in time; answers of one edge
+    by the labels of its two ends, for three methods that must agree."""
+    spec = GraphSpec(directed=True)
+    family = w.kept(spark, d, "graphs-directed-session", lambda: w.fixed(builders.session_graph(spark, d, spec=spec)))
+    index, packed = w.family_index(spark, d, "directed-session", family, lo=0.0, hi=1.0, max_edges=2)
+    v = w.cut(w.pattern_vertices(index))
+    out = None
+    for m in ("layered", "two_phase", "split_forest"):
+        got = search.search(index, packed, m, "fused").join(v, "graph_id").groupBy("source", "target").agg(F.count("*").alias("hosts")).withColumn("method", F.lit(m))
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+DIRECTED = """with s as (select event_id, ts, event_type t, user_id * 100000 + cast(floor(epoch(ts) / 604800) as bigint) g from events),
+ l as (select *, lag(t) over (partition by g order by ts, event_id) p from s),
+ ed as (select distinct g, p a, t b from l where p is not null union select g, t, t from s group by g, t having count(*) > 1)
+ select 'E:' || a as "source", 'E:' || b as target, count(distinct g) hosts, m as "method" from ed, (values ('layered'), ('two_phase'), ('split_forest')) x(m) group by a, b, m"""
+
+
 # ---- experiments ----
 def _database(spark, d) -> Graphs:
     return ex.mined_pool(spark, d, "orders", w.hosts(spark, d))[0]
@@ -279,6 +300,7 @@ def queries(lines: str, order_v: str, order_e: str, shapes: str) -> list[tuple]:
         ("shared_suffix_nodes", suffix_nodes, None),
         ("trie_paths", trie_paths, None),
         ("label_histogram", label_histogram, f"with {lines}, {order_v} select graph_id, label, count(*) n from v group by 1, 2"),
+        ("contain_directed_sessions", directed_sessions, DIRECTED),
         ("pool_contain", pool_contain, None),
         ("pool_buckets", pool_buckets, None),
         ("pool_speedup", pool_speedup, None),

@@ -9,9 +9,9 @@ from graphsieve.functions.kernel import Host
 
 
 @lru_cache(maxsize=200_000)
-def canonical(labels: tuple, edges: tuple) -> str:
+def canonical(labels: tuple, edges: tuple, directed: bool = False) -> str:
     """The least text among the orders that sort vertices by (label, degree); ``edges``: ``(a, b, code)``.  Text:
-    labels joined by ``,``, then ``|``, then edges ``a-b`` (with ``:code`` if not 0) joined by ``,``."""
+    labels joined by ``,``, then ``|`` (``|>`` for directed graphs), then edges ``a-b`` (with ``:code`` if not 0) joined by ``,``."""
     n = len(labels)
     degree = [0] * n
     for a, b, _ in edges:
@@ -23,29 +23,29 @@ def canonical(labels: tuple, edges: tuple) -> str:
     best = None
     for parts in product(*(permutations(classes[k]) for k in sorted(classes))):
         at = {v: i for i, v in enumerate(v for p in parts for v in p)}
-        got = sorted((min(at[a], at[b]), max(at[a], at[b]), c) for a, b, c in edges)
+        got = sorted((at[a], at[b], c) if at[a] < at[b] else (at[b], at[a], c ^ 1 if directed else c) for a, b, c in edges)
         if best is None or got < best:
             best = got
     names = [k[0] for k in sorted(classes) for _ in classes[k]]
-    return ",".join(names) + "|" + ",".join(f"{a}-{b}" + (f":{c}" if c else "") for a, b, c in best or [])
+    return ",".join(names) + ("|>" if directed else "|") + ",".join(f"{a}-{b}" + (f":{c}" if c else "") for a, b, c in best or [])
 
 
 def from_code(code: str) -> Host:
     names, _, edges = code.partition("|")
-    labels = names.split(",")
+    labels, directed = names.split(","), edges.startswith(">")
     nbrs: list[list] = [[] for _ in labels]
-    for e in filter(None, edges.split(",")):
+    for e in filter(None, edges.removeprefix(">").split(",")):
         ends, _, c = e.partition(":")
         a, b = map(int, ends.split("-"))
         nbrs[a].append((b, int(c or 0)))
-        nbrs[b].append((a, int(c or 0)))
-    return Host(labels, nbrs)
+        nbrs[b].append((a, int(c or 0) ^ 1 if directed else int(c or 0)))
+    return Host(labels, nbrs, directed)
 
 
 def induced_code(graph: Host, vertices: tuple) -> str:
     at = {v: i for i, v in enumerate(vertices)}
     edges = tuple((at[u], at[v], c) for u in vertices for v, c in graph.adjacent[u].items() if v in at and u < v)
-    return canonical(tuple(graph.labels[v] for v in vertices), edges)
+    return canonical(tuple(graph.labels[v] for v in vertices), edges, graph.directed)
 
 
 def connected_subsets(graph: Host, size: int, below: set | None = None) -> set[tuple]:

@@ -11,12 +11,14 @@ from collections.abc import Iterator
 
 
 class Host:
-    """A graph to search in."""
+    """A graph to search in.  In a directed one a neighbour's code is even where the edge goes out and odd where it comes in,
+    and two vertices have an edge in one direction at most."""
 
-    __slots__ = ("labels", "adjacent", "by_label", "steps")
+    __slots__ = ("labels", "adjacent", "by_label", "steps", "directed")
 
-    def __init__(self, labels: list, nbrs: list):
+    def __init__(self, labels: list, nbrs: list, directed: bool = False):
         self.labels = labels
+        self.directed = directed
         self.adjacent = [dict((x["to"], x["code"]) if isinstance(x, dict) else (x[0], x[1]) for x in row) for row in nbrs]
         self.by_label: dict = {}
         for v, lab in enumerate(labels):

@@ -76,7 +76,7 @@ def decode(sequence: tuple, directed: bool = False) -> Host:
         for p, c in ([(parent, code)] if parent >= 0 else []) + list(back):
             nbrs[i].append((p, c))
             nbrs[p].append((i, c ^ 1 if directed else c))
-    return Host([e[0] for e in sequence], nbrs)
+    return Host([e[0] for e in sequence], nbrs, directed)
 
 
 def as_text(sequence: tuple) -> str:

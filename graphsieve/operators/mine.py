@@ -18,14 +18,14 @@ from graphsieve.plans.lineage import cut
 CODES = T.StructType([T.StructField("code", T.StringType()), T.StructField("graph_id", T.LongType())])
 
 
-def graph_codes(packed: DataFrame, codes_of) -> DataFrame:
+def graph_codes(packed: DataFrame, codes_of, directed: bool = False) -> DataFrame:
     """``(code, graph_id)``: the distinct codes that ``codes_of(host)`` finds in each graph."""
 
     def run(batches):
         for batch in batches:
             code, graph = [], []
             for g, labels, nbrs in zip(*(batch.column(i).to_pylist() for i in range(3))):
-                found = codes_of(Host(labels, nbrs))
+                found = codes_of(Host(labels, nbrs, directed))
                 code += found
                 graph += [g] * len(found)
             yield pa.RecordBatch.from_arrays([pa.array(code, pa.string()), pa.array(graph, pa.int64())], names=["code", "graph_id"])
@@ -38,7 +38,7 @@ def support(occurrences: DataFrame) -> DataFrame:
     return occurrences.groupBy("code").agg(F.count("*").alias("support"))
 
 
-def induced(packed: DataFrame, n_graphs: int, min_support: float = 0.01, max_vertices: int = 3, min_owners: int = 1, gamma: float = 1.0, max_codes: int = 100_000) -> tuple[DataFrame, DataFrame]:
+def induced(packed: DataFrame, n_graphs: int, min_support: float = 0.01, max_vertices: int = 3, min_owners: int = 1, gamma: float = 1.0, max_codes: int = 100_000, directed: bool = False) -> tuple[DataFrame, DataFrame]:
     """``feature(code, size, edges, support)`` and ``occurrence(code, graph_id)`` of frequent connected induced parts
     of at least two vertices.  ``gamma`` above 1 keeps a part only if the parts inside it leave that many times its
     own graphs."""
@@ -51,7 +51,7 @@ def induced(packed: DataFrame, n_graphs: int, min_support: float = 0.01, max_ver
         def codes_of(host, size=size, below=below):
             return sorted({induced_code(host, s) for s in connected_subsets(host, size, below)})
 
-        found = graph_codes(packed, codes_of)
+        found = graph_codes(packed, codes_of, directed)
         kept = support(found).where(F.col("support") >= least).select("code")
         survivors = [r["code"] for r in kept.limit(max_codes + 1).collect()]
         if len(survivors) > max_codes:
@@ -112,10 +112,10 @@ def edge_subsets(host: Host, n_edges: int, below: set | None = None) -> set[tupl
 def edge_code(host: Host, subset: tuple) -> str:
     ids = sorted({v for e in subset for v in e})
     at = {v: i for i, v in enumerate(ids)}
-    return canonical(tuple(host.labels[v] for v in ids), tuple((at[u], at[v], host.adjacent[u][v]) for u, v in subset))
+    return canonical(tuple(host.labels[v] for v in ids), tuple((at[u], at[v], host.adjacent[u][v]) for u, v in subset), host.directed)
 
 
-def edge_growth(packed: DataFrame, n_graphs: int, lo: float = 0.005, hi: float = 0.10, max_edges: int | None = 2, max_codes: int = 100_000) -> DataFrame:
+def edge_growth(packed: DataFrame, n_graphs: int, lo: float = 0.005, hi: float = 0.10, max_edges: int | None = 2, max_codes: int = 100_000, directed: bool = False) -> DataFrame:
     """``(code, edges, support)`` of connected patterns, not induced, whose share of graphs lies in ``[lo, hi]``, level by
     level: a pattern grows only from frequent ones, until no pattern is frequent or ``max_edges`` is reached (``None``: no
     limit)."""
@@ -126,7 +126,7 @@ def edge_growth(packed: DataFrame, n_graphs: int, lo: float = 0.005, hi: float =
         def codes_of(host, n_edges=n_edges, below=frequent):
             return sorted({edge_code(host, s) for s in edge_subsets(host, n_edges, below)})
 
-        level = cut(support(graph_codes(packed, codes_of)).where(F.col("support") >= lo * n_graphs).withColumn("edges", F.lit(n_edges)))
+        level = cut(support(graph_codes(packed, codes_of, directed)).where(F.col("support") >= lo * n_graphs).withColumn("edges", F.lit(n_edges)))
         out = level if out is None else out.unionByName(level)
         survivors = [r["code"] for r in level.select("code").limit(max_codes + 1).collect()]
         if len(survivors) > max_codes:

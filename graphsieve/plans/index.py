@@ -92,6 +92,7 @@ class Index:
     codes: dict[int, str] = field(default_factory=dict)  # of the features in the cover
     mined: dict[int, str] = field(default_factory=dict)  # of all mined features, for the filter baselines
     how: str = "rare"  # the order of sequences
+    directed: bool = False
 
     def local(self) -> "LocalIndex":
         rows = self.sequences.limit(MAX_LOCAL + 1).collect()
@@ -106,7 +107,7 @@ class Index:
         groups: dict[int, dict] = {}
         for r in rows:
             groups.setdefault(r["feature_id"], {})[r["graph_id"]] = (r["prefix"], from_rows(r["seq"]))
-        return LocalIndex(groups, lists, self.rare, self.codes, self.mined)
+        return LocalIndex(groups, lists, self.rare, self.codes, self.mined, self.directed)
 
 
 def number_features(features: DataFrame, occurrences: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -128,7 +129,7 @@ def build(guests: Graphs, features: DataFrame, occurrences: DataFrame, cost_mode
     used = {r["feature_id"] for r in cover.where("feature_id >= 0").select("feature_id").distinct().collect()}
     codes = {f: c for f, c in mined.items() if f in used}
     rare = rarity(guests)
-    return Index(features, occurrences, cover, cut(encode_guests(packed, cover, codes, rare, how)), rare, codes, mined, how)
+    return Index(features, occurrences, cover, cut(encode_guests(packed, cover, codes, rare, how)), rare, codes, mined, how, guests.spec.directed)
 
 
 def trie_nodes(sequences: DataFrame) -> DataFrame:
@@ -160,6 +161,7 @@ class LocalIndex:
     rare: Rarity
     codes: dict[int, str]
     mined: dict[int, str]
+    directed: bool = False
 
     def prefix(self, f: int) -> tuple:
         n, seq = next(iter(self.groups[f].values()))
@@ -270,4 +272,4 @@ def layered_trie(index: LocalIndex, hosts: dict[int, Host], multi_level: bool =
 
 
 def guest_hosts(index: LocalIndex) -> dict[int, Host]:
-    return {g: decode(s) for g, s in index.sequences().items()}
+    return {g: decode(s, index.directed) for g, s in index.sequences().items()}

@@ -292,7 +292,7 @@ def staged(index: Index, hosts: DataFrame, layered_: bool = False, block: int =
     )
     dealt = both.repartition("grp", "block", "salt").sortWithinPartitions("grp", "block", "salt", "kind", "id")
     answer = T.StructType([T.StructField("query_id", T.LongType()), T.StructField("graph_id", T.LongType())])
-    rare = index.rare
+    rare, directed = index.rare, index.directed
 
     def second(batches):
         at, members, tree, prefix = None, [], None, ()
@@ -305,7 +305,7 @@ def staged(index: Index, hosts: DataFrame, layered_: bool = False, block: int =
                     members.append((i, from_rows(seq), set(others or ())))
                     continue
                 if tree is None:
-                    tree = suffix_trie(prefix, members, rare, layered_)
+                    tree = suffix_trie(prefix, members, rare, layered_, directed)
                 own, host = set(others), Host(labels_, nbrs)
                 open_ = {g for g, _, need in members if need <= own}
                 if open_:
@@ -331,10 +331,10 @@ class FirstMappings(Sweep):
         super()._down(node, mapping)
 
 
-def suffix_trie(prefix: tuple, members: list[tuple], rare, share: bool) -> Trie:
+def suffix_trie(prefix: tuple, members: list[tuple], rare, share: bool, directed: bool = False) -> Trie:
     """Trie of what follows the prefix in ``members`` ``(graph, sequence, ...)``; ``share``: entries are chosen so that
     suffixes share them."""
-    tree, graphs = Trie(), {g: decode(s) for g, s, *_ in members}
+    tree, graphs = Trie(), {g: decode(s, directed) for g, s, *_ in members}
     images = {g: min(mappings(prefix, h, (), True)) for g, h in graphs.items()}
     if share and len(prefix) > 1:
         made = share_suffixes(prefix, {g: (h, list(images[g])) for g, h in graphs.items()}, rare)

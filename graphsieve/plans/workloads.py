@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsieve.functions.canon import from_code
-from graphsieve.model import Graphs
+from graphsieve.model import Graphs, GraphSpec
 from graphsieve.operators import mine
 from graphsieve.plans import index as ix
 from graphsieve.plans.lineage import cut
@@ -40,7 +40,7 @@ def shapes(spark: SparkSession, sf_dir: str, lines: int = 2) -> Graphs:
 
 def features_of(guests: Graphs, min_support: float = 0.01, max_vertices: int = 3, gamma: float = 1.0):
     packed = cut(guests.packed())
-    return ix.number_features(*mine.induced(packed, packed.count(), min_support, max_vertices, gamma=gamma))
+    return ix.number_features(*mine.induced(packed, packed.count(), min_support, max_vertices, gamma=gamma, directed=guests.spec.directed))
 
 
 def shape_index(spark: SparkSession, sf_dir: str, lines: int = 2, rule: str = "average", how: str = "rare") -> ix.Index:
@@ -54,8 +54,8 @@ def shape_index(spark: SparkSession, sf_dir: str, lines: int = 2, rule: str = "a
     return kept(spark, sf_dir, f"index{lines}{rule}{how}", make)
 
 
-def pattern_guests(spark: SparkSession, codes: DataFrame) -> Graphs:
-    """Mined patterns as guests; ``codes(code)``, ids by hash of the code."""
+def pattern_guests(spark: SparkSession, codes: DataFrame, spec: GraphSpec = GraphSpec()) -> Graphs:
+    """Mined patterns as guests; ``codes(code)``, ids by hash of the code.  Edge labels are not carried over."""
     schema = "graph_id long, vid int, label string, dst int"
 
     def run(batches):
@@ -67,11 +67,19 @@ def pattern_guests(spark: SparkSession, codes: DataFrame) -> Graphs:
                 g = from_code(code)
                 for v, lab in enumerate(g.labels):
                     rows.append((i, v, lab, -1))
-                    rows += [(i, v, None, u) for u in g.adjacent[v] if v < u]
+                    rows += [(i, v, None, u) for u, c in g.adjacent[v].items() if (c % 2 == 0 if g.directed else v < u)]
             yield pd.DataFrame(rows, columns=["graph_id", "vid", "label", "dst"])
 
     rows = cut(codes.select(F.abs(F.xxhash64("code")).alias("graph_id"), "code").mapInPandas(run, schema))
-    return Graphs(rows.where("label is not null").select("graph_id", "vid", "label"), rows.where("label is null").select("graph_id", F.col("vid").alias("src"), "dst", F.lit(0).alias("elabel")))
+    return Graphs(rows.where("label is not null").select("graph_id", "vid", "label"), rows.where("label is null").select("graph_id", F.col("vid").alias("src"), "dst", F.lit(0).alias("elabel")), spec)
+
+
+def pattern_vertices(index: ix.Index) -> DataFrame:
+    """``(graph_id, source, target)`` of the directed guests with one edge."""
+    two = index.sequences.where(F.size("seq") == 2)
+    first, second = F.expr("seq[0].label"), F.expr("seq[1].label")
+    inward = F.expr("seq[1].code % 2 = 1")  # the second vertex has the edge coming in
+    return two.select("graph_id", F.when(inward, first).otherwise(second).alias("source"), F.when(inward, second).otherwise(first).alias("target"))
 
 
 def family_index(spark: SparkSession, sf_dir: str, name: str, family: Graphs, lo: float = 0.005, hi: float = 0.9, max_edges: int = 3, min_support: float = 0.01) -> tuple[ix.Index, DataFrame]:
@@ -79,8 +87,8 @@ def family_index(spark: SparkSession, sf_dir: str, name: str, family: Graphs, lo
 
     def make():
         packed = cut(family.packed())
-        pool = mine.edge_growth(packed, packed.count(), lo, hi, max_edges)
-        guests = pattern_guests(spark, pool)
+        pool = mine.edge_growth(packed, packed.count(), lo, hi, max_edges, directed=family.spec.directed)
+        guests = pattern_guests(spark, pool, family.spec)
         f, o = features_of(guests, min_support)
         return ix.build(guests, f, o), packed
 

@@ -98,7 +98,7 @@ def order_shapes(spark: SparkSession, sf_dir: str, max_lines: int = 2, min_lines
     return order_graph(spark, sf_dir).keep(chosen.select("graph_id"))
 
 
-def session_graph(spark: SparkSession, sf_dir: str, days: int = 7) -> Graphs:
+def session_graph(spark: SparkSession, sf_dir: str, days: int = 7, spec: GraphSpec = GraphSpec()) -> Graphs:
     """Events of a user in a window of ``days``; edges to the previous event and to the previous one of its type."""
     e = scan(spark, sf_dir, "events", ["event_id", "ts", "user_id", "event_type"])
     slot = F.floor(F.unix_timestamp(F.col("ts").cast("timestamp")) / (86400 * days))
@@ -107,7 +107,7 @@ def session_graph(spark: SparkSession, sf_dir: str, days: int = 7) -> Graphs:
     e = e.withColumn("p", F.lag("event_id").over(w)).withColumn("q", F.lag("event_id").over(W.partitionBy("graph_id", "event_type").orderBy("ts", "event_id")))
     key = lambda c: F.lpad(F.col(c).cast("string"), 12, "0")
     edges = e.select("graph_id", key("event_id").alias("b"), F.explode(F.array_compact(F.array(F.col("p"), F.col("q")))).alias("x")).select("graph_id", key("x").alias("a"), "b").distinct()
-    return from_keys(e.select("graph_id", key("event_id").alias("vkey"), F.concat(F.lit("E:"), "event_type").alias("label")), edges)
+    return from_keys(e.select("graph_id", key("event_id").alias("vkey"), F.concat(F.lit("E:"), "event_type").alias("label")), edges, spec)
 
 
 def dialogue_graph(spark: SparkSession, sf_dir: str) -> Graphs:

@@ -372,3 +372,32 @@ def test_synthetic_density(spark):
         want = min(max(n - 1, round(n * density)), n * (n - 1) // 2)
         assert {(r["n"], r["m"]) for r in g.profile().collect()} == {(n, want)}
         assert validate(g).count() == 0
+
+
+def test_methods_agree_on_directed_graphs(spark):
+    from graphsieve.model import GraphSpec
+
+    rng = random.Random(21)
+
+    def one(n):
+        labels, edges = random_graph(rng, n, "ab")
+        return labels, [e if rng.random() < 0.5 else e[::-1] for e in edges]
+
+    def host(labels, edges):
+        nbrs = [[] for _ in labels]
+        for a, b in edges:
+            nbrs[a].append((b, 0))
+            nbrs[b].append((a, 1))
+        return Host(list(labels), nbrs, True)
+
+    guests, hosts = {i: one(rng.randrange(1, 5)) for i in range(30)}, {i: one(rng.randrange(2, 9)) for i in range(25)}
+    want = {(q, g) for q, h in hosts.items() for g, s in guests.items() if contains(encode(x := host(*s), order(x, Rarity())), host(*h))}
+    plain = {(q, g) for q, h in hosts.items() for g, s in guests.items() if contains(encode(x := graph(*s), order(x, Rarity())), graph(*h))}
+    assert want < plain  # direction matters
+    directed = lambda t: Graphs(t.vertices, t.edges, GraphSpec(directed=True))
+    gt, packed = directed(tables(spark, guests)), directed(tables(spark, hosts)).packed()
+    index = ix.build(gt, *w.features_of(gt, 0.05))
+    for method in search.METHODS:
+        assert {tuple(r) for r in search.search(index, packed, method, "fused").collect()} == want, method
+    for layered in (False, True):
+        assert {tuple(r) for r in search.staged(index, packed, layered).collect()} == want
