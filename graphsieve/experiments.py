@@ -109,6 +109,21 @@ def largest_first_orders(spark, d):
     return covers.gain(covers.largest_first(i.occurrences, costs), costs).select("feature_id", "members", "gain")
 
 
+def cost_models(spark, d):
+    """Groups, gain and search steps of covers by the three costs: vertices, edges, and steps measured on the hosts."""
+    from graphsieve.plans import measures
+
+    guests, h, out = w.shapes(spark, d), w.packed_hosts(spark, d), None
+    f, o = w.kept(spark, d, "features2", lambda: w.features_of(guests))
+    f = w.cut(ex.with_mean_steps(f, h, ix.rarity(guests)))
+    for model in ("vertices", "edges", "measured"):
+        i = ix.build(guests, f, o, model)
+        total = covers.gain(i.cover, covers.cost(f, model)).agg(F.sum("gain").alias("gain"), F.count("*").alias("groups"))
+        row = measures.totals(search.run(i, h, "two_phase")).select("answers", "steps").join(total, how="cross").withColumn("model", F.lit(model))  # one row each
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 # ---- what the phases leave ----
 def prefix_survivors(spark, d):
     """Features of the cover that each host holds, and those that it lacks."""
@@ -294,6 +309,7 @@ def queries(lines: str, order_v: str, order_e: str, shapes: str) -> list[tuple]:
         ("example_witness", witness, "select * from (values (true, '1', 1), (false, '1', 2)) x(witness, answers, candidates)"),
         ("cover_optimum_small", optimum_small, OPTIMUM),
         ("largest_first_cover_orders", largest_first_orders, None),
+        ("cover_cost_models", cost_models, None),
         ("prefix_survivors", prefix_survivors, None),
         ("excluded_pairs", excluded_pairs, None),
         ("retest_count", retest_count, None),

@@ -8,10 +8,13 @@ from __future__ import annotations
 
 from collections.abc import Iterable
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsieve.functions.canon import from_code
+from graphsieve.functions.kernel import Host, contains
+from graphsieve.functions.sequence import Rarity, encode, order
 from graphsieve.model import Graphs
 from graphsieve.operators import cover as covers
 from graphsieve.operators import mine
@@ -37,6 +40,29 @@ def mined_pool(spark: SparkSession, sf_dir: str, name: str, family: Graphs, lo:
     return w.kept(spark, sf_dir, f"pool-{name}-{lo}-{hi}-{max_edges}", make)
 
 
+def with_mean_steps(features: DataFrame, hosts: DataFrame, rare: Rarity) -> DataFrame:
+    """``features`` with ``mean_steps``, the mean label comparisons of a search for the feature over all hosts: the measured cost
+    of the cover.  Features are few by their minimum support; each batch of hosts sends one row per feature."""
+    own = {}
+    for r in features.select("feature_id", "code").collect():  # bounded by the miner's max_codes
+        g = from_code(r["code"])
+        own[r["feature_id"]] = encode(g, order(g, rare))
+
+    def run(batches):
+        for batch in batches:
+            total, n = dict.fromkeys(own, 0), 0
+            for labels, nbrs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                host, n = Host(labels, nbrs), n + 1
+                for f, s in own.items():
+                    before = host.steps
+                    contains(s, host)
+                    total[f] += host.steps - before
+            yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array(list(total.values()), pa.int64()), pa.array([n] * len(total), pa.int64())], names=["feature_id", "steps", "hosts"])
+
+    each = hosts.select("labels", "nbrs").mapInArrow(run, "feature_id long, steps long, hosts long").groupBy("feature_id").agg((F.sum("steps") / F.sum("hosts")).alias("mean_steps"))
+    return features.join(each, "feature_id")
+
+
 def sweep(databases: Iterable[tuple[dict, Graphs]], hosts: DataFrame, methods: tuple = METHODS, min_support: float = 0.01) -> DataFrame | None:
     """A row for each database and method: totals over the hosts, features, and the milliseconds of the build."""
     out = None

@@ -120,15 +120,38 @@ def dialogue_graph(spark: SparkSession, sf_dir: str) -> Graphs:
     return from_keys(c.select(F.col("graph_id").cast("long").alias("graph_id"), key("turn").alias("vkey"), F.concat(F.lit("R:"), "role").alias("label")), edges.withColumn("graph_id", F.col("graph_id").cast("long")))
 
 
-def similarity_edges(spark: SparkSession, sf_dir: str, threshold: float = 0.377) -> DataFrame:
-    """``(a, b)`` of vectors whose cosine reaches the threshold.  A theta join in blocks: the tables are dealt into a grid."""
-    v = scan(spark, sf_dir, "embeddings", ["vec_id", "embedding"]).where("embedding is not null")
-    norm = F.sqrt(F.aggregate("embedding", F.lit(0.0).cast("double"), lambda s, x: s + x.cast("double") * x.cast("double")))
-    v = v.select(F.col("vec_id").alias("id"), F.transform("embedding", lambda x: x.cast("double") / norm).alias("u"), F.pmod(F.xxhash64("vec_id"), F.lit(4)).alias("h"))
-    a = v.toDF("a", "ua", "ha").withColumn("hb", F.explode(F.array(*map(F.lit, range(4)))))
-    b = v.toDF("b", "ub", "hb").withColumn("ha", F.explode(F.array(*map(F.lit, range(4)))))
-    dot = F.aggregate(F.zip_with("ua", "ub", lambda x, y: x * y), F.lit(0.0).cast("double"), lambda s, x: s + x)
-    return a.join(b, [a.ha == b.ha, a.hb == b.hb]).where(F.col("a") < F.col("b")).where(dot >= threshold).select("a", "b")
+def similarity_edges(spark: SparkSession, sf_dir: str, threshold: float = 0.377, block_rows: int = 2048) -> DataFrame:
+    """``(a, b)`` of vectors whose cosine reaches the threshold.  At so low a threshold no bound rules out pairs, so it is a theta
+    join in blocks: as many blocks as keep ``block_rows`` rows each, every pair of blocks a task of bounded size with one
+    matrix product.  Null, zero and non-finite vectors have no edges; vectors of different lengths are not compared."""
+    import numpy as np
+    import pyarrow as pa
+
+    bad = F.exists("v", lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == F.lit(float("inf"))))
+    v = scan(spark, sf_dir, "embeddings", ["vec_id", "embedding"]).select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").cast("array<double>").alias("v"))
+    v = v.where(F.col("id").isNotNull() & F.col("v").isNotNull()).where(~F.coalesce(bad, F.lit(True)) & F.exists("v", lambda x: x != 0)).select("id", "v", F.size("v").alias("dim"))
+    blocks = max(1, -(-v.count() // block_rows))
+    v = v.withColumn("h", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
+    left = v.select("dim", F.col("h").alias("i"), F.explode(F.sequence(F.col("h"), F.lit(blocks - 1))).alias("j"), F.lit(True).alias("is_left"), "id", "v")
+    right = v.where("h > 0").select("dim", F.explode(F.sequence(F.lit(0), F.col("h") - 1)).alias("i"), F.col("h").alias("j"), F.lit(False).alias("is_left"), "id", "v")
+
+    def pairs(group: pa.Table) -> pa.Table:
+        group = group.combine_chunks()
+        ids, own = group["id"].to_numpy(), group["is_left"].to_numpy()
+        x = np.stack([np.asarray(u, float) for u in group["v"].to_pylist()])
+        x /= np.sqrt((x * x).sum(axis=1))[:, None]
+        l, r = np.nonzero(own)[0], np.nonzero(~own)[0] if group["i"][0].as_py() != group["j"][0].as_py() else np.nonzero(own)[0]
+        a, b = [], []
+        for lo in range(0, len(l), 512):
+            at, to = np.nonzero(x[l[lo : lo + 512]] @ x[r].T >= threshold)
+            p, q = ids[l[lo + at]], ids[r[to]]
+            keep = p != q if l is not r and len(r) and not own[r[0]] else p < q
+            a.append(np.minimum(p, q)[keep])
+            b.append(np.maximum(p, q)[keep])
+        none = np.zeros(0, np.int64)
+        return pa.table({"a": np.concatenate([none, *a]), "b": np.concatenate([none, *b])})
+
+    return left.unionByName(right).groupBy("dim", "i", "j").applyInArrow(pairs, "a long, b long")
 
 
 WORD_CLASS = "case when length(w) <= 2 then 'tiny' when length(w) <= 4 then 'short' when length(w) <= 7 then 'mid' else 'long' end"

@@ -401,3 +401,32 @@ def test_methods_agree_on_directed_graphs(spark):
         assert {tuple(r) for r in search.search(index, packed, method, "fused").collect()} == want, method
     for layered in (False, True):
         assert {tuple(r) for r in search.staged(index, packed, layered).collect()} == want
+
+
+def test_measured_cost(spark):
+    """Mean steps over the hosts are those of single searches, and the cover takes them as its cost."""
+    from graphsieve.plans import experiments as ex
+
+    rng = random.Random(31)
+    hosts = {i: random_graph(rng, 7, "ab") for i in range(9)}
+    gt = tables(spark, {i: random_graph(rng, 4, "ab") for i in range(8)})
+    f, o = w.features_of(gt, 0.2)
+    measured = w.cut(ex.with_mean_steps(f, tables(spark, hosts).packed(), Rarity()))
+    got = measured.collect()
+    assert len(got) == f.count() > 0
+    for r in got:
+        total = 0
+        for h in hosts.values():
+            host, g = graph(*h), from_code(r["code"])
+            contains(encode(g, order(g, Rarity())), host)
+            total += host.steps
+        assert abs(r["mean_steps"] - total / len(hosts)) < 2.0  # neighbours may stand in another order
+    costs_ = covers.cost(measured, "measured")
+    assert covers.greedy(o, costs_).select("graph_id").distinct().count() == o.select("graph_id").distinct().count()
+
+
+def test_similarity_blocks(spark, data):
+    from graphsieve.sources import builders
+
+    got = {tuple(r) for r in builders.similarity_edges(spark, data).collect()}
+    assert got == {tuple(r) for r in builders.similarity_edges(spark, data, block_rows=70).collect()} and all(a < b for a, b in got)
