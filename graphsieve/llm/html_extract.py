@@ -445,13 +445,21 @@ def sample_page(seed: int) -> tuple[str, set[str]]:
     return f"<!DOCTYPE html><html><head><title>{prose(4, False)}</title></head><body>{body}{close}", kept
 
 
+def unnamed(page: str, rng: random.Random) -> str:
+    """The page with class names and ids that say nothing, and half the time without the elements that name the main part."""
+    name = lambda: "".join(rng.choice("bcdfghklmnpqrstvwxz") for _ in range(rng.randrange(2, 8)))
+    page = re.sub(r'(class|id)="[^"]*"', lambda m: f'{m[1]}="{name()}"', page)
+    return re.sub(r"<(/?)(?:article|main|section)\b", r"<\1div", page) if rng.random() < 0.5 else page
+
+
 @lru_cache(maxsize=1)
 def trained(pages: int = 700, seed: int = 11) -> Forest:
-    """Trees fit on ``pages`` made pages.  A node is positive if its subtree holds main text."""
+    """Trees fit on ``pages`` made pages, every second one ``unnamed``, so that structure decides where names do not.  A node is
+    positive if its subtree holds main text."""
     xs, ys, ws = [], [], []
     for k in range(pages):
         page, kept = sample_page(seed * 100_003 + k)
-        nodes = parse(page)
+        nodes = parse(unnamed(page, random.Random(k)) if k % 2 else page)
         y = np.zeros(len(nodes))
         for i in range(len(nodes) - 1, -1, -1):
             if nodes[i].tag == "#text" and nodes[i].text in kept:

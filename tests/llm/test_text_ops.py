@@ -273,3 +273,36 @@ def test_repeated_rows(spark):
     pages = spark.createDataFrame([(1, "u", "<html><body><article><p>One two three four.</p></article></body></html>")] * 2 + [(2, "v", None)], "page_id long, url string, html string")
     rows = html_extract.extract_main_text(pages).collect()
     assert len(rows) == 3 and len({tuple(r) for r in rows if r["page_id"] == 1}) == 1 and [r["text"] for r in rows if r["page_id"] == 2] == [""]
+
+
+def other_page(seed):
+    """A page by another rule than the training pages: names that say nothing, other words, other parts."""
+    rng, kept = random.Random(seed), set()
+    vocabulary = "lorem ipsum dolor sit amet consetetur sadipscing elitr sed diam nonumy eirmod tempor invidunt ut labore".split()
+    name = lambda: "".join(rng.choice("bcdfghklmnpqrstvwxz") for _ in range(rng.randrange(2, 7)))
+
+    def text(n, good):
+        t = " ".join(rng.choice(vocabulary) for _ in range(n)).capitalize() + ("." if n > 5 else "") + f" k{rng.randrange(10**9)}"
+        if good:
+            kept.add(t)
+        return t
+
+    def wrap(inner, tag="div"):
+        return f'<{tag} class="{name()}">{inner}</{tag}>' if rng.random() < 0.7 else f"<{tag}>{inner}</{tag}>"
+
+    links = lambda: wrap("".join(f'<li><a href="#{i}">{text(rng.randrange(1, 4), False)}</a></li>' for i in range(rng.randrange(4, 10))), "ul")
+    top = wrap(links(), rng.choice(["nav", "div", "header"])) + (f"<form>{text(2, False)}<input><button>go</button></form>" if rng.random() < 0.5 else "")
+    main = f"<h1>{text(6, True)}</h1>" + "".join(f"<p>{text(rng.randrange(15, 60), True)}</p>" if rng.random() < 0.8 else f"<h2>{text(4, True)}</h2>" for _ in range(rng.randrange(4, 12)))
+    main = rng.choice(["<article>{}</article>", "<main>{}</main>", f'<div class="{name()}">{{}}</div>', f'<div id="{name()}"><div>{{}}</div></div>']).format(main)
+    side = wrap(f"<h3>{text(2, False)}</h3>" + links(), rng.choice(["aside", "div"]))
+    foot = rng.choice([f"<footer>{text(5, False)}</footer>", wrap(f"{text(4, False)} <a href='/'>{text(1, False)}</a> <a href='/'>{text(1, False)}</a>")])
+    return f"<html><body>{top}{main}{side}{foot}</body></html>", kept
+
+
+def test_html_of_another_generator():
+    model, right, wrong, missed = html_extract.trained(), 0, 0, 0
+    for k in range(150):
+        page, kept = other_page(k)
+        got = set(filter(None, html_extract.extract_batch(model, [page])[0].split("\n")))
+        right, wrong, missed = right + len(got & kept), wrong + len(got - kept), missed + len(kept - got)
+    assert wrong <= 0.02 * right and 2 * right / (2 * right + wrong + missed) >= 0.9
