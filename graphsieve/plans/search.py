@@ -7,6 +7,7 @@ plans keep guests distributed.  Every method returns the same answers; they diff
 
 from __future__ import annotations
 
+import heapq
 import time
 
 import pyarrow as pa
@@ -14,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from graphsieve.functions.canon import connected_subsets, from_code, induced_code
+from graphsieve.functions.canon import from_code, induced_code
 from graphsieve.functions.kernel import Host, Sweep, Trie, contains, mappings, resumed, search_trie
 from graphsieve.functions.sequence import decode, encode, order, with_prefix
 from graphsieve.plans.index import MAX_LOCAL, Index, LocalIndex, feature_sequences, from_rows, guest_hosts, layered_trie, share_suffixes
@@ -56,33 +57,35 @@ def exclusion_filter(index: LocalIndex, features: list[int] | None = None):
 def forest(graphs: dict[int, Host], rare) -> list[tuple[Trie, set[int]]]:
     """Tries of graphs grouped by common induced parts of any size, the largest part first (vertices, then uncovered graphs,
     then code).  Parts grow from parts that two graphs share, for a part of a shared part is shared."""
-    holds: dict[str, set] = {}
-    size, shared = 2, None
+    levels: list[dict[str, set]] = []
+    alive = {g: {(v,) for v in range(len(h.labels))} for g, h in graphs.items()}
     while True:
         level: dict[str, set] = {}
+        fresh: dict[int, dict] = {}
         for g, h in graphs.items():
-            if size <= len(h.labels):
-                for s in connected_subsets(h, size, shared):
-                    level.setdefault(induced_code(h, s), set()).add(g)
+            grown = {tuple(sorted((*s, v))) for s in alive[g] for u in s for v in h.adjacent[u] if v not in s}
+            fresh[g] = {s: induced_code(h, s) for s in grown}
+            for c in fresh[g].values():
+                level.setdefault(c, set()).add(g)
         level = {c: own for c, own in level.items() if len(own) >= 2}
         if not level:
             break
-        holds |= level
-        # single vertices are no parts here, so all of them lead on
-        shared = (shared or {induced_code(h, (v,)) for h in graphs.values() for v in range(len(h.labels))}) | set(level)
-        size += 1
+        levels.append(level)
+        alive = {g: {s for s, c in held.items() if c in level} for g, held in fresh.items()}
     left, out = set(graphs), []
-    sizes = {c: c.partition("|")[0].count(",") + 1 for c in holds}
-    for n in sorted(set(sizes.values()), reverse=True):
-        level = {c: holds[c] for c in holds if sizes[c] == n}
-        while True:
-            level = {c: own & left for c, own in level.items()}
-            level = {c: own for c, own in level.items() if len(own) >= 2}
-            if not level:
-                break
-            code = min(level, key=lambda c: (-len(level[c]), c))
+    for level in reversed(levels):
+        heap = [(-len(own & left), c) for c, own in level.items()]  # counts only fall, so a fresh count that holds is the best
+        heapq.heapify(heap)
+        while heap:
+            n, code = heapq.heappop(heap)
+            members = level[code] & left
+            if len(members) < 2:
+                continue
+            if len(members) != -n:
+                heapq.heappush(heap, (-len(members), code))
+                continue
             part = from_code(code)
-            prefix, members, trie = encode(part, order(part, rare)), level[code], Trie()
+            prefix, trie = encode(part, order(part, rare)), Trie()
             for g in sorted(members):
                 trie.add(with_prefix(prefix, graphs[g], rare), g)
             out.append((trie, members))

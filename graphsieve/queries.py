@@ -499,10 +499,20 @@ def customer_sweep(spark, d, h: DataFrame, sizes=range(1, 6), methods=ex.METHODS
     return ex.sweep((({"lines": k, "vertices": 2 * k + 1}, w.fixed(builders.order_shapes(spark, d, k, k))) for k in sizes), h, methods)
 
 
+def _packed_customers(spark, d) -> DataFrame:
+    return w.kept(spark, d, "packed-customers", lambda: w.cut(builders.customer_graph(spark, d).packed()))
+
+
 @query()
 def guest_size_sweep_customers(spark, d):
     """Guests of 3, 5, 7, 9 and 11 vertices in customer graphs."""
-    return customer_sweep(spark, d, w.kept(spark, d, "packed-customers", lambda: w.cut(builders.customer_graph(spark, d).packed())))
+    return customer_sweep(spark, d, _packed_customers(spark, d), methods=("layered", "two_phase", "exclusion_filter"))
+
+
+@query()
+def guest_size_sweep_forest(spark, d):
+    """The same by the split forest, whose common parts grow many with the size of the guests."""
+    return customer_sweep(spark, d, _packed_customers(spark, d), methods=("split_forest",))
 
 
 @query()
