@@ -77,16 +77,38 @@ def stored(df: DataFrame) -> DataFrame:
     df.sparkSession.sparkContext._jvm.System.gc()
     at = f"{shared_dir(df.sparkSession).rstrip('/')}/stored-{uuid.uuid4().hex}"
     df.write.parquet(at)
+    _STORED.append(at)
     return df.sparkSession.read.schema(df.schema).parquet(at)
 
 
+def _delete(spark: SparkSession, at: str) -> None:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(at)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def discard(df: DataFrame) -> None:
     """Delete the folder of a ``stored`` table that nothing reads any more."""
-    jvm, conf = df.sparkSession.sparkContext._jvm, df.sparkSession.sparkContext._jsc.hadoopConfiguration()
     for at in {name.rsplit("/", 1)[0] for name in df.inputFiles()}:
         if at.rsplit("/", 1)[-1].startswith("stored-"):
-            path = jvm.org.apache.hadoop.fs.Path(at)
-            path.getFileSystem(conf).delete(path, True)
+            _delete(df.sparkSession, at)
+
+
+#: Folders of this driver's stored tables, in order.
+_STORED: list[str] = []
+
+
+def stored_count() -> int:
+    return len(_STORED)
+
+
+def stored_alone(df: DataFrame, since: int) -> DataFrame:
+    """``stored``, and then the tables stored after the first ``since`` are deleted: for steps of one run that read nothing but the
+    result of the step before."""
+    out = stored(df)
+    for at in _STORED[since:-1]:
+        _delete(df.sparkSession, at)
+    del _STORED[since:-1]
+    return out
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
