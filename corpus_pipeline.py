@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from graphsieve.llm import jaccard, packing, quality, secrets, suffix_dedup
-from graphsieve.llm.util import stored, table, tokenizer_file
+from graphsieve.llm.util import stored_alone, stored_count, table, tokenizer_file
 
 
 def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -42,7 +42,7 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs, before = table(spark, sf_dir, "documents"), stored_count()
     for _, stage in STAGES[:-1]:
-        docs = stored(stage(spark, docs, sf_dir))
+        docs = stored_alone(stage(spark, docs, sf_dir), before)
     return STAGES[-1][1](spark, docs, sf_dir)
