@@ -29,6 +29,8 @@ from graphsieve.llm.util import LARGE_CACHES
 _NONE = np.int64(1) << 62
 _POS_BITS = 20
 _ROW_TREE_MAX = 64
+#: Characters split and looked up at once.
+_PIECE = 1 << 21
 
 
 def byte_alphabet() -> dict[int, str]:
@@ -255,6 +257,19 @@ def split_words(texts: list[str]) -> tuple[pa.Array, np.ndarray]:
     return words, np.diff(upto, prepend=0)
 
 
+def _pieces(text: str):
+    """The text in pieces of about ``_PIECE`` characters, cut before spaces; a run without any is one piece."""
+    at = 0
+    while len(text) - at > _PIECE:
+        cut = text.rfind(" ", at + 1, at + _PIECE)
+        cut = cut if cut > 0 else text.find(" ", at + _PIECE)
+        if cut < 0:
+            break
+        yield text[at:cut]
+        at = cut
+    yield text[at:]
+
+
 class Codec:
     """Encoder and decoder of one vocabulary file.  ``style`` is ``byte`` (byte-level, white space
     kept) or ``word`` (lower case, words end in a marker, white space dropped)."""
@@ -321,31 +336,31 @@ class Codec:
         return "".join(map(str.lower, text)) if "Σ" in text else text.lower()
 
     def encode_flat(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all texts one after another, and how many each has (style ``word``); null counts as empty."""
+        """Ids of all texts one after another, and how many each has (style ``word``); null counts as empty.  Long texts are
+        split at spaces, which no word crosses, and encoded piece by piece."""
         segments, mark = [], []  # what is encoded; the special id that follows it, or -1
         per_text = np.zeros(len(texts), np.int64)
         for i, text in enumerate(texts):
-            text, at = text or "", 0
+            text, at, ends = text or "", 0, []
             if self.special_re and any(m in text for m in self.marks):
-                for m in self.special_re.finditer(text):
-                    segments.append(self._normal(text[at : m.start()]))
-                    mark.append(self.special[m[0]])
-                    per_text[i] += 1
-                    at = m.end()
-            segments.append(self._normal(text[at:]))
-            mark.append(-1)
-            per_text[i] += 1
+                ends = [(m.start(), m.end(), self.special[m[0]]) for m in self.special_re.finditer(text)]
+            for stop, after, special in (*ends, (len(text), len(text), -1)):
+                pieces = list(_pieces(self._normal(text[at:stop])))
+                segments += pieces
+                mark += [-1] * (len(pieces) - 1) + [special]
+                per_text[i] += len(pieces)
+                at = after
         if not segments:
             return np.zeros(0, np.uint32), per_text
-        words, count = split_words(segments)
-        coded = words.dictionary_encode()
-        first, size, ids, place = self._places(coded.dictionary)
-        at = place[coded.indices.to_numpy()]
-        length = size[at]
-        out = ids[ranges(first[at], length)]
-        ends = np.concatenate([[0], np.cumsum(length)])
-        per_segment = np.diff(ends[np.cumsum(count)], prepend=0)
-        mark = np.array(mark)
+        outs, counts, lo, held = [], [], 0, 0
+        for hi, segment in enumerate(segments, 1):
+            held += len(segment)
+            if held >= _PIECE or hi == len(segments):
+                out, n = self._encode_segments(segments[lo:hi])
+                outs.append(out)
+                counts.append(n)
+                lo, held = hi, 0
+        out, per_segment, mark = np.concatenate(outs), np.concatenate(counts), np.array(mark)
         special = np.nonzero(mark >= 0)[0]
         if len(special):
             out = np.insert(out, np.cumsum(per_segment)[special], mark[special].astype(np.uint32))
@@ -353,6 +368,15 @@ class Codec:
         upto = np.concatenate([[0], np.cumsum(per_segment)])[np.concatenate([[0], np.cumsum(per_text)])]
         return out, np.diff(upto)
 
+    def _encode_segments(self, segments: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        words, count = split_words(segments)
+        coded = words.dictionary_encode()
+        first, size, ids, place = self._places(coded.dictionary)
+        at = place[coded.indices.to_numpy()]
+        length = size[at]
+        ends = np.concatenate([[0], np.cumsum(length)])
+        return ids[ranges(first[at], length)], np.diff(ends[np.cumsum(count)], prepend=0)
+
     def _places(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """``(first, size, ids, place)``: the ids of word ``i`` are ``size[p]`` from ``first[p]`` with ``p = place[i]``."""
         names = words.to_pylist()

@@ -306,3 +306,15 @@ def test_html_of_another_generator():
         got = set(filter(None, html_extract.extract_batch(model, [page])[0].split("\n")))
         right, wrong, missed = right + len(got & kept), wrong + len(got - kept), missed + len(kept - got)
     assert wrong <= 0.02 * right and 2 * right / (2 * right + wrong + missed) >= 0.9
+
+
+@pytest.mark.parametrize("piece", [7, 50, 1 << 21])
+def test_long_texts_in_pieces(monkeypatch, piece):
+    from graphsieve.llm import bpe
+
+    monkeypatch.setattr(bpe, "_PIECE", piece)
+    own, lib = Codec(tokenizer_file(WORD), "word"), tokenizers.Tokenizer.from_file(tokenizer_file(WORD))
+    texts = odd_texts() + ["It's 12 <|endoftext|> one's\tend " * 40, "x" * 900 + " y"]
+    ids, n = own.encode_flat(texts)
+    want = [lib.encode(t or "", add_special_tokens=False).ids for t in texts]
+    assert n.tolist() == [len(w) for w in want] and ids.tolist() == [i for w in want for i in w]
