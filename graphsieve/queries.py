@@ -411,12 +411,12 @@ def contain_directed(spark, d):
 AGREE = tuple(m for m in search.METHODS if m != "naive")
 
 
-@query(f"with {ANSWERS} select m as \"method\", count(*) answers, sum(query_id % 1000 * (graph_id % 1000)) mark from answer, (values {', '.join(f"('{m}')" for m in AGREE)}) x(m) group by 1")
+@query(f"with {ANSWERS} select m as \"method\", count(*) answers, sum(query_id % 1000 * (graph_id % 1000))::bigint mark from answer, (values {', '.join(f"('{m}')" for m in AGREE)}) x(m) group by 1")
 def methods_agree(spark, d):
     """Answers of every method, counted, with a sum over both ids."""
     i, h, out = w.shape_index(spark, d), w.packed_hosts(spark, d), None
     for m in AGREE:
-        got = search.search(i, h, m, "fused").agg(F.count("*").alias("answers"), F.sum(F.col("query_id") % 1000 * (F.col("graph_id") % 1000)).cast("decimal(38,0)").alias("mark")).withColumn("method", F.lit(m))
+        got = search.search(i, h, m, "fused").agg(F.count("*").alias("answers"), F.sum(F.col("query_id") % 1000 * (F.col("graph_id") % 1000)).alias("mark")).withColumn("method", F.lit(m))
         out = got if out is None else out.unionByName(got)
     return out
 
