@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -17,26 +17,27 @@ def _host(labels, nbrs) -> Host:
     return Host(list(labels), [[(x["to"], x["code"]) for x in row] for row in nbrs])
 
 
-@F.pandas_udf(T.BooleanType())
-def graph_contains(labels: pd.Series, nbrs: pd.Series, guest_labels: pd.Series, guest_nbrs: pd.Series) -> pd.Series:
+# Arrow arrays, not pandas: its conversion fails on neighbour lists of unequal length
+@F.arrow_udf(T.BooleanType())
+def graph_contains(labels: pa.Array, nbrs: pa.Array, guest_labels: pa.Array, guest_nbrs: pa.Array) -> pa.Array:
     """Whether the second packed graph occurs in the first."""
     out = []
-    for a, b, c, d in zip(labels, nbrs, guest_labels, guest_nbrs):
+    for a, b, c, d in zip(*(x.to_pylist() for x in (labels, nbrs, guest_labels, guest_nbrs))):
         g = _host(c, d)
         out.append(contains(encode(g, order(g, Rarity())), _host(a, b)))
-    return pd.Series(out)
+    return pa.array(out, pa.bool_())
 
 
-@F.pandas_udf(T.StringType())
-def canonical_code(labels: pd.Series, nbrs: pd.Series) -> pd.Series:
+@F.arrow_udf(T.StringType())
+def canonical_code(labels: pa.Array, nbrs: pa.Array) -> pa.Array:
     """Canonical text of a small packed graph."""
-    return pd.Series([induced_code(h, tuple(range(len(h.labels)))) for h in map(_host, labels, nbrs)])
+    return pa.array([induced_code(h, tuple(range(len(h.labels)))) for h in map(_host, labels.to_pylist(), nbrs.to_pylist())], pa.string())
 
 
-@F.pandas_udf(T.StringType())
-def growth_sequence(labels: pd.Series, nbrs: pd.Series) -> pd.Series:
+@F.arrow_udf(T.StringType())
+def growth_sequence(labels: pa.Array, nbrs: pa.Array) -> pa.Array:
     """Sequence of a packed graph in vertex order."""
-    return pd.Series([as_text(encode(h, order(h, Rarity(), "id"))) for h in map(_host, labels, nbrs)])
+    return pa.array([as_text(encode(h, order(h, Rarity(), "id"))) for h in map(_host, labels.to_pylist(), nbrs.to_pylist())], pa.string())
 
 
 PACKED_TYPE = T.StructType([T.StructField("labels", T.ArrayType(T.StringType())), T.StructField("nbrs", T.ArrayType(T.ArrayType(NEIGHBOUR)))])

@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsieve import experiments
-from graphsieve.functions.kernel import Host
-from graphsieve.functions.sequence import Rarity, as_text, encode, order
+from graphsieve.functions import surface
+from graphsieve.functions.sequence import as_text
 from graphsieve.model import Graphs, GraphSpec, validate
 from graphsieve.operators import catalogue as cat
 from graphsieve.operators import cover as covers
@@ -292,10 +292,7 @@ def running_gain(spark, d):
 @query(f"""with {LINES}, {SHAPES}, x as (select id, guest.pr, p, s, t, r, 1 + row_number() over (partition by id order by p) pos from guest join line on g = id)
  select id graph_id, 'O:' || pr || '/0/0;' || string_agg('P:' || t || '/1/0', ';' order by p) || ';' || string_agg('S:' || r || '/1/0+' || pos || '/0', ';' order by s) as seq from x group by id, pr""")
 def growth_sequences(spark, d):
-    # row by row: pandas conversion fails on neighbour lists of unequal length
-    host = lambda labels, nbrs: Host(list(labels), [[(x["to"], x["code"]) for x in row] for row in nbrs])
-    text = F.udf(lambda labels, nbrs: as_text(encode(h := host(labels, nbrs), order(h, Rarity(), "id"))))
-    return w.cut(w.shapes(spark, d).packed()).select("graph_id", text("labels", "nbrs").alias("seq"))
+    return w.cut(w.shapes(spark, d).packed()).select("graph_id", surface.growth_sequence("labels", "nbrs").alias("seq"))
 
 
 @query()
