@@ -2,6 +2,7 @@
 
 import os
 
+from graphsieve import queries
 from graphsieve.model import GraphSpec
 from graphsieve.plans import search
 from graphsieve.plans import workloads as w
@@ -38,3 +39,13 @@ def test_equal_hosts_share_a_search_and_all_have_answers(spark, data):
     pairs = {(r.query_id, r.graph_id) for r in search.search(index, copies, "layered", "fused").collect()}
     assert pairs == {(q + k * 10**9, g) for q, answers, _ in alone for g in answers for k in range(3)}
     assert pairs == {(r.query_id, r.graph_id) for r in search.staged(index, copies).collect()}
+
+
+def test_worked_examples_read_their_table(spark, data, tmp_path):
+    """Covers of a table that holds customers of two nations alone."""
+    for name in ("nation", "region"):
+        os.symlink(f"{data}/{name}.parquet", tmp_path / f"{name}.parquet")
+    spark.read.parquet(f"{data}/customer.parquet").where("c_nationkey in (3, 8)").write.parquet(str(tmp_path / "customer.parquet"))
+    assert {r.graph_id for r in queries.cover_example(spark, str(tmp_path)).collect()} <= {3, 8}
+    assert queries.cover_example_gains(spark, str(tmp_path)).count() in (1, 2)
+    assert all(r.at_least_half for r in queries.QUERIES["cover_optimum_small"](spark, str(tmp_path)).collect())
