@@ -49,3 +49,13 @@ def test_worked_examples_read_their_table(spark, data, tmp_path):
     assert {r.graph_id for r in queries.cover_example(spark, str(tmp_path)).collect()} <= {3, 8}
     assert queries.cover_example_gains(spark, str(tmp_path)).count() in (1, 2)
     assert all(r.at_least_half for r in queries.QUERIES["cover_optimum_small"](spark, str(tmp_path)).collect())
+
+
+def test_search_examples_read_their_table(spark, data):
+    """Mappings name the parts of an order, and every order is counted with witness lists and without."""
+    orders, parts = spark.read.parquet(f"{data}/orders.parquet").count(), {str(r.l_partkey) for r in spark.read.parquet(f"{data}/lineitem.parquet").select("l_partkey").collect()}
+    found = queries.QUERIES["example_backtracking"](spark, data).where("part = 'prefix'").collect()
+    assert len(found) > 1 and {r.mapping.split(",")[1][1:] for r in found} <= parts
+    rows = queries.QUERIES["example_witness"](spark, data).collect()
+    assert [sum(r.hosts for r in rows if r.witness == use) for use in (True, False)] == [orders, orders]
+    assert sum(r.candidates * r.hosts for r in rows if r.witness) < sum(r.candidates * r.hosts for r in rows if not r.witness)
