@@ -119,3 +119,49 @@ def test_totals_and_synthetic_edges_need_no_join_by_graph(spark):
     assert g.totals().first() == (50, 1500, 50 * 39)
     assert g.edges.select("graph_id", "src", "dst").distinct().count() == 50 * 39 and not g.edges.where("src >= dst").count()
     assert g.totals().first() == g.profile().agg(F.count("*"), F.sum("n"), F.sum("m")).first()
+
+
+def test_runs_are_searched_once_when_compared(spark):
+    """Steps are set against the cheapest run without a second search."""
+    from pyspark.sql import functions as F
+
+    from graphsieve.plans import measures
+
+    seen = spark.sparkContext.accumulator(0)
+
+    def run(batches):
+        for batch in batches:
+            seen.add(batch.num_rows)
+            yield batch
+
+    rows = spark.range(50).select(F.col("id").alias("query_id"), F.array("id").alias("answers"), F.lit(1).cast("long").alias("candidates"), F.col("id").alias("steps"), F.lit(1).cast("long").alias("ns"), F.lit(0).cast("long").alias("retests"))
+    made = {name: rows.where(F.col("query_id") % k == 0).mapInArrow(run, rows.schema) for name, k in (("all", 1), ("half", 2))}
+    got = {r.method: (r.hosts, r.steps, r.step_ratio) for r in measures.compare(made).collect()}
+    assert got == {"all": (50, 1225, 1225 / 600), "half": (25, 600, 1.0)} and seen.value == 75
+
+
+def test_missing_second_labels_cost_the_steps_of_a_search():
+    """The filter without started searches has the answers, candidates, retests and steps of one that starts all."""
+    from graphsieve.functions.canon import from_code
+    from graphsieve.functions.kernel import Host, contains
+    from graphsieve.functions.sequence import Rarity, encode, order
+    from graphsieve.plans import index as ix
+    from graphsieve.plans import search
+
+    codes = {1: "A,B|0-1", 2: "A,C|0-1", 3: "A,B,C|0-1,1-2", 4: "A|"}
+    seqs = {g: encode(h := from_code(c), order(h, Rarity())) for g, c in {10: "A,B|0-1", 11: "A,B,C|0-1,0-2,1-2", 12: "C,D|0-1", 13: "A|", 14: "A,D|0-1", 15: "A,A|"}.items()}
+    lists = {1: {10, 11}, 2: {11}, 3: set(), 4: {10, 11, 13, 14, 15}}
+    index = ix.LocalIndex({-1: {g: (0, s) for g, s in seqs.items()}}, lists, Rarity(), {}, codes)
+    run = search.exclusion_filter(index)
+    for labels, links in (("AB", [(0, 1)]), ("AAB", [(0, 1), (0, 2), (1, 2)]), ("AE", [(0, 1)]), ("CE", [(0, 1)]), ("ABC", [(0, 1), (0, 2), (1, 2)]), ("AA", [])):
+        nbrs = [[(b if a == v else a, 0) for a, b in links if v in (a, b)] for v in range(len(labels))]
+        plain, gone, there = Host(list(labels), nbrs), set(), []
+        for f, c in codes.items():
+            if contains(encode(g := from_code(c), order(g, Rarity())), plain):
+                there.append(f)
+            else:
+                gone |= lists[f]
+        left = set(seqs) - gone
+        want = ({g for g in left if contains(seqs[g], plain)}, len(left), sum(len(lists[f] & left) for f in there))
+        host = Host(list(labels), nbrs)
+        assert run(host) == want and host.steps == plain.steps
