@@ -59,3 +59,26 @@ def test_shapes_need_one_host_of_each_form(spark, tmp_path):
     at = lambda packed: {r.graph_id for r in builders.order_shapes(spark, d, packed=packed).vertices.collect()}
     assert at(few) == at(hosts) == {0, 1}
     assert {r.graph_id for r in w.shapes(spark, d).vertices.collect()} == {0, 1}
+
+
+def test_equal_page_trees_are_mined_and_searched_once(spark, tmp_path):
+    """Packed page trees are those of the vertex and edge tables; equal ones count all in the mining."""
+    from pyspark.sql import functions as F
+
+    from graphsieve.operators import mine
+    from graphsieve.queries import QUERIES
+
+    kinds = ["<html><body><p>a<p>b<ul><li>x<li>y</ul></body></html>", "<html><body><div><p>a</p><div>b</div></div></body></html>", "<div><br><ul><li><p>z</ul></div>", "no tags", "", None]
+    rows = [(i, f"u{i}", None if (h := kinds[i % 7 % 6]) is None else h.replace("a", f"text {i}")) for i in range(70)]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    d = str(tmp_path)
+    packed, want = w.stored(builders.packed_doms(spark, d)), w.cut(builders.dom_graph(spark, d).packed())
+    at = lambda t: {r.graph_id: (r.labels, [[tuple(x) for x in v] for v in r.nbrs]) for r in t.collect()}
+    assert at(packed) == at(want) and packed.count() == 40
+    each = search.counted(packed)
+    assert each.count() == 3 and each.agg(F.sum("n")).first()[0] == 40
+    grown = lambda t: {tuple(r) for r in mine.edge_growth(w.cut(t), 40, 0.005, 1.0, 3).collect()}
+    assert grown(each) == grown(want)
+    index, _ = w.family_index(spark, d, "dom", packed, hi=1.0)
+    alone = {tuple(r) for r in search.search(index, want, "layered", "fused").collect()}
+    assert {tuple(r) for r in QUERIES["dom_contain"](spark, d).collect()} == alone
