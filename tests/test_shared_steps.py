@@ -165,3 +165,34 @@ def test_missing_second_labels_cost_the_steps_of_a_search():
         want = ({g for g in left if contains(seqs[g], plain)}, len(left), sum(len(lists[f] & left) for f in there))
         host = Host(list(labels), nbrs)
         assert run(host) == want and host.steps == plain.steps
+
+
+def test_sequences_searched_in_one_walk_take_their_own_steps():
+    from graphsieve.functions.kernel import alone
+
+    rng = random.Random(3)
+    for _ in range(30):
+        labels = [rng.choice("abc") for _ in range(9)]
+        links = {(a, b) for a in range(9) for b in range(a) if rng.random() < 0.3}
+        nbrs = [[(b if a == v else a, 0) for a, b in links if v in (a, b)] for v in range(9)]
+        trie, seqs = Trie(), {}
+        for g, c in enumerate(("a,b|0-1", "a,b,c|0-1,0-2", "a,b,c|0-1,0-2,1-2", "a,a,b|0-1,0-2,1-2", "a|", "d,e|0-1", "a,b,b,c|0-1,0-2,1-3,2-3", "b,c|")):
+            h = from_code(c)
+            seqs[g] = encode(h, order(h, Rarity()))
+            trie.add(seqs[g], g)
+        flat = trie.flat()
+        for open_ in (None, flat.mask({1, 3, 5, 6})):
+            for _ in range(2):  # a walk leaves the trie as it was
+                host, plain = Host(labels, nbrs), Host(labels, nbrs)
+                want = {g for g, s in seqs.items() if (open_ is None or g in {1, 3, 5, 6}) and next(mappings(s, plain), None) is not None}
+                assert {flat.names[at] for at in alone(flat, host, open_)} == want and host.steps == plain.steps
+
+
+def test_methods_are_small_where_they_are_sent():
+    """A number of bits for each guest of 20 000 took 27 MB in every task."""
+    from pyspark import cloudpickle
+
+    bits = search.Bits(range(20_000))
+    mask = bits.of({3, 19_999, 50_000})
+    sent = cloudpickle.dumps(bits)
+    assert len(sent) < 300_000 and cloudpickle.loads(sent).set(mask) == {3, 19_999}
