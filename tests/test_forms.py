@@ -59,3 +59,66 @@ def test_search_examples_read_their_table(spark, data):
     rows = queries.QUERIES["example_witness"](spark, data).collect()
     assert [sum(r.hosts for r in rows if r.witness == use) for use in (True, False)] == [orders, orders]
     assert sum(r.candidates * r.hosts for r in rows if r.witness) < sum(r.candidates * r.hosts for r in rows if not r.witness)
+
+
+def test_common_parts_from_the_largest_down():
+    """Parts sought from the largest down give the groups that parts grown from small ones give."""
+    import random
+
+    from graphsieve.functions.canon import induced_code, induced_form
+    from graphsieve.functions.kernel import Host
+    from graphsieve.functions.sequence import Rarity
+    from graphsieve.plans import search
+
+    rng, graphs = random.Random(8), {}
+    for g in range(25):
+        n = rng.randint(3, 6)
+        links = {(v, rng.randrange(v)) for v in range(1, n) if rng.random() < 0.9} | {(v, u) for v in range(n) for u in range(v) if rng.random() < 0.2}
+        graphs[g] = Host([rng.choice("ab") for _ in range(n)], [[(b if a == v else a, 0) for a, b in links if v in (a, b)] for v in range(n)])
+    up, down = {c: own for level in search.parts_up(graphs) for c, own in level.items()}, {c: own for level in search.parts_down(graphs, set(graphs)) for c, own in level.items()}
+    assert up == down and len({len(c.split("|")[0]) for c in up}) > 3
+    parts = [(h, s) for h in graphs.values() for s in search.sets_of(h, 3)]
+    assert all((induced_code(*a) == induced_code(*b)) == (induced_form(*a) == induced_form(*b)) for a in parts for b in parts[:30])
+    whole, search.MAX_WHOLE = search.MAX_WHOLE, 0
+    try:
+        grown = [m for _, m in search.forest(graphs, Rarity())]
+    finally:
+        search.MAX_WHOLE = whole
+    assert [m for _, m in search.forest(graphs, Rarity())] == grown
+
+
+def test_forest_of_wide_guests_seeks_few_parts():
+    """Stars of five lines have 1 034 connected parts each; those that share ten vertices need eleven or twelve."""
+    from graphsieve.functions import canon
+    from graphsieve.functions.kernel import Host
+    from graphsieve.functions.sequence import Rarity
+    from graphsieve.plans import search
+
+    def star(last):
+        links = [x for i in range(5) for x in ((0, 2 * i + 1), (0, 2 * i + 2), (2 * i + 1, 2 * i + 2))]
+        labels = ["O", *(f"{kind}{i}" for i in range(5) for kind in "PS")]
+        labels[10] = last
+        return Host(labels, [[(b if a == v else a, 0) for a, b in links if v in (a, b)] for v in range(11)])
+
+    seen, real = [0], search.induced_code
+
+    def counted(*args):
+        seen[0] += 1
+        return real(*args)
+
+    search.induced_code = counted
+    try:
+        groups = search.forest({g: star(f"S{g}x") for g in range(6)}, Rarity())
+    finally:
+        search.induced_code = real
+    assert [m for _, m in groups] == [set(range(6))] and seen[0] < 20 and canon.from_code("a|").labels == ["a"]
+
+
+def test_common_parts_in_tasks(spark):
+    """Many graphs are searched in tasks, with the parts that the driver finds."""
+    from graphsieve.functions.kernel import Host
+    from graphsieve.plans import search
+
+    graphs = {g: Host(["a", f"b{g % 7}", f"c{g % 300}"], [[(1, 0), (2, 0)], [(0, 0)], [(0, 0)]]) for g in range(1100)}
+    want = {c: own for level in search.parts_up(graphs) for c, own in level.items()}
+    assert {c: own for level in search.parts_down(graphs, set(graphs)) for c, own in level.items()} == want
