@@ -4,6 +4,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphsieve.functions.sequence import Rarity
+from graphsieve.model import EDGE, VERTEX, Graphs
+from graphsieve.operators import mine
+from graphsieve.plans import experiments as ex
 from graphsieve.plans import index as ix
 from graphsieve.plans import search
 from graphsieve.plans import workloads as w
@@ -77,3 +80,29 @@ def test_guests_of_more_lines(spark, data):
     rows = customer_sweep(spark, data, hosts, (3,), ("layered", "two_phase")).collect()
     assert {(r.lines, r.vertices, r.method) for r in rows} == {(3, 7, "layered"), (3, 7, "two_phase")}
     assert len({r.answers for r in rows}) == 1 and all(r.guests > 0 and r.build_ms > 0 for r in rows)
+
+
+def test_build_table_builds_the_sampled_forest_from_its_own_closed_features(spark, monkeypatch):
+    """In 30 graphs a-b always lies in a-b-c, so a-b and b-c are not closed; six graphs d-e are in no sample."""
+    few = {r.graph_id for r in ex.sample_ids(spark.range(1000).toDF("graph_id"), 0.2).collect()}
+    out = [g for g in range(1000) if g not in few][:30]
+    chains, pairs = [*sorted(few)[:10], *out[:20]], out[20:26]
+    v = [(g, i, x) for g in chains for i, x in enumerate("abc")] + [(g, i, x) for g in pairs for i, x in enumerate("de")]
+    e = [(g, i, i + 1, 0) for g in chains for i in range(2)] + [(g, 0, 1, 0) for g in pairs]
+    guests = Graphs(spark.createDataFrame(v, VERTEX), spark.createDataFrame(e, EDGE))
+    built, plain = [], search.forest
+    monkeypatch.setattr(search, "forest", lambda graphs, rare: built.append({tuple(h.labels) for h in graphs.values()}) or plain(graphs, rare))
+    rows = {r[0]: r for r in ex.build_table(guests)}
+    assert {k: r[3] for k, r in rows.items() if "forest" in k} == {"split_forest": 2, "split_forest_sampled": 1}
+    assert rows["split_forest"][4] == rows["split_forest_sampled"][4] + 2  # d and e
+    assert {("a", "b", "c")} in [{tuple(sorted(x)) for x in own} for own in built]
+
+
+def test_features_of_a_sample_are_counted_in_all_graphs(spark):
+    """Mined in graphs 0 and 1; a-b lies in 2 without c as well, so it is closed in all graphs and not in the sample."""
+    v = [(g, i, x) for g in range(3) for i, x in enumerate("abc" if g < 2 else "ab")]
+    e = [(g, i, i + 1, 0) for g in range(3) for i in range(2 if g < 2 else 1)]
+    packed = Graphs(spark.createDataFrame(v, VERTEX), spark.createDataFrame(e, EDGE)).packed()
+    codes = {r.code for r in mine.induced(packed.where("graph_id < 2"), 2, 0.5, 3)[0].collect()}
+    names, lists = ex.closed_features(packed, codes, 3, 0.5, 3)
+    assert {c: lists[i] for i, c in names.items()} == {"a,b|0-1": {0, 1, 2}, "a,b,c|0-1,1-2": {0, 1}}
