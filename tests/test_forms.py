@@ -7,6 +7,9 @@ from graphsieve.model import GraphSpec
 from graphsieve.plans import search
 from graphsieve.plans import workloads as w
 from graphsieve.sources import builders
+from graphsieve.functions.kernel import Host, contains
+from graphsieve.plans import measures
+from pyspark.sql import functions as F
 
 
 def _rows(packed):
@@ -122,3 +125,30 @@ def test_common_parts_in_tasks(spark):
     graphs = {g: Host(["a", f"b{g % 7}", f"c{g % 300}"], [[(1, 0), (2, 0)], [(0, 0)], [(0, 0)]]) for g in range(1100)}
     want = {c: own for level in search.parts_up(graphs) for c, own in level.items()}
     assert {c: own for level in search.parts_down(graphs, set(graphs)) for c, own in level.items()} == want
+
+
+def test_sums_over_forms_are_sums_over_hosts(spark, data):
+    """Every order twice: half the rows are searched and summed."""
+    one = w.stored(builders.packed_stars(spark, data))
+    twice = w.stored(one.unionByName(one.withColumn("graph_id", F.col("graph_id") + 1_000_000)))
+    index = w.shape_index(spark, data)
+    for method in ("two_phase", "layered"):
+        each, summed = search.run(index, twice, method).drop("ns").withColumn("ns", F.lit(1)), search.run(index, twice, method, summed=True).drop("ns").withColumn("ns", F.lit(1))
+        assert summed.count() <= one.count() and each.count() == twice.count()
+        assert measures.totals(summed).collect() == measures.totals(each).collect()
+        assert sorted(measures.by_bucket(summed, 2).collect()) == sorted(measures.by_bucket(each, 2).collect())
+
+
+def test_directed_hosts_are_the_plain_ones_with_directions(spark, data):
+    rows = lambda hosts: hosts.orderBy("graph_id").select("graph_id", "labels", "nbrs").collect()
+    assert rows(w.directed_hosts(spark, data)) == rows(builders.packed_stars(spark, data, spec=GraphSpec(directed=True)))
+
+
+def test_lines_are_dealt_by_order_once(spark, data):
+    plan = builders.packed_stars(spark, data)._jdf.queryExecution().executedPlan().toString()
+    assert "hashpartitioning(g#" not in plan
+
+
+def test_searches_keep_how_sequences_start():
+    host = Host(["a", "b"], [[(1, 0)], [(0, 0)]])
+    assert contains((("a", -1, 0, ()), ("b", 0, 0, ())), host) and host._starts and host.steps == 2
