@@ -152,3 +152,10 @@ def test_lines_are_dealt_by_order_once(spark, data):
 def test_searches_keep_how_sequences_start():
     host = Host(["a", "b"], [[(1, 0)], [(0, 0)]])
     assert contains((("a", -1, 0, ()), ("b", 0, 0, ())), host) and host._starts and host.steps == 2
+
+
+def test_pages_are_sent_on_before_a_batch_is_read(spark, data, monkeypatch):
+    """With a bound of one element each page is sent on its own, and all are there."""
+    whole = _rows(builders.packed_doms(spark, data))
+    monkeypatch.setattr(builders, "MAX_HELD", 1)
+    assert _rows(builders.packed_doms(spark, data)) == whole == _rows(builders.dom_graph(spark, data).packed())
